@@ -19,7 +19,13 @@ def op10_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contamination(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark")).drop("items", "__key")
 
 
-QUERIES = {f.__name__: f for f in (op8_exact_dedup, op10_winnowing)}
+def op6_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .surrogates import pseudonymise
+
+    return pseudonymise(read(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op6_surrogates, op8_exact_dedup, op10_winnowing)}
 
 
 def queries():
