@@ -25,7 +25,19 @@ def op6_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pseudonymise(read(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op6_surrogates, op8_exact_dedup, op10_winnowing)}
+def op7_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .bpe import encode_decode
+
+    return encode_decode(read(spark, sf_dir, "documents"))
+
+
+def op9_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .token_files import written_and_read
+
+    return written_and_read(read(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op6_surrogates, op7_bpe, op9_token_files, op8_exact_dedup, op10_winnowing)}
 
 
 def queries():
