@@ -19,6 +19,12 @@ def op10_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contamination(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark")).drop("items", "__key")
 
 
+def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .sharding import shard_documents
+
+    return shard_documents(read(spark, sf_dir, "documents"))
+
+
 def op6_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .surrogates import pseudonymise
 
@@ -37,7 +43,7 @@ def op9_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return written_and_read(read(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op6_surrogates, op7_bpe, op9_token_files, op8_exact_dedup, op10_winnowing)}
+QUERIES = {f.__name__: f for f in (op4_sharding, op6_surrogates, op7_bpe, op9_token_files, op8_exact_dedup, op10_winnowing)}
 
 
 def queries():
