@@ -19,6 +19,18 @@ def op10_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contamination(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark")).drop("items", "__key")
 
 
+def op1_url_ratio(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .url_filter import judge
+
+    return judge(read(spark, sf_dir, "pages"))
+
+
+def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import quality_scores
+
+    return quality_scores(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
+
+
 def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .sharding import shard_documents
 
@@ -43,7 +55,7 @@ def op9_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return written_and_read(read(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op4_sharding, op6_surrogates, op7_bpe, op9_token_files, op8_exact_dedup, op10_winnowing)}
+QUERIES = {f.__name__: f for f in (op1_url_ratio, op4_sharding, op5_quality, op6_surrogates, op7_bpe, op9_token_files, op8_exact_dedup, op10_winnowing)}
 
 
 def queries():
