@@ -31,6 +31,12 @@ def op2_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_groups(read(spark, sf_dir, "documents")).drop("__key")
 
 
+def op3_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .suffix_dedup import remove_repeats
+
+    return remove_repeats(read(spark, sf_dir, "documents")).drop("kept")
+
+
 def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .quality import quality_scores
 
@@ -61,7 +67,7 @@ def op9_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return written_and_read(read(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_url_ratio, op2_minhash, op4_sharding, op5_quality, op6_surrogates, op7_bpe, op9_token_files, op8_exact_dedup, op10_winnowing)}
+QUERIES = {f.__name__: f for f in (op1_url_ratio, op2_minhash, op3_suffix_array, op4_sharding, op5_quality, op6_surrogates, op7_bpe, op9_token_files, op8_exact_dedup, op10_winnowing)}
 
 
 def queries():
