@@ -109,14 +109,20 @@ class Merger:
         at[at == len(self.keys)] = 0
         return np.where(self.keys[at] == keys, self.made[at], NONE)
 
-    def encode(self, pieces: list[bytes]) -> list[np.ndarray]:
-        """Ids of each piece. A piece that is a token itself is that token."""
-        whole = [self.ranks.get(p) for p in pieces]
-        rest = [p for p, w in zip(pieces, whole, strict=True) if w is None]
-        merged = iter(self._merge(rest)) if rest else iter(())
-        return [np.array([w], np.int32) if w is not None else next(merged) for w in whole]
-
-    def _merge(self, pieces: list[bytes]) -> list[np.ndarray]:
+    def encode(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all pieces, and how many each has. A piece that is a token itself is that token."""
+        whole = np.array([self.ranks.get(p, -1) for p in pieces], np.int32)
+        rest = np.flatnonzero(whole < 0)
+        if not len(rest):
+            return whole, np.ones(len(pieces), np.int64)
+        ids, counts = self._merge([pieces[i] for i in rest.tolist()])
+        sizes = np.ones(len(pieces), np.int64)
+        sizes[rest] = counts
+        out = np.repeat(whole, sizes)
+        out[out < 0] = ids
+        return out, sizes
+
+    def _merge(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         lengths = np.fromiter(map(len, pieces), np.int64, len(pieces))
         data = np.frombuffer(b"".join(pieces), np.uint8)
         n = len(data)
@@ -176,8 +182,7 @@ class Merger:
                 if len(still):
                     queue.push(rank, still)
         kept = np.flatnonzero(live[:n])
-        counts = np.bincount(owner[kept], minlength=len(pieces))
-        return np.split(ids[kept].astype(np.int32), np.cumsum(counts)[:-1])
+        return ids[kept].astype(np.int32), np.bincount(owner[kept], minlength=len(pieces))
 
 
 class Codec:

@@ -9,6 +9,7 @@ Equal pre-tokens of a batch are found by two 64-bit hashes, so that each distinc
 
 from __future__ import annotations
 
+import itertools
 import sys
 import unicodedata
 from collections.abc import Callable, Iterator
@@ -17,9 +18,11 @@ import numpy as np
 import regex
 
 #: Texts are gathered up to this many characters for one numpy pass; a longer text is a pass of its own.
-PASS_CHARS = 1_500_000
+PASS_CHARS = 1_000_000
 #: Passes whose new pre-tokens are encoded together.
-PASSES = 6
+PASSES = 8
+#: Longer pre-tokens are told apart by their characters alone and are not remembered.
+LONG = 256
 
 OTHER, LETTER, DIGIT, SPACE, EDGE = 0, 1, 2, 3, 4
 #: The characters that are white space for the pattern.
@@ -66,6 +69,8 @@ def _starts(codes: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return np.flatnonzero(start)
 
 
+#: Stands for the hashes of long pre-tokens; no number comes twice.
+_serial = itertools.count()
 _powers: tuple[np.ndarray, ...] = ()
 MULTIPLIERS = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93)
 
@@ -95,11 +100,15 @@ def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple
 
 
 class Pass:
-    """One batch of texts, cut: ``pieces`` are the distinct pre-tokens (UTF-8), ``which`` the index of each
-    pre-token in order, ``bounds[i]:bounds[i+1]`` the pre-tokens of text i."""
+    """One batch of texts, cut: distinct pre-tokens as spans of ``joined`` with two hashes each, ``which`` of
+    them each pre-token is, in order, and the pre-tokens ``bounds[i]:bounds[i+1]`` of text i."""
 
-    def __init__(self, pieces: list[bytes], which: np.ndarray, bounds: np.ndarray):
-        self.pieces, self.which, self.bounds = pieces, which, bounds
+    def __init__(self, joined: str, starts, ends, a, b, which, bounds):
+        self.joined, self.starts, self.ends, self.a, self.b, self.which, self.bounds = joined, starts, ends, a, b, which, bounds
+
+    def pieces(self, of: np.ndarray) -> list[bytes]:
+        spans = zip(self.starts[of].tolist(), self.ends[of].tolist(), strict=True)
+        return [self.joined[s:e].encode("utf-8", "surrogatepass") for s, e in spans]
 
 
 def cut_pass(texts: list[str], pattern: str) -> Pass:
@@ -107,8 +116,9 @@ def cut_pass(texts: list[str], pattern: str) -> Pass:
     lengths = np.fromiter(map(len, texts), np.int64, len(texts))
     bounds = np.concatenate([[0], np.cumsum(lengths)])
     if not joined:
-        return Pass([], np.zeros(0, np.int64), np.zeros(len(texts) + 1, np.int64))
-    codes = np.frombuffer(joined.encode("utf-32-le"), np.uint32)
+        none, hashes = np.zeros(0, np.int64), np.zeros(0, np.uint64)
+        return Pass("", none, none, hashes, hashes, none, np.zeros(len(texts) + 1, np.int64))
+    codes = np.frombuffer(joined.encode("utf-32-le", "surrogatepass"), np.uint32)
     starts = _starts(codes, bounds)
     if "'" in joined:  # contractions: the pattern decides for these texts
         parts, find = [], regex.compile(pattern).finditer
@@ -121,12 +131,11 @@ def cut_pass(texts: list[str], pattern: str) -> Pass:
         starts = np.concatenate(parts)
     ends = np.append(starts[1:], len(codes))
     a, b = span_hashes(codes, starts, ends)
-    _, at, which = np.unique(a, return_index=True, return_inverse=True)
-    if not np.array_equal(b[at][which], b):  # two pre-tokens share the first hash: tell them apart by both
-        _, at, which = np.unique(np.stack([a, b], 1), axis=0, return_index=True, return_inverse=True)
-        which = which.reshape(-1)
-    pieces = [joined[s:e].encode("utf-8", "surrogatepass") for s, e in zip(starts[at].tolist(), ends[at].tolist(), strict=True)]
-    return Pass(pieces, which, np.searchsorted(starts, bounds))
+    long = np.flatnonzero(ends - starts > LONG)
+    for i in long.tolist():  # equal long pre-tokens need not be found
+        a[i], b[i] = next(_serial), 0
+    a, b, at, which = distinct(a, b)
+    return Pass(joined, starts[at], ends[at], a, b, which, np.searchsorted(starts, bounds))
 
 
 def passes(texts: list[str]) -> Iterator[tuple[int, int]]:
@@ -142,36 +151,76 @@ def passes(texts: list[str]) -> Iterator[tuple[int, int]]:
 
 
 class Cache:
-    """What each distinct pre-token encodes to, in two generations so that memory stays bounded."""
-
-    def __init__(self, encode: Callable[[list[bytes]], list], most: int = 400_000):
-        self.encode, self.most, self.young, self.old = encode, most, {}, {}
-
-    def learn(self, lists: list[list[bytes]]) -> None:
-        """Encode whatever is new in any of the lists, in one call."""
-        young, old = self.young, self.old
-        new = list(dict.fromkeys(p for pieces in lists for p in pieces if p not in young and p not in old))
-        if new:
-            young.update(zip(new, self.encode(new), strict=True))
-
-    def get(self, pieces: list[bytes]) -> list:
-        young, old = self.young, self.old
-        found = [young.get(p) for p in pieces]
-        missing = [i for i, v in enumerate(found) if v is None]
-        if missing:
-            ask = []
-            for i in missing:
-                v = old.get(pieces[i])
-                if v is None:
-                    ask.append(i)
-                else:
-                    found[i] = young[pieces[i]] = v
-            if ask:
-                for i, v in zip(ask, self.encode([pieces[i] for i in ask]), strict=True):
-                    found[i] = young[pieces[i]] = v
-        if len(young) > self.most:
-            self.young, self.old = {}, young
-        return found
+    """What pre-tokens encode to: a sorted index of their hashes into one array of ids. Past ``most`` entries it
+    starts anew, so that memory stays bounded."""
+
+    def __init__(self, encode: Callable[[list[bytes]], tuple[np.ndarray, np.ndarray]], most: int = 1_000_000):
+        self.encode, self.most = encode, most
+        self._clear()
+
+    def _clear(self) -> None:
+        self.a, self.b = np.zeros(0, np.uint64), np.zeros(0, np.uint64)
+        self.begin, self.size = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.flat, self.used = np.zeros(1 << 16, np.int32), 0
+
+    def find(self, cut: Pass) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Which of the distinct pre-tokens are known, and their places in ``flat``."""
+        if not len(self.a):
+            none = np.zeros(len(cut.a), np.int64)
+            return none.astype(bool), none, none.copy()
+        at = np.minimum(np.searchsorted(self.a, cut.a), len(self.a) - 1)
+        known = (self.a[at] == cut.a) & (self.b[at] == cut.b) & (cut.ends - cut.starts <= LONG)
+        return known, self.begin[at], self.size[at]
+
+    def resolve(self, cuts: list[Pass]) -> list[tuple[np.ndarray, np.ndarray]]:
+        """For each cut: where the ids of its distinct pre-tokens stand in ``flat``, and how many they are."""
+        if len(self.a) > self.most or self.used > 16 * self.most:
+            self._clear()
+        places, missing = [], []
+        for cut in cuts:
+            known, begin, size = self.find(cut)
+            places.append((begin, size))
+            missing.append(np.flatnonzero(~known))
+        count = np.array([len(m) for m in missing])
+        if not count.sum():
+            return places
+        a = np.concatenate([cut.a[m] for cut, m in zip(cuts, missing, strict=True)])
+        b = np.concatenate([cut.b[m] for cut, m in zip(cuts, missing, strict=True)])
+        a, b, at, which = distinct(a, b)
+        in_cut = np.searchsorted(np.cumsum(count), at, side="right")
+        place = np.concatenate(missing)[at]
+        words, short, order = [], [], np.argsort(in_cut, kind="stable")
+        for k, cut in enumerate(cuts):
+            of = place[order[np.searchsorted(in_cut[order], k) : np.searchsorted(in_cut[order], k, side="right")]]
+            words += cut.pieces(of)
+            short.append(cut.ends[of] - cut.starts[of] <= LONG)
+        flat, sizes = self.encode(words)
+        size_of, begin_of = np.empty(len(words), np.int64), np.empty(len(words), np.int64)
+        size_of[order], begin_of[order] = sizes, self.used + np.cumsum(sizes) - sizes
+        while len(self.flat) < self.used + len(flat):
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        self.flat[self.used : self.used + len(flat)] = flat
+        self.used += len(flat)
+        stop = 0
+        for (begin, size), m in zip(places, missing, strict=True):
+            of = which[stop : stop + len(m)]
+            begin[m], size[m] = begin_of[of], size_of[of]
+            stop += len(m)
+        kept = np.empty(len(words), bool)
+        kept[order] = np.concatenate(short)
+        into = np.searchsorted(self.a, a[kept])
+        self.a, self.b = np.insert(self.a, into, a[kept]), np.insert(self.b, into, b[kept])
+        self.begin, self.size = np.insert(self.begin, into, begin_of[kept]), np.insert(self.size, into, size_of[kept])
+        return places
+
+
+def distinct(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """The distinct pairs of two hashes in order of the first, where each was first met, and which each row is."""
+    _, at, which = np.unique(a, return_index=True, return_inverse=True)
+    if not np.array_equal(b[at][which], b):  # the first hash does not tell all apart
+        _, at, which = np.unique(np.stack([a, b], 1), axis=0, return_index=True, return_inverse=True)
+        which = which.reshape(-1)
+    return a[at], b[at], at, which
 
 
 def encoded(texts: list[str], cache: Cache, pattern: str) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
@@ -179,20 +228,10 @@ def encoded(texts: list[str], cache: Cache, pattern: str) -> Iterator[tuple[int,
     are cut before their new pre-tokens are encoded together."""
     ranges = list(passes(texts))
     for k in range(0, len(ranges), PASSES):
-        cuts = [cut_pass(texts[a:b], pattern) for a, b in ranges[k : k + PASSES]]
-        cache.learn([c.pieces for c in cuts])
-        for (a, b), c in zip(ranges[k : k + PASSES], cuts, strict=True):
-            yield a, b, *spread(cache.get(c.pieces), c.which, c.bounds)
-
-
-def spread(known: list[np.ndarray], which: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The ids of distinct pre-tokens laid out in the order of a batch; the end of each text."""
-    if not known:
-        return np.zeros(0, np.int32), np.zeros(len(bounds) - 1, np.int64)
-    sizes = np.fromiter(map(len, known), np.int64, len(known))
-    flat = np.concatenate(known)
-    begins = np.cumsum(sizes) - sizes
-    lens = sizes[which]
-    ends = np.concatenate([[0], np.cumsum(lens)])
-    place = np.arange(ends[-1]) + np.repeat(begins[which] - ends[:-1], lens)
-    return flat[place], ends[bounds[1:]]
+        some = ranges[k : k + PASSES]
+        cuts = [cut_pass(texts[a:b], pattern) for a, b in some]
+        for (a, b), cut, (begin, size) in zip(some, cuts, cache.resolve(cuts), strict=True):
+            lens = size[cut.which]
+            ends = np.concatenate([[0], np.cumsum(lens)])
+            place = np.arange(ends[-1]) + np.repeat(begin[cut.which] - ends[:-1], lens)
+            yield a, b, cache.flat[place], ends[cut.bounds[1:]]

@@ -32,6 +32,20 @@ ESCAPE, PAD = 15, 60
 BLOCK_IDS = 65_536
 
 
+_small_widths = np.array([i.bit_length() for i in range(1 << 16)], np.uint8)
+
+
+def widths(values: np.ndarray) -> np.ndarray:
+    """Bits that each value needs."""
+    if not len(values) or values.max() < 1 << 16:
+        return _small_widths[values.astype(np.uint16)]
+    out = np.zeros(len(values), np.uint8)
+    for shift in (0, 16, 32, 48):
+        part = _small_widths[(values >> np.uint64(shift)).astype(np.uint16)]
+        out = np.where(part > 0, part + np.uint8(shift), out)
+    return out
+
+
 def pack(values: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Words of all lists, and the count of words up to each list's end; list i is values[ends[i-1]:ends[i]]."""
     n_lists = len(ends)
@@ -41,20 +55,14 @@ def pack(values: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     shift = np.repeat(np.arange(n_lists) * PAD, lens)
     padded = np.zeros(len(values) + PAD * n_lists, np.uint64)
     padded[np.arange(len(values)) + shift] = values
-    width = np.zeros(len(padded), np.uint8)
-    big = padded
-    for step in (32, 16, 8, 4, 2, 1):
-        over = big >= np.uint64(1 << step)
-        width[over] += step
-        big = np.where(over, big >> np.uint64(step), big)
-    width += big > 0
+    width = widths(padded)
     most, reach, pick = width, 1, np.full(len(padded), 14, np.uint8)
     pick[width > 60] = ESCAPE
     for s in range(13, 0, -1):
         count = PER_WORD[s - 1]
         while reach < count:  # the largest width among the next `count` values
             by = min(reach, count - reach)
-            most = np.maximum(most, np.append(most[by:], np.zeros(by, np.uint8)))
+            most = np.concatenate([np.maximum(most[:-by], most[by:]), most[-by:]])
             reach += by
         pick[most <= WIDTH[s - 1]] = s
     jump = bytes(np.array((0, *PER_WORD, 1), np.uint8)[pick])
@@ -118,9 +126,14 @@ def library_cache(name: str) -> Cache:
         tokenizer = Tokenizer.from_file(_tokenizer_assets.path(name))
         tokenizer.encode_special_tokens = True
 
-        def encode(pieces: list[bytes]) -> list[np.ndarray]:
-            done = tokenizer.encode_batch_fast([p.decode("utf-8", "surrogatepass") for p in pieces], add_special_tokens=False)
-            return [np.array(e.ids, np.int32) for e in done]
+        def encode(pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+            ids, sizes = [], []
+            for k in range(0, len(pieces), 256):  # a few pieces a call, as the words of one text
+                words = [p.decode("utf-8", "surrogatepass") for p in pieces[k : k + 256]]
+                done = tokenizer.encode(words, is_pretokenized=True, add_special_tokens=False)
+                ids.append(np.array(done.ids, np.int32))
+                sizes.append(np.bincount(np.array(done.word_ids, np.int64), minlength=len(words)))
+            return np.concatenate(ids), np.concatenate(sizes)
 
         _caches[name] = Cache(encode)
     return _caches[name]
