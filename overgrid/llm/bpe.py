@@ -20,7 +20,7 @@ from overgrid import _tokenizer_assets
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship
+from .common import ship, trim
 from .pretokens import Cache, encoded
 
 NONE = np.int32(2**31 - 1)
@@ -237,6 +237,7 @@ def encode_decode(df: DataFrame, vocabulary: str = "byte_bpe_multi_50k.tiktoken"
                 out = pd.DataFrame(rows, columns=["n_tokens", "ids_sha256", "decoded_sha256", *(["ids"] if keep_ids else [])])
                 out.insert(0, "doc_id", batch["doc_id"].iloc[begin:end].array)
                 yield out
+            trim()
 
     kind = dict(df.dtypes)[id_col]
     schema = f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * keep_ids

@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import os
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -70,6 +74,29 @@ def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def trim() -> None:
+    """Give freed memory back to the system; Python workers stay alive between stages and would keep it."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only glibc has it
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+def pass_ranges(texts: list[str], most: int, rows: int = 1 << 30) -> Iterator[tuple[int, int]]:
+    """Ranges of texts of about ``most`` characters and at most ``rows`` rows; a longer text is one of its own."""
+    begin, held = 0, 0
+    for i, text in enumerate(texts):
+        if i > begin and (held + len(text) > most or i - begin >= rows):
+            yield begin, i
+            begin, held = i, 0
+        held += len(text)
+    if begin < len(texts):
+        yield begin, len(texts)
+
+
+def encoded_texts(texts: list[str]) -> list[bytes]:
+    return [t.encode("utf-8", "surrogatepass") for t in texts]
+
+
 def text_key(text: Column) -> Column:
     """128 bits that stand for a text (null as empty) where a row is matched with a decision about it."""
     text = F.coalesce(text, F.lit(""))

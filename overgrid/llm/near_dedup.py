@@ -21,7 +21,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, ship, small, text_key, without
+from .common import cut, encoded_texts, pass_ranges, ship, small, text_key, trim, without
 from .sketch import band_keys, set_digests, shingle_sets, sketches
 
 COORDINATES, BANDS = 128, 32
@@ -29,39 +29,30 @@ COORDINATES, BANDS = 128, 32
 SHARE, OF = 75, 100
 #: Classes in a block of a cluster; a unit compares two blocks.
 BLOCK = 500
-PASS_BYTES = 1_000_000
-
-
-def _passes(sizes: list[int]) -> Iterator[tuple[int, int]]:
-    begin, held = 0, 0
-    for i, n in enumerate(sizes):
-        if i > begin and held + n > PASS_BYTES:
-            yield begin, i
-            begin, held = i, 0
-        held += n
-    if begin < len(sizes):
-        yield begin, len(sizes)
+PASS_CHARS = 1_000_000
 
 
 def _sketched(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for batch in batches:
-        raw = [t.encode("utf-8", "surrogatepass") for t in batch["text"]]
-        for a, b in _passes([len(t) for t in raw]):
-            sets, bounds = shingle_sets(raw[a:b])
+        texts = batch["text"].tolist()
+        for a, b in pass_ranges(texts, PASS_CHARS):
+            sets, bounds = shingle_sets(encoded_texts(texts[a:b]))
             one, two = set_digests(sets, bounds)
             keys = band_keys(sketches(sets, bounds, COORDINATES), BANDS)
             out = batch.iloc[a:b].drop(columns="text")
             yield out.assign(n_shingles=np.diff(bounds), set_a=one.view(np.int64), set_b=two.view(np.int64), bands=list(keys))
+        trim()
 
 
 def _sets(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for batch in batches:
-        raw = [t.encode("utf-8", "surrogatepass") for t in batch["text"]]
-        for a, b in _passes([len(t) for t in raw]):
-            sets, bounds = shingle_sets(raw[a:b])
+        texts = batch["text"].tolist()
+        for a, b in pass_ranges(texts, PASS_CHARS):
+            sets, bounds = shingle_sets(encoded_texts(texts[a:b]))
             data = sets.astype("<u8").tobytes()
             parts = [data[8 * s : 8 * e] for s, e in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True)]
             yield batch.iloc[a:b].drop(columns="text").assign(items=parts)
+        trim()
 
 
 def spanning_links(sets: list[np.ndarray], left: np.ndarray) -> list[tuple[int, int]]:

@@ -17,10 +17,12 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import regex
 
+from .common import pass_ranges
+
 #: Texts are gathered up to this many characters for one numpy pass; a longer text is a pass of its own.
-PASS_CHARS = 1_000_000
+PASS_CHARS = 500_000
 #: Passes whose new pre-tokens are encoded together.
-PASSES = 8
+PASSES = 12
 #: Longer pre-tokens are told apart by their characters alone and are not remembered.
 LONG = 256
 
@@ -138,18 +140,6 @@ def cut_pass(texts: list[str], pattern: str) -> Pass:
     return Pass(joined, starts[at], ends[at], a, b, which, np.searchsorted(starts, bounds))
 
 
-def passes(texts: list[str]) -> Iterator[tuple[int, int]]:
-    """Ranges of texts with about PASS_CHARS characters each."""
-    begin, held = 0, 0
-    for i, text in enumerate(texts):
-        if held and held + len(text) > PASS_CHARS:
-            yield begin, i
-            begin, held = i, 0
-        held += len(text)
-    if begin < len(texts):
-        yield begin, len(texts)
-
-
 class Cache:
     """What pre-tokens encode to: a sorted index of their hashes into one array of ids. Past ``most`` entries it
     starts anew, so that memory stays bounded."""
@@ -226,7 +216,7 @@ def distinct(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.n
 def encoded(texts: list[str], cache: Cache, pattern: str) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """For each pass: its range of texts, the ids of all of them, and where each text's ids end. A few passes
     are cut before their new pre-tokens are encoded together."""
-    ranges = list(passes(texts))
+    ranges = list(pass_ranges(texts, PASS_CHARS))
     for k in range(0, len(ranges), PASSES):
         some = ranges[k : k + PASSES]
         cuts = [cut_pass(texts[a:b], pattern) for a, b in some]

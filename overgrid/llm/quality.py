@@ -16,7 +16,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_ROWS, ship
+from .common import BROADCAST_ROWS, encoded_texts, pass_ranges, ship, trim
 from .pretokens import span_hashes
 
 TRIGRAMS, SHAPES = 2_048, 512
@@ -25,7 +25,7 @@ SHAPE_WEIGHT = 2.0
 #: The classifier is fitted on at most this many labelled texts.
 MOST_LABELLED = 4_096
 RANK, NEIGHBOURS, SHARPNESS = 48, 25, 6
-PASS_BYTES = 2_000_000
+PASS_CHARS, PASS_ROWS = 1_000_000, 500
 
 _BYTE_CLASS = np.zeros(256, np.uint8)  # 0 symbol, 1 lower or beyond ASCII, 2 upper, 3 digit
 _BYTE_CLASS[ord("a") : ord("z") + 1] = 1
@@ -36,17 +36,6 @@ _WHITE = np.zeros(256, bool)
 _WHITE[[9, 10, 11, 12, 13, 32]] = True
 
 
-def _ranges(sizes: list[int], most: int) -> Iterator[tuple[int, int]]:
-    begin, held = 0, 0
-    for i, n in enumerate(sizes):
-        if i > begin and (held + n > most or i - begin >= 1_000):
-            yield begin, i
-            begin, held = i, 0
-        held += n
-    if begin < len(sizes):
-        yield begin, len(sizes)
-
-
 def term_vectors(texts: list[bytes]) -> np.ndarray:
     """One row of TRIGRAMS + SHAPES weights per text; each of the two families has length one before weighting."""
     n = len(texts)
@@ -98,12 +87,11 @@ class Neighbours:
         self.vectors = _unit(terms @ self.projection)
 
     def score(self, texts: list[str]) -> np.ndarray:
-        raw = [t.encode("utf-8", "surrogatepass") for t in texts]
-        out = np.full(len(raw), self.prior)
+        out = np.full(len(texts), self.prior)
         if not len(self.labels):
             return out
-        for a, b in _ranges([len(t) for t in raw], PASS_BYTES):
-            cosines = _unit(term_vectors(raw[a:b]) @ self.projection) @ self.vectors.T
+        for a, b in pass_ranges(texts, PASS_CHARS, PASS_ROWS):
+            cosines = _unit(term_vectors(encoded_texts(texts[a:b])) @ self.projection) @ self.vectors.T
             k = min(NEIGHBOURS, cosines.shape[1])
             near = np.argpartition(cosines, cosines.shape[1] - k, axis=1)[:, cosines.shape[1] - k :]
             weight = np.maximum(np.take_along_axis(cosines, near, 1), 0) ** SHARPNESS
@@ -132,11 +120,12 @@ def fit(docs: DataFrame, labels: DataFrame, target: str = "quality", id_col: str
 
     def vectors(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            raw = [t.encode("utf-8", "surrogatepass") for t in batch["__t"]]
-            for a, b in _ranges([len(t) for t in raw], PASS_BYTES):
-                made = term_vectors(raw[a:b]).astype("<f2")
+            texts = batch["__t"].tolist()
+            for a, b in pass_ranges(texts, PASS_CHARS, PASS_ROWS):
+                made = term_vectors(encoded_texts(texts[a:b])).astype("<f2")
                 part = batch.iloc[a:b]
                 yield pd.DataFrame({"h": part["__h"].array, "id": part["__id"].astype(str).array, "y": part["__y"].astype(float).array, "v": [v.tobytes() for v in made]})
+            trim()
 
     got = rows.mapInPandas(vectors, "h long, id string, y double, v binary").toPandas()
     got = got.sort_values(["h", "id"]).drop_duplicates("h")
@@ -153,6 +142,7 @@ def score_column(docs: DataFrame, model: Neighbours, text_col: str = "text") ->
     def score(texts: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for batch in texts:
             yield pd.Series(sent.value.score(batch.tolist()))
+            trim()
 
     return score.asNondeterministic()(F.coalesce(F.col(text_col), F.lit("")))
 

@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, ship, small, text_key
+from .common import cut, encoded_texts, pass_ranges, ship, small, text_key, trim
 from .pretokens import span_hashes
 from .sketch import mix
 
@@ -34,17 +34,6 @@ PASS_BYTES = 1_000_000
 SPLIT = 256
 
 
-def _passes(sizes: list[int], most: int = PASS_BYTES) -> Iterator[tuple[int, int]]:
-    begin, held = 0, 0
-    for i, n in enumerate(sizes):
-        if i > begin and held + n > most:
-            yield begin, i
-            begin, held = i, 0
-        held += n
-    if begin < len(sizes):
-        yield begin, len(sizes)
-
-
 def runs(texts: list[bytes], length: int, gram: int) -> tuple[np.ndarray, ...]:
     """Maximal runs of starts with one anchor: text, first start and last start (in the text), anchor hash."""
     data = np.frombuffer(b"".join(texts), np.uint8)
@@ -253,11 +242,13 @@ def repeated_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH,
 
     def anchors(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            raw = [t.encode("utf-8", "surrogatepass") for t in batch["text"]]
-            for a, b in _passes([len(t) for t in raw]):
-                owner, _, _, h = runs(raw[a:b], length, gram)
+            texts_ = batch["text"].tolist()
+            for a, b in pass_ranges(texts_, PASS_BYTES):
+                raw = encoded_texts(texts_[a:b])
+                owner, _, _, h = runs(raw, length, gram)
                 cuts = np.searchsorted(owner, np.arange(1, b - a))
-                yield pd.DataFrame({"ka": batch["ka"].iloc[a:b].array, "kb": batch["kb"].iloc[a:b].array, "n": [len(t) for t in raw[a:b]], "hs": np.split(h, cuts)})
+                yield pd.DataFrame({"ka": batch["ka"].iloc[a:b].array, "kb": batch["kb"].iloc[a:b].array, "n": [len(t) for t in raw], "hs": np.split(h, cuts)})
+            trim()
 
     seen = cut(keyed.mapInPandas(anchors, "ka long, kb long, n long, hs array<long>"))
     texts = cut(seen.groupBy("ka", "kb").agg(F.count("*").alias("copies"), F.first("n").alias("n"), F.first("hs").alias("hs")))
@@ -273,9 +264,9 @@ def repeated_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH,
         for batch in batches:
             keep = [i for i, k in enumerate(zip(batch["ka"], batch["kb"], strict=True)) if k not in done and not done.add(k)]
             batch = batch.iloc[keep]
-            raw = [t.encode("utf-8", "surrogatepass") for t in batch["text"]]
-            for a, b in _passes([len(t) for t in raw]):
-                part = raw[a:b]
+            texts_ = batch["text"].tolist()
+            for a, b in pass_ranges(texts_, PASS_BYTES):
+                part = encoded_texts(texts_[a:b])
                 owner, first, last, h = runs(part, length, gram)
                 wanted = np.zeros(len(h), bool)
                 for i, hs in enumerate(batch["hs"].iloc[a:b]):
@@ -297,6 +288,7 @@ def repeated_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH,
                 of = [k[0] for k in keys]
                 yield pd.DataFrame({"ka": ka[of], "kb": kb[of], "h": [k[3] for k in keys], "da": [k[1] for k in keys], "db": [k[2] for k in keys],
                                     "starts": list(out.values()), "extra": [k[4] for k in keys], "segment": bodies})
+            trim()
 
     found = cut(rows.mapInPandas(segments, "ka long, kb long, h long, da long, db long, starts array<int>, extra int, segment binary"))
     # a text that two tasks met counts once

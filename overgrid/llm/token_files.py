@@ -21,7 +21,7 @@ from overgrid import _tokenizer_assets
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import ship, shared_path
+from .common import ship, shared_path, trim
 from .pretokens import Cache, encoded
 
 #: Fixed values of the format: values a word and bits a value, for selectors 1 to 14; 15 is the escape.
@@ -170,6 +170,7 @@ def write_tokens(df: DataFrame, path: str, vocabulary: str = "byte_bpe_50k.json"
                 place = np.where(known.isna().to_numpy(), 0, place)
                 yield pd.DataFrame({"part": place.astype(np.int32), "doc_id": known, "tie": batch["tie"].iloc[begin:end].array,
                                     "n_tokens": np.diff(full_ends, prepend=0), "words": out})
+            trim()
 
     def gather(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         held: list[tuple] = []
