@@ -72,6 +72,13 @@ def cells_on(planes: DataFrame, space: Space, box: bool = False) -> DataFrame:
     return out.where((F.col(f"d{n}") >= low) & (F.col(f"d{n}") <= high))
 
 
+def by_solving(cube: DataFrame, planes: DataFrame, space: Space) -> DataFrame:
+    """From the cube's cells, for large batches: the cells of each plane are made by solving for the last
+    coordinate and looked up by number, so no cell is tried on a plane that it does not lie on."""
+    made = cells_on(planes, space).select("qid", *space.cols).withColumn("cell_id", space.encode())
+    return _top(made.join(cube.select("cell_id", "dn"), "cell_id"), space, "forward")
+
+
 def cut_classes(classes: DataFrame, planes: DataFrame, space: Space) -> DataFrame:
     """Classes whose box meets each plane's half-spaces on both sides: weighted upper corner at or below, lower
     corner at or above. The box need not hold a cell of the plane."""

@@ -252,6 +252,12 @@ def plane_cells(spark, sf_dir):
     return P.by_cells(cube, Gen.planes(spark, space.cards, PLANES), space)
 
 
+@query(_plane_sql("IND", 3, 6, _ON))
+def plane_solving(spark, sf_dir):
+    _, space, _, cube = stored(spark, sf_dir)
+    return P.by_solving(cube, Gen.planes(spark, space.cards, PLANES), space)
+
+
 @query(_plane_sql("IND", 3, 6, _ON, "backward", "min"))
 def plane_backward(spark, sf_dir):
     _, space, _, cube = stored(spark, sf_dir, side="backward")

@@ -4,9 +4,9 @@ from __future__ import annotations
 
 
 def _modules():
-    from . import core
+    from . import core, experiments, ops, streams
 
-    return [core]
+    return [core, experiments, ops, streams]
 
 
 def queries() -> dict:

@@ -50,7 +50,8 @@ def synthetic(spark: SparkSession, n: int, dims: int, shape: str = "IND", salt:
     """n objects of values 0..top: independent; correlated (a shared base and little noise); anti-correlated
     (offsets that cancel around a constant sum)."""
     rows = spark.range(n).withColumnRenamed("id", "key")
-    draw = lambda i, m: hashed(hashed("key", salt * 101 + i) % 1_000_003, salt * 7 + i * 31) % m
+    one = lambda i: hashed("key", salt * 101 + i * 1_009)
+    draw = lambda i, m: hashed(one(i) * one(i) % MODULUS, salt * 7 + i * 31) % 1_000_003 % m
     base = draw(0, top + 1)
     if shape == "IND":
         values = [draw(i + 1, top + 1) for i in range(dims)]

@@ -34,7 +34,7 @@ class Dimension:
             raw = F.size(F.filter(marks, lambda b: b < v)) + 1
         else:
             raw = F.expr(f"1 + ((CAST(`{self.name}` AS BIGINT) - {self.lo}L) * {self.card}L) div {self.hi - self.lo + 1}L")
-        kept = F.greatest(F.lit(1), F.least(F.lit(self.card), raw)).cast("int")
+        kept = F.when(v.isNotNull(), F.greatest(F.lit(1), F.least(F.lit(self.card), raw))).cast("int")
         return F.lit(self.card + 1).cast("int") - kept if self.direction == "max" else kept
 
 
