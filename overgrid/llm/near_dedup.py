@@ -28,7 +28,7 @@ COORDINATES, BANDS = 128, 32
 #: A pair is linked when 100 * intersection >= 75 * union.
 SHARE, OF = 75, 100
 #: Classes in a block of a cluster; a unit compares two blocks.
-BLOCK = 500
+BLOCK = 200
 PASS_CHARS = 1_000_000
 
 
@@ -104,20 +104,24 @@ def _linked(group: pd.DataFrame) -> pd.DataFrame:
 def components(edges: DataFrame) -> DataFrame:
     """``edges(a, b)`` of longs -> (node, label), the smallest node of each component, for nodes with an edge.
 
-    Each step takes the least label around a node and then jumps to that label's own label; it ends when no
-    label changed. Labels are checkpointed, so a step plans over two tables.
+    Each step moves every node to its smallest neighbour if that is smaller, follows such moves once more, and
+    contracts the edges; edges inside a node and repeated edges go, so the table shrinks until none is left.
     """
-    both = cut(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).where("a != b").distinct())
-    labels = cut(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.first("a")).alias("label")))
-    while True:
-        around = both.join(labels, both["b"] == labels["node"]).groupBy("a").agg(F.min("label").alias("near"))
-        nearer = labels.join(around, labels["node"] == around["a"]).select("node", F.col("label").alias("was"), F.least("label", "near").alias("label"))
-        jump = labels.select(F.col("node").alias("to"), F.col("label").alias("far"))
-        step = nearer.join(jump, nearer["label"] == jump["to"], "left").select("node", "was", F.least("label", F.coalesce("far", "label")).alias("label"))
-        step = cut(step)
-        labels = step.select("node", "label")
-        if step.where("label != was").isEmpty():
-            return labels
+    links = cut(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a != b").distinct())
+    labels = None
+    while not links.isEmpty():
+        both = links.select("a", "b").union(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        near = cut(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.first("a")).alias("to")))
+        hop = near.select(F.col("node").alias("to"), F.col("to").alias("far"))
+        moves = cut(near.join(hop, "to").select("node", "far"))
+        here, there = moves.select(F.col("node").alias("a"), F.col("far").alias("fa")), moves.select(F.col("node").alias("b"), F.col("far").alias("fb"))
+        if labels is None:
+            labels = moves.select("node", F.col("far").alias("label"))
+        else:
+            onward = moves.select(F.col("node").alias("label"), "far")
+            labels = cut(labels.join(onward, "label", "left").select("node", F.coalesce("far", "label").alias("label")))
+        links = cut(links.join(here, "a").join(there, "b").select(F.least("fa", "fb").alias("a"), F.greatest("fa", "fb").alias("b")).where("a != b").distinct())
+    return edges.select(F.col("a").alias("node"), F.col("a").alias("label")).limit(0) if labels is None else labels
 
 
 def near_groups(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
