@@ -104,16 +104,20 @@ def _linked(group: pd.DataFrame) -> pd.DataFrame:
 def components(edges: DataFrame) -> DataFrame:
     """``edges(a, b)`` of longs -> (node, label), the smallest node of each component, for nodes with an edge.
 
-    Each step moves every node to its smallest neighbour if that is smaller, follows such moves once more, and
-    contracts the edges; edges inside a node and repeated edges go, so the table shrinks until none is left.
+    Each step moves every node to its smallest neighbour if that is smaller, follows these moves to their end by
+    doubling, and contracts the edges; edges inside a node and repeated edges go, until none is left.
     """
     links = cut(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a != b").distinct())
     labels = None
     while not links.isEmpty():
         both = links.select("a", "b").union(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
         near = cut(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.first("a")).alias("to")))
-        hop = near.select(F.col("node").alias("to"), F.col("to").alias("far"))
-        moves = cut(near.join(hop, "to").select("node", "far"))
+        while True:
+            hop = near.select(F.col("node").alias("to"), F.col("to").alias("far"))
+            near = cut(near.join(hop, "to").select("node", F.col("far").alias("to"), (F.col("far") != F.col("to")).alias("moved")))
+            if near.where("moved").isEmpty():
+                break
+        moves = near.select("node", F.col("to").alias("far"))
         here, there = moves.select(F.col("node").alias("a"), F.col("far").alias("fa")), moves.select(F.col("node").alias("b"), F.col("far").alias("fb"))
         if labels is None:
             labels = moves.select("node", F.col("far").alias("label"))
