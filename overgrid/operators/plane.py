@@ -79,6 +79,13 @@ def by_solving(cube: DataFrame, planes: DataFrame, space: Space) -> DataFrame:
     return _top(made.join(cube.select("cell_id", "dn"), "cell_id"), space, "forward")
 
 
+def batch(cube: DataFrame, planes: DataFrame, space: Space, outer: bool = True) -> DataFrame:
+    """One row per plane: qid and the best count, without the cells. A plane that no cell lies on has a null
+    best, or no row if not ``outer``."""
+    best_ = by_solving(cube, planes, space).groupBy("qid").agg(F.max("best").alias("best"))
+    return planes.select("qid").join(best_, "qid", "left" if outer else "inner")
+
+
 def cut_classes(classes: DataFrame, planes: DataFrame, space: Space) -> DataFrame:
     """Classes whose box meets each plane's half-spaces on both sides: weighted upper corner at or below, lower
     corner at or above. The box need not hold a cell of the plane."""

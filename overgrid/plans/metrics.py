@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions.dominance import every
 from ..operators.cube import prefixes
+from ..operators.plane import cells_on, cut_classes
 from ..space import Space
 
 
@@ -56,6 +57,15 @@ def query_work(cells: int, classes: int, objects: int, queries: int) -> list[tup
     return [("cells", cells * queries), ("classes", classes * queries), ("scan", objects * queries)]
 
 
+def plane_work(counts: DataFrame, classes: DataFrame, planes: DataFrame, space: Space) -> DataFrame:
+    """What each store really examines for a batch of planes: store, examined."""
+    on = cells_on(planes, space).agg(F.count("*").alias("x"))
+    total = counts.agg(F.coalesce(F.sum("num"), F.lit(0)).alias("x"))
+    parts = [("cells", on.select("x")), ("classes", cut_classes(classes, planes, space).agg(F.count("*").alias("x"))), ("scan", on.select(F.col("x") * total.scalar()))]
+    out = [df.toDF("examined").select(F.lit(store).alias("store"), F.col("examined").cast("long").alias("examined")) for store, df in parts]
+    return out[0].unionByName(out[1]).unionByName(out[2])
+
+
 def binning_bounds(points: DataFrame, cube: DataFrame, raw: DataFrame, space: Space) -> DataFrame:
     """points(qid, v, d) with raw(qid, n): the count of the cell one step worse in every dimension is at most the
     raw count, which is at most the cell's own: qid, low, raw, high."""

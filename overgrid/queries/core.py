@@ -154,11 +154,21 @@ def classes_box(spark, sf_dir):
     return flat(spark, sf_dir)[3]
 
 
-@query()
+@query(w("ANTI", 2, 8, Q.cube(2), Q.boxes(2, 8, "sweep"), end="SELECT k.*, coalesce(c.num, 0) AS num FROM k LEFT JOIN c ON c.d1 = l1 AND c.d2 = l2"))
 def classes_sweep(spark, sf_dir):
     return flat(spark, sf_dir, merge="sweep")[3]
 
 
+def _classes(label, name, n, card, merge):
+    SQL[label] = w(name, n, card, Q.cube(n), Q.boxes(n, card, merge), end="SELECT * FROM k")
+    QUERIES[label] = lambda spark, sf_dir: flat(spark, sf_dir, name, n, card, merge)[3].drop("num")
+
+
+_classes("classes_box_n3", "COR", 3, 6, "box")
+_classes("classes_sweep_n3", "COR", 3, 6, "sweep")
+_classes("classes_box_n4", "ANTI", 4, 4, "box")
+
+
 def _expanded(label, name, n, card, merge, order=None):
     SQL[label] = w(name, n, card, Q.cube(n), end=f"SELECT {Q.ds(n)}, cell_id, dn FROM q")
 
@@ -303,6 +313,12 @@ def plane_naive(spark, sf_dir):
     return P.naive(Gen.planes(spark, space.cards, PLANES), counts, space)
 
 
+@query(w("IND", 3, 6, Q.cube(3), Q.planes(3, 6, PLANES), end=f"SELECT p.qid, max(dn) AS best FROM p LEFT JOIN q ON {_ON} GROUP BY p.qid"))
+def plane_batch(spark, sf_dir):
+    _, space, _, cube = stored(spark, sf_dir)
+    return P.batch(cube, Gen.planes(spark, space.cards, PLANES), space)
+
+
 @query(w("IND", 3, 6, Q.planes(3, 6, PLANES), end="SELECT qid, d1, d2, d3 FROM g CROSS JOIN p WHERE " + _ON))
 def plane_enumerate(spark, sf_dir):
     space = Space.of([6, 6, 6])
@@ -617,7 +633,8 @@ def density(spark, sf_dir):
 
 
 def _work_sql(name, n, card):
-    terms = " + ".join((f"(SELECT count(DISTINCT ({Q.ds(k)},)) FROM c)" if False else (f"(SELECT count(*) FROM (SELECT DISTINCT {Q.ds(k)} FROM c))" if k else "1")) + f" * {card ** (n - k)}" for k in range(n))
+    prefixes = [f"(SELECT count(*) FROM (SELECT DISTINCT {Q.ds(k)} FROM c))" if k else "1" for k in range(n)]
+    terms = " + ".join(f"{p} * {card ** (n - k)}" for k, p in enumerate(prefixes))
     return f"SELECT '{name}' AS family, {n} AS dims, CAST({n * card ** n} AS BIGINT) AS full_updates, CAST({terms} AS BIGINT) AS pruned_updates"
 
 
@@ -638,3 +655,45 @@ def build_work(spark, sf_dir):
             work = M.build_work(counts, space)
             rows.append((name, n, work["full"], work["pruned"]))
     return spark.createDataFrame(rows, "family string, dims int, full_updates long, pruned_updates long")
+
+
+_LIES, _MEETS = f"g CROSS JOIN p WHERE {_ON}", f"k CROSS JOIN p WHERE {Q.value(3, 'u')} <= p.rhs AND p.rhs <= {Q.value(3, 'l')}"
+
+
+@query(w("COR", 3, 6, Q.cube(3), Q.boxes(3, 6), Q.planes(3, 6, PLANES), end=f"SELECT 'cells' AS store, count(*) AS examined FROM {_LIES} UNION ALL SELECT 'classes', count(*) FROM {_MEETS} "
+         f"UNION ALL SELECT 'scan', CAST(count(*) * (SELECT sum(num) FROM c) AS BIGINT) FROM {_LIES}"))
+def query_work(spark, sf_dir):
+    """What each store examines for a batch of planes: cells on them, classes that they cut, objects compared."""
+    space, counts, _, boxes = flat(spark, sf_dir, "COR", 3, 6)
+    return M.plane_work(counts, boxes, Gen.planes(spark, space.cards, PLANES), space)
+
+
+def _ratio_sql(cases):
+    """Objects and classes per (family, dims, share of the objects), card 6; bounds come from all objects."""
+    parts = []
+    for name, n, share in cases:
+        some = f"o AS (SELECT * FROM oo WHERE {Q.h('key', 11)} < {int(share * Gen.MODULUS)})" if share < 1 else "o AS (SELECT * FROM oo)"
+        ctes = Q.cells(name, n, 6).replace(" o AS (", " oo AS (", 1).replace(", c AS (", f", {some}, c AS (", 1)
+        parts.append(f"SELECT * FROM (WITH {ctes}, {Q.cube(n)}, {Q.boxes(n, 6)} SELECT '{name}' AS family, {n} AS dims, CAST({round(share * 100)} AS INTEGER) AS percent, "
+                     f"CAST(coalesce((SELECT sum(num) FROM c), 0) AS BIGINT) AS objects, count(*) AS classes, CAST({6 ** n} AS BIGINT) AS cells FROM k)")
+    return " UNION ALL ".join(parts)
+
+
+def _ratio(label, cases):
+    SQL[label] = _ratio_sql(cases)
+
+    def run(spark, sf_dir):
+        rows = []
+        for name, n, share in cases:
+            objects = Gen.family(spark, sf_dir, name, n)
+            space = Space.fit(objects, [f"v{i + 1}" for i in range(n)], 6)
+            counts = cut(cell_counts(to_cells(Gen.share(objects, share) if share < 1 else objects, space), space))
+            classes = K.compress(cut(C.build(counts, space)), space).count()
+            rows.append((name, n, round(share * 100), counts.agg(F.sum("num")).first()[0] or 0, classes, space.size))
+        return spark.createDataFrame(rows, "family string, dims int, percent int, objects long, classes long, cells long")
+
+    QUERIES[label] = run
+
+
+_ratio("ratio_by_dims", [(name, n, 1.0) for name in ("COR", "ANTI", "IND") for n in (2, 3, 4)])
+_ratio("ratio_by_points", [(name, 3, share) for name in ("COR", "ANTI", "IND") for share in (0.02, 0.2, 0.6, 1.0)])

@@ -2,15 +2,28 @@
 
 from __future__ import annotations
 
+from pyspark.sql import functions as F
+
+from ..operators import classes as K
+from ..operators import cube as C
+from ..operators import group as G
+from ..operators import plane as P
 from ..operators import relation as R
+from ..operators import subspace as S
+from ..operators import tree as T
+from ..operators.points import cell_counts, to_cells
 from ..plans import choose, workloads
+from ..plans import metrics as M
+from ..plans.stages import cut
 from ..sources import generate as Gen
 from ..sources.tables import table
+from ..space import Space
+from .core import grouped, placed, stored
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
 
-for _name in ("ratio_by_dims", "ratio_by_points", "skipped_work", "builders", "stores"):
+for _name in ("ratio_by_dims", "ratio_by_points", "skipped_work", "builders", "stores", "builders_by_dims", "builders_by_points", "builders_by_card"):
     QUERIES[f"workload_{_name}"] = lambda spark, sf_dir, which=_name: workloads.run(spark, sf_dir, which)
 
 
@@ -30,10 +43,61 @@ def workload_store_choice(spark, sf_dir):
 
 def workload_synthetic(spark, sf_dir):
     """Correlation of the first two dimensions of the synthetic shapes."""
-    from pyspark.sql import functions as F
-
     parts = [Gen.synthetic(spark, 5_000, 4, s).agg(F.lit(s).alias("shape"), F.corr("v1", "v2").alias("r")) for s in ("IND", "COR", "ANTI")]
     return parts[0].unionByName(parts[1]).unionByName(parts[2])
 
 
-QUERIES |= {f.__name__: f for f in (workload_notebooks, workload_store_choice, workload_synthetic)}
+def _timed(spark, workload, name, space, objects, cases):
+    rows = [(workload, name, space.n, space.cards[0], objects, store, M.timed(make, 1, 0)) for store, make in cases]
+    return spark.createDataFrame(rows, workloads.SCHEMA)
+
+
+def workload_plane_times(spark, sf_dir, n=3, card=6, queries=200):
+    """Seconds of a batch of random planes on the class tree, the classes, the cells and all objects."""
+    _, space, counts, cube = stored(spark, sf_dir, "IND", n, card)
+    boxes = cut(K.compress(cube, space))
+    edges, planes = cut(T.build(boxes, space)), cut(Gen.planes(spark, space.cards, queries))
+    cases = [("tree", lambda: P.by_tree_best(boxes, edges, planes, space)), ("classes", lambda: P.by_classes(boxes, planes, space)),
+             ("cells", lambda: P.by_cells(cube, planes, space)), ("solving", lambda: P.by_solving(cube, planes, space)), ("scan", lambda: P.naive(planes, counts, space))]
+    return _timed(spark, "plane_times", "IND", space, counts.agg(F.sum("num")).first()[0] or 0, cases)
+
+
+def workload_subspace_times(spark, sf_dir, n=3, card=6, queries=200):
+    """Seconds of all subspaces of random points on the class tree, the classes, the cells and all objects."""
+    objects, space, counts = placed(spark, sf_dir, "IND", n, card)
+    cubes = [cut(C.build(counts, space, side)) for side in ("forward", "backward")]
+    boxes = [cut(K.compress(c, space)) for c in (cubes[0], C.build(S.mirrored(counts, space), space))]
+    edges = [cut(T.build(b, space)) for b in boxes]
+    points = cut(S.all_masks(Gen.query_points(objects, space.cols, queries), space))
+    cases = [("tree", lambda: S.counts_from_classes(*boxes, points, space, "tree", *edges)), ("classes", lambda: S.counts_from_classes(*boxes, points, space)),
+             ("cells", lambda: S.counts(*cubes, points, space)), ("scan", lambda: S.naive(counts, points, space))]
+    return _timed(spark, "subspace_times", "IND", space, counts.agg(F.sum("num")).first()[0] or 0, cases)
+
+
+def workload_group_times(spark, sf_dir):
+    """Seconds of a batch of group comparisons on the class tree, the classes, the cells and by tests of objects."""
+    _, space, counts, asked = grouped(spark, sf_dir)
+    boxes = cut(K.compress(C.build(counts, space), space))
+    edges = cut(T.build(boxes, space))
+    cases = [("tree", lambda: G.by_tree(boxes, edges, asked, space)), ("classes", lambda: G.by_classes(boxes, asked, space)),
+             ("cells", lambda: G.batch(counts, asked, space)), ("scan", lambda: G.naive(counts, asked, space))]
+    return _timed(spark, "group_times", "IND", space, counts.agg(F.sum("num")).first()[0] or 0, cases)
+
+
+def workload_real_tables(spark, sf_dir):
+    """Compression of tables that no generator shaped: embeddings, account totals, document lengths with quality."""
+    vectors = table(spark, sf_dir, "embeddings").select(*[(F.element_at("embedding", i) * 1_000).cast("long").alias(f"v{i}") for i in range(1, 5)])
+    orders = table(spark, sf_dir, "orders").groupBy("o_custkey").agg(F.count("*").alias("v1"), (F.sum("o_totalprice") * 100).cast("long").alias("v2"), (F.max("o_totalprice") * 100).cast("long").alias("v3"))
+    words = F.size(F.split("text", " ")).cast("long")
+    documents = table(spark, sf_dir, "documents").join(table(spark, sf_dir, "labels").select("doc_id", "quality"), "doc_id").select(F.col("n_chars").cast("long").alias("v1"), words.alias("v2"), (1 - F.col("quality")).cast("long").alias("v3"))
+    rows = []
+    for name, df, n in (("embeddings", vectors, 4), ("customers", orders.drop("o_custkey"), 3), ("documents", documents, 3)):
+        space = Space.fit(df, [f"v{i + 1}" for i in range(n)], 6)
+        counts = cut(cell_counts(to_cells(df, space), space))
+        classes = K.compress(cut(C.build(counts, space)), space).count()
+        rows.append(("real_tables", name, n, 6, counts.agg(F.sum("num")).first()[0] or 0, "box", classes / space.size))
+    return spark.createDataFrame(rows, workloads.SCHEMA)
+
+
+QUERIES |= {f.__name__: f for f in (workload_notebooks, workload_store_choice, workload_synthetic,
+                                       workload_plane_times, workload_subspace_times, workload_group_times, workload_real_tables)}

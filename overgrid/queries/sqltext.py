@@ -103,3 +103,23 @@ def boxes2(card: int) -> str:
 def tree2() -> str:
     """CTE e(class_id, parent_id) over k."""
     return "e AS (SELECT n.class_id, max(m.class_id) AS parent_id FROM k n LEFT JOIN k m ON m.u1 <= n.u1 AND m.u2 <= n.u2 AND m.class_id < n.class_id GROUP BY n.class_id)"
+
+
+def boxes(n: int, card: int, merge: str = "box", src: str = "q", name: str = "k") -> str:
+    """Merged boxes of a cube, last dimension first: CTE k(class_id, u1..uN, l1..lN, dn), by one pass of gaps and
+    islands a dimension. ``sweep`` merges only where all later coordinates of the upper corner are 1."""
+    ids = range(1, n + 1)
+    out = [f"{name}{n} AS (SELECT dn, " + ", ".join(f"d{i} AS u{i}, d{i} AS l{i}" for i in ids) + f" FROM {src})"]
+    for d in reversed(ids):
+        others = [i for i in ids if i != d]
+        win = ("PARTITION BY " + ", ".join(f"u{i}" for i in others) if others else "") + f" ORDER BY u{d}"
+        tests = [f"lag(dn) OVER ({win}) = dn", f"lag(l{d}) OVER ({win}) + 1 = u{d}", *[f"lag(l{i}) OVER ({win}) = l{i}" for i in others]]
+        if merge == "sweep":
+            tests += [f"u{i} = 1" for i in ids if i > d]
+        keep = "".join(f", u{i}, any_value(l{i}) AS l{i}" for i in others)
+        by = "".join(f", u{i}" for i in others)
+        out += [f"{name}b{d} AS (SELECT *, CASE WHEN {' AND '.join(tests)} THEN 0 ELSE 1 END AS brk FROM {name}{d})",
+                f"{name}i{d} AS (SELECT *, sum(brk) OVER ({win} ROWS UNBOUNDED PRECEDING) AS isl FROM {name}b{d})",
+                f"{name}{d - 1} AS (SELECT any_value(dn) AS dn, min(u{d}) AS u{d}, max(l{d}) AS l{d}{keep} FROM {name}i{d} GROUP BY isl{by})"]
+    corners = ", ".join([*[f"u{i}" for i in ids], *[f"l{i}" for i in ids]])
+    return ", ".join(out) + f", {name} AS (SELECT {cell_id([card] * n, 'u')} AS class_id, {corners}, dn FROM {name}0)"
