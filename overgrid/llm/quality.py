@@ -25,7 +25,7 @@ SHAPE_WEIGHT = 2.0
 #: The classifier is fitted on at most this many labelled texts.
 MOST_LABELLED = 4_096
 RANK, NEIGHBOURS, SHARPNESS = 48, 25, 6
-PASS_CHARS, PASS_ROWS = 1_000_000, 500
+PASS_CHARS, PASS_ROWS = 250_000, 500
 
 _BYTE_CLASS = np.zeros(256, np.uint8)  # 0 symbol, 1 lower or beyond ASCII, 2 upper, 3 digit
 _BYTE_CLASS[ord("a") : ord("z") + 1] = 1
