@@ -116,9 +116,9 @@ def _counted(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for batch in batches:
         for good, part in batch.groupby("good"):
             for block in _blocks(part["text"].tolist()):
-                contexts, pairs, char, _ = _slots([t.encode("utf-8", "surrogatepass") for t in block])
-                keys, at, counts = np.unique((contexts * 256 + char).ravel(), return_index=True, return_counts=True)
-                yield pd.DataFrame({"good": good, "context": keys // 256, "pair": pairs.ravel()[at], "n": counts})
+                contexts, pairs, _, _ = _slots([t.encode("utf-8", "surrogatepass") for t in block])
+                keys, counts = np.unique((contexts * PAIRS + pairs).ravel(), return_counts=True)
+                yield pd.DataFrame({"good": good, "context": keys // PAIRS, "pair": keys % PAIRS, "n": counts})
 
 
 def _scored(texts: Iterator[pd.Series], ratio: Ratio) -> Iterator[pd.Series]:

@@ -8,6 +8,7 @@ import random
 import zlib
 
 import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -269,6 +270,17 @@ def test_url_models_tell_sides_apart(spark):
     assert contexts[0][0] == contexts[0][1] and ratio.accepted.seen[contexts[0][0]] > 0  # order 0 has one context for all
 
 
+def test_url_pairs_keep_their_counts():
+    rng = random.Random(4)
+    texts = ["".join(rng.choices("abcdefghij/.", k=40)) for _ in range(1500)]
+    _, pairs, _, _ = url_filter._slots([t.encode() for t in texts])
+    got = collections.Counter()
+    for made in url_filter._counted(iter([pd.DataFrame({"good": True, "text": texts})])):
+        for pair, n in zip(made["pair"], made["n"], strict=True):
+            got[pair] += n
+    assert got == collections.Counter(pairs.ravel().tolist())
+
+
 # personal data ---------------------------------------------------------------------------------------------
 
 def test_surrogates(spark):
