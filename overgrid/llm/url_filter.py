@@ -4,7 +4,8 @@ One model is learnt from URLs that the rules accept, one from those they reject.
 variable order with Witten-Bell smoothing: the prediction of a context is mixed with that of its suffixes by
 how often and how variously the context was followed. A URL's score is the difference of its two
 log-likelihoods divided by its length; the threshold is calibrated on a fifth of the rule-decided URLs that
-the models did not see. Counts are gathered from all URLs in hashed tables of fixed size.
+the models did not see. Counts are kept for every real context and character, in a distributed table that grows
+with the URLs; where it is small the models are broadcast, else scores are made by joins with it.
 """
 
 from __future__ import annotations
@@ -16,9 +17,13 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import UPPER, LOWER, ship
+from .common import UPPER, LOWER, cut, ship
 
-ORDERS, CONTEXTS, PAIRS = 6, 1 << 18, 1 << 20
+ORDERS = 6
+#: Counted pairs are gathered and broadcast only after their number was found to be no more than this.
+GATHERED = 1 << 21
+#: A run of characters with more than one in so many of all is joined by broadcast.
+FREQUENT = 8_192
 #: Bins of the calibration histogram over scores from -BOUND to BOUND.
 BINS, BOUND = 400, 4.0
 
@@ -47,7 +52,8 @@ def rule_for(host: Column, path: Column, rules) -> Column:
 
 
 def _slots(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """For every character of the texts: context slot and pair slot at each order, the character, and its text."""
+    """For every character of the texts: context and context-character pair at each order, the character, and its
+    text. A context is its order and its characters in one integer, the last one lowest; a pair has the character below."""
     pad = ORDERS - 1
     data = np.frombuffer(b"".join(b"\0" * pad + t for t in texts), np.uint8)
     lengths = np.fromiter(map(len, texts), np.int64, len(texts))
@@ -55,28 +61,39 @@ def _slots(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.n
     begins = np.cumsum(lengths + pad) - (lengths + pad)
     real[(begins[:, None] + np.arange(pad)).ravel()] = False
     at = np.flatnonzero(real)
-    char = data[at].astype(np.uint64)
-    contexts, pairs = np.empty((ORDERS, len(at)), np.int64), np.empty((ORDERS, len(at)), np.int64)
-    context = np.zeros(len(at), np.uint64)
+    char = data[at].astype(np.int64)
+    contexts = np.empty((ORDERS, len(at)), np.int64)
+    context = np.zeros(len(at), np.int64)
     for k in range(ORDERS):
         if k:
-            context = context | data[at - k].astype(np.uint64) << np.uint64(8 * (k - 1))
-        mixed = (context + np.uint64(k + 1)) * np.uint64(0x9E3779B97F4A7C15)
-        mixed ^= mixed >> np.uint64(29)
-        contexts[k] = (mixed * np.uint64(0xBF58476D1CE4E5B9) >> np.uint64(46)).astype(np.int64)
-        both = (mixed + char) * np.uint64(0x94D049BB133111EB)
-        both ^= both >> np.uint64(32)
-        pairs[k] = (both * np.uint64(0xBF58476D1CE4E5B9) >> np.uint64(44)).astype(np.int64)
-    return contexts, pairs, char.astype(np.int64), np.repeat(np.arange(len(texts)), lengths)
+            context = context | data[at - k].astype(np.int64) << 8 * (k - 1)
+        contexts[k] = context + (k << 8 * pad)
+    return contexts, contexts << 8 | char, char, np.repeat(np.arange(len(texts)), lengths)
+
+
+class Counts:
+    """Counts by integer key; 0 for a key that is not there."""
+
+    def __init__(self, keys: np.ndarray, values: np.ndarray):
+        self.keys, self.values = keys, values  # keys ascend
+
+    def __getitem__(self, keys):
+        if not len(self.keys):
+            return np.zeros(np.shape(keys))
+        at = np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)
+        return np.where(self.keys[at] == keys, self.values[at], 0.0)
 
 
 class Model:
     """Counts of contexts, of the different characters after each, and of context-character pairs."""
 
-    def __init__(self):
-        self.seen = np.zeros(CONTEXTS, np.float32)
-        self.kinds = np.zeros(CONTEXTS, np.float32)
-        self.pairs = np.zeros(PAIRS, np.float32)
+    def __init__(self, pairs: np.ndarray, n: np.ndarray):
+        order = np.argsort(pairs)
+        pairs, n = pairs[order], n[order].astype(float)
+        contexts, of, kinds = np.unique(pairs >> 8, return_inverse=True, return_counts=True)
+        self.seen = Counts(contexts, np.bincount(of, n, len(contexts)))
+        self.kinds = Counts(contexts, kinds.astype(float))
+        self.pairs = Counts(pairs, n)
 
     def log_likelihood(self, contexts, pairs, owner, n: int) -> np.ndarray:
         p = np.full(contexts.shape[1], 1 / 256)
@@ -116,9 +133,18 @@ def _counted(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for batch in batches:
         for good, part in batch.groupby("good"):
             for block in _blocks(part["text"].tolist()):
-                contexts, pairs, _, _ = _slots([t.encode("utf-8", "surrogatepass") for t in block])
-                keys, counts = np.unique((contexts * PAIRS + pairs).ravel(), return_counts=True)
-                yield pd.DataFrame({"good": good, "context": keys // PAIRS, "pair": keys % PAIRS, "n": counts})
+                pairs, counts = np.unique(_slots([t.encode("utf-8", "surrogatepass") for t in block])[1].ravel(), return_counts=True)
+                yield pd.DataFrame({"good": good, "pair": pairs, "n": counts})
+
+
+def _runs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """For every character of a row's text, the pair of the longest order."""
+    for batch in batches:
+        ids, begin = batch["__id"].to_numpy(), 0
+        for block in _blocks(batch["text"].tolist()):
+            _, pairs, _, owner = _slots([t.encode("utf-8", "surrogatepass") for t in block])
+            yield pd.DataFrame({"__id": ids[begin + owner], "run": pairs[-1]})
+            begin += len(block)
 
 
 def _scored(texts: Iterator[pd.Series], ratio: Ratio) -> Iterator[pd.Series]:
@@ -136,23 +162,72 @@ def score_column(df: DataFrame, ratio: Ratio, text: Column) -> Column:
     return score.asNondeterministic()(text)
 
 
-def fit(urls: DataFrame) -> Ratio:
+class Joined:
+    """The same ratio with its counts left in a distributed table ``counts(good, pair, n)``."""
+
+    def __init__(self, counts: DataFrame):
+        self.threshold = 0.0
+        sums = lambda good, what: F.coalesce(F.sum(F.when(F.col("good") == good, what)), F.lit(0)).cast("double")
+        pairs = counts.groupBy("pair").agg(sums(True, F.col("n")).alias("n_good"), sums(False, F.col("n")).alias("n_bad"))
+        context = F.shiftright("pair", 8)
+        one = lambda c: F.when(F.col(c) > 0, 1.0).otherwise(0.0)
+        by_char = F.map_from_entries(F.collect_list(F.struct((F.col("pair") % 256).alias("char"), F.struct("n_good", "n_bad"))))  # at most 256
+        self.contexts = cut(pairs.groupBy(context.alias("context")).agg(
+            F.sum("n_good").alias("seen_good"), F.sum("n_bad").alias("seen_bad"), F.sum(one("n_good")).alias("kinds_good"), F.sum(one("n_bad")).alias("kinds_bad"), by_char.alias("chars")))
+
+    def _log_p(self, side: str) -> Column:
+        def step(p, x):
+            seen, kinds = x[f"seen_{side}"], x[f"kinds_{side}"]
+            return F.when(seen > 0, F.greatest((x[f"n_{side}"] + kinds * p) / (seen + kinds), F.lit(1e-9))).otherwise(p)
+        return F.log(F.aggregate("orders", F.lit(1 / 256), step))
+
+    def with_scores(self, rows: DataFrame) -> DataFrame:
+        """``rows`` with a score of their column text. Each different run of characters is rated once, by joins with
+        the contexts of its orders; the runs of a row are then summed up. Frequent runs and the contexts of the two
+        lowest orders are broadcast (at most FREQUENT and 257 rows), so that no task gets all of one."""
+        rows = cut(rows.withColumn("__id", F.monotonically_increasing_id()))
+        runs = cut(rows.select("__id", "text").mapInPandas(_runs, "__id long, run long"))
+        counted = cut(runs.groupBy("run").agg(F.count("*").alias("times")))
+        total = counted.agg(F.coalesce(F.sum("times"), F.lit(0))).first()[0]
+        low = F.shiftright("run", 8).bitwiseAND((1 << 8 * (ORDERS - 1)) - 1)
+        parts = F.array(*[F.struct(F.lit(k).alias("k"), (low.bitwiseAND((1 << 8 * k) - 1) + F.lit(k << 8 * (ORDERS - 1))).alias("context")) for k in range(ORDERS)])
+        parts = counted.select("run", F.explode(parts).alias("x")).select("run", "x.k", "x.context", (F.col("run") % 256).alias("char"))
+        short = F.col("context") < F.lit(2 << 8 * (ORDERS - 1))
+        met = parts.where(short).join(F.broadcast(self.contexts.where(short)), "context").unionByName(parts.where(~short).join(self.contexts, "context"))
+        of = F.try_element_at("chars", F.col("char"))
+        facts = F.struct("k", *[F.col(f"{what}_{side}") for side in ("good", "bad") for what in ("seen", "kinds")],
+                         *[F.coalesce(of[f"n_{side}"], F.lit(0.0)).alias(f"n_{side}") for side in ("good", "bad")])
+        rated = met.groupBy("run").agg(F.sort_array(F.collect_list(facts)).alias("orders")).select("run", (self._log_p("good") - self._log_p("bad")).alias("d"))
+        rated = cut(rated.join(counted, "run"))
+        often = F.col("times") * FREQUENT > total
+        hot = F.broadcast(rated.where(often).select("run", "d"))
+        sums = runs.join(hot, "run").unionByName(runs.join(hot, "run", "left_anti").join(rated.where(~often).select("run", "d"), "run"))
+        sums = sums.groupBy("__id").agg(F.sum("d").alias("d"))
+        score = F.coalesce(F.col("d"), F.lit(0.0)) / F.greatest(F.octet_length("text"), F.lit(1))
+        return rows.join(sums, "__id", "left").withColumn("score", score).drop("__id", "d")
+
+
+def with_scores(rows: DataFrame, ratio: Ratio | Joined) -> DataFrame:
+    if isinstance(ratio, Joined):
+        return ratio.with_scores(rows)
+    return rows.withColumn("score", score_column(rows, ratio, F.col("text")))
+
+
+def fit(urls: DataFrame, most: int = GATHERED) -> Ratio | Joined:
     """``urls(text, good)`` -> calibrated ratio. Every fifth URL by checksum calibrates, the others are counted.
-    If one side has no URLs the threshold is 0 and its model is uniform."""
+    With more than ``most`` counted pairs they stay distributed. If one side has no URLs the threshold is 0 and its
+    model is uniform."""
     ship(urls.sparkSession)
     urls = urls.withColumn("check", F.crc32(F.col("text").cast("binary")) % 5 == 0)
-    counts = urls.where(~F.col("check")).select("text", "good").mapInPandas(_counted, "good boolean, context long, pair long, n long")
-    counts = counts.groupBy("good", "context", "pair").agg(F.sum("n").alias("n"))
-    models = {True: Model(), False: Model()}
-    by_context = counts.groupBy("good", "context").agg(F.sum("n").alias("n"), F.count("*").alias("kinds")).toPandas()  # at most 2 x CONTEXTS rows
-    by_pair = counts.groupBy("good", "pair").agg(F.sum("n").alias("n")).toPandas()  # at most 2 x PAIRS rows
-    for good, model in models.items():
-        part = by_context[by_context["good"] == good]
-        model.seen[part["context"]], model.kinds[part["context"]] = part["n"], part["kinds"]
-        part = by_pair[by_pair["good"] == good]
-        model.pairs[part["pair"]] = part["n"]
-    ratio = Ratio(models[True], models[False])
-    scored = urls.where("check").select("good", score_column(urls, ratio, F.col("text")).alias("s"))
+    counts = urls.where(~F.col("check")).select("text", "good").mapInPandas(_counted, "good boolean, pair long, n long")
+    counts = cut(counts.groupBy("good", "pair").agg(F.sum("n").alias("n")))
+    if counts.count() <= most:
+        held = counts.toPandas()
+        models = [Model(part["pair"].to_numpy(np.int64), part["n"].to_numpy(np.int64)) for part in (held[held["good"] == True], held[held["good"] == False])]  # noqa: E712
+        ratio = Ratio(*models)
+    else:
+        ratio = Joined(counts)
+    scored = with_scores(urls.where("check"), ratio).select("good", F.col("score").alias("s"))
     bin_ = F.floor((F.greatest(F.least("s", F.lit(BOUND - 1e-6)), F.lit(-BOUND)) + BOUND) / (2 * BOUND) * BINS).cast("int")
     hist = np.zeros((2, BINS))
     for r in scored.groupBy("good", bin_.alias("bin")).count().collect():
@@ -167,14 +242,14 @@ def fit(urls: DataFrame) -> Ratio:
     return ratio
 
 
-def judge(pages: DataFrame, rules=RULES, id_col: str = "page_id", url_col: str = "url") -> DataFrame:
+def judge(pages: DataFrame, rules=RULES, id_col: str = "page_id", url_col: str = "url", most: int = GATHERED) -> DataFrame:
     """One row per page row: page_id, host, path, rule, verdict, score. A null url, or one without ``://``, has an
     empty host and path and no rule; the models judge the text that is there (an empty one scores 0)."""
     url = F.col(url_col)
     rows = pages.select(F.col(id_col).alias("page_id"), host_of(url).alias("host"), path_of(url).alias("path"), F.coalesce(url, F.lit("")).alias("url"))
     rows = rows.withColumn("fit", rule_for(F.col("host"), F.col("path"), rules))
     rows = rows.withColumn("text", F.when(F.col("host") != "", F.concat("host", "path")).otherwise(F.col("url")))
-    ratio = fit(rows.where(F.col("fit").isNotNull()).select("text", (F.col("fit.action") == "allow").alias("good")))
-    rows = rows.withColumn("score", score_column(rows, ratio, F.col("text")))
+    ratio = fit(rows.where(F.col("fit").isNotNull()).select("text", (F.col("fit.action") == "allow").alias("good")), most)
+    rows = with_scores(rows, ratio)
     verdict = F.coalesce(F.col("fit.action"), F.when(F.col("score") >= ratio.threshold, "allow").otherwise("block"))
     return rows.select("page_id", "host", "path", F.col("fit.rule").alias("rule"), verdict.alias("verdict"), "score")

@@ -281,6 +281,39 @@ def test_url_pairs_keep_their_counts():
     assert got == collections.Counter(pairs.ravel().tolist())
 
 
+def test_url_models_count_real_contexts(spark):
+    rng = random.Random(5)
+    urls = [("".join(rng.choices("abcdefghijklmnop/.?é", k=60)), i % 2 == 0) for i in range(4000)]
+    ratio = url_filter.fit(spark.createDataFrame(urls, "text string, good boolean"))
+    n, kinds = collections.Counter(), collections.defaultdict(set)
+    for text, good in urls:
+        if good and zlib.crc32(text.encode()) % 5:
+            raw = b"\0" * 5 + text.encode()
+            for i in range(5, len(raw)):
+                for k in range(6):
+                    n[raw[i - k:i], raw[i]] += 1
+                    kinds[raw[i - k:i]].add(raw[i])
+    seen = collections.Counter()
+    for (context, _), times in n.items():
+        seen[context] += times
+    assert len(seen) > 100_000
+    for (context, char), times in rng.sample(sorted(n.items()), 3000):
+        key = int.from_bytes(context[::-1], "little") + (len(context) << 40)
+        model = ratio.accepted
+        assert (model.seen[key], model.kinds[key], model.pairs[key << 8 | char]) == (seen[context], len(kinds[context]), times)
+
+
+def test_urls_by_joins_as_by_broadcast(spark):
+    rng = random.Random(6)
+    urls = [f"http://{rng.choice('abc')}{rng.randint(0, 30)}.{rng.choice(['example.net/en', 'x.net/de', 'b.org/fr', 'c.info/es'])}/{rng.randint(0, 99)}?q={rng.choice('aé')}" for _ in range(400)] + [None, "", "x", "x"]
+    pages = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+    held, joined = ({r.page_id: r for r in url_filter.judge(pages, most=m).collect()} for m in (1 << 21, 0))
+    assert held.keys() == joined.keys() and len(held) == len(urls)
+    for i, r in held.items():
+        assert r.score == pytest.approx(joined[i].score, abs=1e-9) and r[:5] == joined[i][:5]
+    assert joined[400].score == joined[401].score == 0 and len({r.score for r in joined.values()}) > 100
+
+
 # personal data ---------------------------------------------------------------------------------------------
 
 def test_surrogates(spark):
