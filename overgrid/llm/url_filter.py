@@ -244,11 +244,11 @@ def fit(urls: DataFrame, most: int = GATHERED) -> Ratio | Joined:
 
 def judge(pages: DataFrame, rules=RULES, id_col: str = "page_id", url_col: str = "url", most: int = GATHERED) -> DataFrame:
     """One row per page row: page_id, host, path, rule, verdict, score. A null url, or one without ``://``, has an
-    empty host and path and no rule; the models judge the text that is there (an empty one scores 0)."""
+    empty host and path and no rule. Rules look at host and path, the models at the whole text of the url with scheme,
+    query and fragment (an empty one scores 0)."""
     url = F.col(url_col)
-    rows = pages.select(F.col(id_col).alias("page_id"), host_of(url).alias("host"), path_of(url).alias("path"), F.coalesce(url, F.lit("")).alias("url"))
+    rows = pages.select(F.col(id_col).alias("page_id"), host_of(url).alias("host"), path_of(url).alias("path"), F.coalesce(url, F.lit("")).alias("text"))
     rows = rows.withColumn("fit", rule_for(F.col("host"), F.col("path"), rules))
-    rows = rows.withColumn("text", F.when(F.col("host") != "", F.concat("host", "path")).otherwise(F.col("url")))
     ratio = fit(rows.where(F.col("fit").isNotNull()).select("text", (F.col("fit.action") == "allow").alias("good")), most)
     rows = with_scores(rows, ratio)
     verdict = F.coalesce(F.col("fit.action"), F.when(F.col("score") >= ratio.threshold, "allow").otherwise("block"))

@@ -314,6 +314,16 @@ def test_urls_by_joins_as_by_broadcast(spark):
     assert joined[400].score == joined[401].score == 0 and len({r.score for r in joined.values()}) > 100
 
 
+def test_urls_are_judged_whole(spark):
+    rng = random.Random(7)
+    urls = [f"https://{rng.randint(0, 999)}.{'example.net/en' if i % 2 else 'x.net'}/{rng.randint(0, 999)}?{'lesson' if i % 2 else 'casino'}={rng.randint(0, 9)}" for i in range(600)]
+    urls += ["https://c.info/7?lesson=1", "https://c.info/7?casino=1", "https://c.info/7#lesson", "https://c.info/7#casino"]
+    pages = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+    got = {r.page_id: r for r in url_filter.judge(pages).collect()}
+    assert (got[600].verdict, got[601].verdict) == ("allow", "block") and got[602].score > got[603].score
+    assert all((got[i].host, got[i].path, got[i].rule) == ("c.info", "/7", None) for i in range(600, 604))
+
+
 # personal data ---------------------------------------------------------------------------------------------
 
 def test_surrogates(spark):
