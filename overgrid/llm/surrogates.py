@@ -5,7 +5,8 @@ are found by one pattern and replaced by keyed surrogates of the same kind: digi
 letters for letters of the same script and case, separators stay, card numbers keep their check digit's
 validity, names keep the gender that the title tells. An entity's normal form alone decides its surrogate,
 so mentions of one entity stay mentions of one entity. All distinct entities are compared: where two would
-get one surrogate, or a surrogate equals a real entity, the later one draws again until none is left.
+get one surrogate, or a surrogate equals a real entity, the later one draws again until none is left. After
+some draws each further one is a character or syllable longer, so that a crowded format never runs out of values.
 """
 
 from __future__ import annotations
@@ -37,6 +38,8 @@ GIVEN = {"latin": {"m": "Albin Benno Carlo Dario Emil Fabio Gero Hugo Ivo Jonas
                       "f": "Анна Белла Вера Галина Дарья Елена Зоя Инна Кира Лидия Мария Нина Ольга Полина Раиса София".split()}}
 SYLLABLES = {"latin": "bar cor den fal gur hem kol lin mar nev osk pel run sab tor vik".split(),
              "cyrillic": "бар вол гор дан жук зим кал лоб мир нов пет рад сок тар фед шил".split()}
+#: After so many draws an entity's surrogates grow with each one.
+DRAWS = 3
 CYRILLIC, ACCENTED = "абвгдежзиклмнопрстуфхцчшэюя", "áàâäçéèêëíîïñóôöúùûüß"
 
 
@@ -104,29 +107,35 @@ def _gender(raw: Column) -> Column:
 
 
 def _surrogate(kind: Column, raw: Column, normal: Column, attempt: Column, key: str) -> Column:
-    """The surrogate in the format of ``raw``; for one normal form and attempt, the same but for that format."""
+    """The surrogate in the format of ``raw``; for one normal form and attempt, the same but for that format. Attempts
+    beyond DRAWS add a letter, digit or syllable each; an address gets octets above 255, which no real one has."""
+    more = F.greatest(attempt - DRAWS, F.lit(0))
     stream = _stream(F.lit(key), kind, normal, attempt.cast("string"))
     local, domain = F.substring_index(raw, "@", 1), F.substring_index(raw, "@", -1)
     top = F.substring_index(domain, ".", -1)
     inner = F.substring(domain, F.lit(1), F.length(domain) - F.length(top) - 1)
     of_domain = _redrawn(inner, _stream(F.lit(key), F.lit("domain"), F.lower(domain)))
     safe = F.when(top == F.upper(top), F.lit("EXAMPLE")).otherwise(F.lit("example"))  # a top level that no real address has
-    email = F.concat(_redrawn(local, stream), F.lit("@"), of_domain, F.lit("."), safe)
+    email = F.concat(_redrawn(F.concat(local, F.repeat(F.lit("a"), more)), stream), F.lit("@"), of_domain, F.lit("."), safe)
+    zeros = F.repeat(F.lit("0"), more)
     code = F.regexp_extract(raw, r"^\+\d{1,3}(?=[ .(-])", 0)
-    phone = F.concat(code, _redrawn(F.substring(raw, F.length(code) + 1, F.length(raw)), stream))
-    octet = lambda i: (_byte(stream, F.lit(i)) % 254 + 1).cast("string")
+    phone = F.concat(code, _redrawn(F.concat(F.substring(raw, F.length(code) + 1, F.length(raw)), zeros), stream))
+    high = lambda i: (_byte(stream, F.lit(i)) * 256 + _byte(stream, F.lit(i + 4))) % 744 + 256
+    octet = lambda i: F.when(more > 0, high(i)).otherwise(_byte(stream, F.lit(i)) % 254 + 1).cast("string")
     ip = F.concat_ws(".", *[octet(i) for i in range(4)])
     digits = F.regexp_replace(raw, "[^0-9]", "")
-    card = _last_digit_set(_redrawn(raw, stream), _luhn_sum(digits) % 10 == 0)
+    card = _last_digit_set(_redrawn(F.concat(raw, zeros), stream), _luhn_sum(digits) % 10 == 0)
     title = F.regexp_extract(raw, r"^\S+", 0)
     names = []
     for script in ("latin", "cyrillic"):
         given = F.when(_gender(raw) == "f", _at(GIVEN[script]["f"], _byte(stream, F.lit(0)))).otherwise(_at(GIVEN[script]["m"], _byte(stream, F.lit(0))))
-        family = F.initcap(F.concat(*[_at(SYLLABLES[script], _byte(stream, F.lit(i))) for i in range(1, 5)]))
+        syllable = lambda i: _at(SYLLABLES[script], _byte(stream, i))  # noqa: B023, E731
+        added = F.when(more > 0, F.array_join(F.transform(F.sequence(F.lit(5), more + 4), syllable), "")).otherwise("")
+        family = F.initcap(F.concat(*[syllable(F.lit(i)) for i in range(1, 5)], added))
         names.append(F.when(raw.rlike(r"^\S+ \S+ "), F.concat_ws(" ", title, given, family)).otherwise(F.concat_ws(" ", title, family)))
     name = F.when(raw.rlike(r"\p{IsCyrillic}"), names[1]).otherwise(names[0])
     return (F.when(kind == "email", email).when(kind == "phone", phone).when(kind == "ip", ip).when(kind == "card", card)
-            .when(kind == "secret", _redrawn(raw, stream, hexa=True)).when(kind == "name", name))
+            .when(kind == "secret", _redrawn(F.concat(raw, zeros), stream, hexa=True)).when(kind == "name", name))
 
 
 def _entities(df: DataFrame, text_col: str) -> DataFrame:
@@ -137,23 +146,24 @@ def _entities(df: DataFrame, text_col: str) -> DataFrame:
     return df.withColumn("__ents", ents)
 
 
-def redraws(entities: DataFrame, key: str, most: int = 64) -> DataFrame:
+def redraws(entities: DataFrame, key: str) -> DataFrame:
     """``entities(kind, normal, raw)`` -> (kind, normal, attempt) of those whose first surrogate was taken.
 
     Each pass compares all distinct entities with all surrogates; a surrogate is kept by the entity that had it
-    first (fewest draws, then smallest normal form), and never equals the normal form of a real entity.
+    first (fewest draws, then smallest normal form), and never equals the normal form of a real entity. From DRAWS on
+    the values to draw from multiply with each pass, so the passes end whatever the number of entities.
     """
-    all_ = cut(entities.groupBy("kind", "normal").agg(F.min("raw").alias("raw")).withColumn("attempt", F.lit(0)))
+    all_ = cut(entities.groupBy("kind", "normal").agg(F.min("raw").alias("raw")).withColumn("attempt", F.lit(0)).withColumn("kept", F.lit(None).cast("string")))
     real = all_.select(F.col("kind").alias("k"), F.col("normal").alias("n"))
-    for _ in range(most):
-        drawn = all_.withColumn("sur", _normal(F.col("kind"), _surrogate(F.col("kind"), F.col("raw"), F.col("normal"), F.col("attempt"), key)))
+    while True:
+        new = _normal(F.col("kind"), _surrogate(F.col("kind"), F.col("raw"), F.col("normal"), F.col("attempt"), key))
+        drawn = all_.withColumn("sur", F.when(F.col("kept").isNull(), new).otherwise(F.col("kept")))
         rank = F.row_number().over(Window.partitionBy("kind", "sur").orderBy("attempt", "normal"))
         drawn = drawn.withColumn("rank", rank).join(real, (F.col("kind") == F.col("k")) & (F.col("sur") == F.col("n")), "left")
-        drawn = cut(drawn.select("kind", "normal", "raw", "attempt", ((F.col("rank") > 1) | F.col("n").isNotNull()).alias("again")))
+        drawn = cut(drawn.select("kind", "normal", "raw", "attempt", "sur", ((F.col("rank") > 1) | F.col("n").isNotNull()).alias("again")))
         if drawn.where("again").isEmpty():
             return all_.where("attempt > 0").select("kind", "normal", "attempt")
-        all_ = drawn.select("kind", "normal", "raw", (F.col("attempt") + F.col("again").cast("int")).alias("attempt"))
-    raise ValueError(f"surrogates still collide after {most} draws; the space of a kind is too small")
+        all_ = drawn.select("kind", "normal", "raw", (F.col("attempt") + F.col("again").cast("int")).alias("attempt"), F.when(~F.col("again"), F.col("sur")).alias("kept"))
 
 
 def pseudonymise(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", key: str = "overgrid") -> DataFrame:

@@ -350,6 +350,20 @@ def test_surrogates_stay_distinct(spark):
     assert len({(r.kind, r.s) for r in made}) == len(rows) and not {(r.kind, r.s) for r in made} & {(k, n) for k, _, n in rows}
 
 
+def test_surrogates_of_crowded_formats(spark, monkeypatch):
+    monkeypatch.setitem(surrogates.SYLLABLES, "latin", ["bar", "cor"])  # 16 family names of four syllables
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    rows = [("email", a + "@one.com") for a in letters] + [("phone", f"+123 {i}") for i in range(20, 80)] + [("name", "Mr Smith" + a) for a in letters]
+    raw = spark.createDataFrame([(k, r) for k, r in rows], "kind string, raw string")
+    entities = raw.withColumn("normal", surrogates._normal(F.col("kind"), F.col("raw")))
+    full = entities.join(surrogates.redraws(entities, "key"), ["kind", "normal"], "left").fillna(0, ["attempt"])
+    made = full.withColumn("s", surrogates._normal(F.col("kind"), surrogates._surrogate(F.col("kind"), F.col("raw"), F.col("normal"), F.col("attempt"), "key"))).collect()
+    assert len(made) == len({(r.kind, r.s) for r in made}) == len(rows) and not {(r.kind, r.s) for r in made} & {(r.kind, r.normal) for r in made}
+    one = spark.createDataFrame([("ip", "10.0.0.1", surrogates.DRAWS + 4), ("card", "4111 1111 1111 1111", surrogates.DRAWS + 4), ("secret", "ab12" * 8, surrogates.DRAWS + 4)], "kind string, raw string, attempt int")
+    ip, card, secret = [r[0] for r in one.select(surrogates._surrogate(F.col("kind"), F.col("raw"), F.col("raw"), F.col("attempt"), "key")).collect()]
+    assert all(255 < int(x) < 1000 for x in ip.split(".")) and len(card) == 23 and len(secret) == 36
+
+
 def test_surrogates_edges(spark, awkward):
     got = surrogates.pseudonymise(awkward)
     assert collections.Counter(r.text for r in got.collect()) == collections.Counter(t for _, t, *_ in AWKWARD)
