@@ -19,13 +19,15 @@ from .common import cut, small
 #: Patterns by kind, in order of precedence; titles by gender.
 MALE_TITLES = "Mr|Herr|Señor|Monsieur|г-н"
 FEMALE_TITLES = "Mrs|Ms|Miss|Frau|Señora|Madame|г-жа"
+#: A word of a name, or an initial before one: inner capitals, hyphens and apostrophes belong to it, a genitive 's does not.
+WORD = rf"(?!(?:{MALE_TITLES}|{FEMALE_TITLES})(?!\p{{L}}))\p{{Lu}}(?:\.(?= \p{{Lu}})|[\p{{L}}\p{{M}}]*+(?:(?:['’](?=\p{{Lu}}|\p{{L}}{{2}})|-(?=\p{{L}}))[\p{{L}}\p{{M}}]++)*+)"
 KINDS = {
     "email": r"(?<![\p{L}\p{N}._%+-])[\p{L}\p{N}._%+-]++@[\p{L}\p{N}-]+(?:\.[\p{L}\p{N}-]+)+",
-    "secret": r"(?<![\p{L}\p{N}])(?=[0-9A-Fa-f]*[0-9])[0-9A-Fa-f]{32,128}(?![\p{L}\p{N}])",
+    "secret": r"(?<![\p{L}\p{N}])(?=[0-9A-Fa-f]*[0-9])[0-9A-Fa-f]{32,}+(?![\p{L}\p{N}])",
     "card": r"(?<![\p{L}\p{N}.+-])\d{4}(?:[ -]?\d{4}){2}[ -]?\d{1,7}(?![\p{L}\p{N}])",
     "phone": r"(?<![\p{L}\p{N}])(?:\+\d{1,3}[ .-]?)?\(\d{2,4}\)[ .-]?\d{3,4}[ .-]?\d{3,4}(?!\d)|(?<![\p{L}\p{N}])\+\d{1,3}(?:[ .-]?\d{2,4}){2,5}(?!\d)|(?<![\p{L}\p{N}.-])\d{3}[.-]\d{3}[.-]\d{4}(?![\d.-])",
     "ip": r"(?<![\p{L}\p{N}.])(?:(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)\.){3}(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)(?![\p{L}\p{N}]|\.\d)",
-    "name": rf"(?<!\p{{L}})(?:{MALE_TITLES}|{FEMALE_TITLES})\.? \p{{Lu}}\p{{Ll}}+(?: \p{{Lu}}\p{{Ll}}+)?",
+    "name": rf"(?<!\p{{L}})(?:{MALE_TITLES}|{FEMALE_TITLES})\.?(?: {WORD})++",
 }
 PATTERN = "|".join(f"(?:{p})" for p in KINDS.values())
 #: Only texts with one of these can hold an entity; the full pattern runs over those alone.

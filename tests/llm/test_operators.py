@@ -364,6 +364,16 @@ def test_surrogates_of_crowded_formats(spark, monkeypatch):
     assert all(255 < int(x) < 1000 for x in ip.split(".")) and len(card) == 23 and len(secret) == 36
 
 
+def test_surrogates_take_whole_secrets_and_names(spark):
+    texts = ["key " + "0a1b" * 64 + " end", "Mr. McDonald left", "Frau Anna-Lena Maria Müller-Lüdenscheidt kam", "Mrs O'Brien's dog", "Mr. J. R. Smith Jones Brown, Mr SMITH Mr Lee", "Mr." + " Ab" * 20_000]
+    got = [r.text for r in surrogates.pseudonymise(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).orderBy("doc_id").collect()]
+    assert got[0].startswith("key ") and got[0].endswith(" end") and len(got[0]) == len(texts[0]) and "0a1b0a1b" not in got[0]
+    assert len(got[1].split()) == 3 and "Donald" not in got[1] and got[1].endswith(" left")
+    assert len(got[2].split()) == 4 and "Lena" not in got[2] and "denscheidt" not in got[2] and got[2].endswith(" kam")
+    assert "Brien" not in got[3] and got[3].endswith("'s dog") and len(got[5].split()) == 3
+    assert not any(w in got[4] for w in ("J.", "R.", "Smith", "Jones", "Brown", "SMITH", "Lee")) and got[4].count("Mr") == 3
+
+
 def test_surrogates_edges(spark, awkward):
     got = surrogates.pseudonymise(awkward)
     assert collections.Counter(r.text for r in got.collect()) == collections.Counter(t for _, t, *_ in AWKWARD)
