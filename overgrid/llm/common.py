@@ -11,13 +11,14 @@ import zipfile
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import BooleanType, NumericType
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
-#: A side of a join is broadcast only after its rows were counted and are no more than this.
-BROADCAST_ROWS = 200_000
+#: A side of a join is broadcast only after its rows and bytes were counted and are no more than this.
+BROADCAST_ROWS, BROADCAST_BYTES = 200_000, 32 << 20
 
 
 def ascii_lower(text: Column) -> Column:
@@ -27,11 +28,13 @@ def ascii_lower(text: Column) -> Column:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share, from ``spark.checkpoint.dir``; only where that is unset
-    (tests on one machine) a folder of this process is used."""
+    """The folder that driver and executors share, from ``spark.checkpoint.dir``; only where that is unset on a
+    local master (tests on one machine) a folder of this process is used."""
     context = spark.sparkContext
     folder = context.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
     if not folder:
+        if not (context.master == "local" or context.master.startswith("local[")):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         folder = tempfile.mkdtemp(prefix="overgrid-")
     if not context.getCheckpointDir():
         context.setCheckpointDir(folder)
@@ -48,9 +51,47 @@ def shared_path(spark: SparkSession, what: str) -> str:
     return f"{shared_dir(spark).rstrip('/')}/{what}-{uuid.uuid4().hex}"
 
 
+class Scratch:
+    """Tables of an iteration, written to the shared folder and read again. Unlike a checkpoint, which hands on the
+    size that was estimated for it, such a table is planned by its real size: estimates of joins in a loop would be
+    squared with each round, to numbers of millions of digits."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.paths = spark, {}
+
+    def table(self, df: DataFrame, counted: str = "true", instead: DataFrame | None = None) -> tuple[DataFrame, int]:
+        """``df`` as a table, and how many of its rows fulfil ``counted``; the table ``instead`` goes."""
+        path, seen = shared_path(self.spark, "scratch"), Observation()
+        df.observe(seen, F.count_if(F.expr(counted)).alias("n")).write.parquet(path)
+        made = self.spark.read.schema(df.schema).parquet(path)
+        self.paths[id(made)] = (made, path)
+        self.drop(instead)
+        return made, seen.get["n"]
+
+    def drop(self, made: DataFrame | None) -> None:
+        if made is not None:
+            remove(self.spark, self.paths.pop(id(made))[1])
+
+    def clear(self) -> None:
+        for made, _ in list(self.paths.values()):
+            self.drop(made)
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    """Delete a folder in any store that Spark can write to."""
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+
+
 def small(df: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
-    """``df`` with a broadcast hint if it has at most ``limit`` rows, else as it is (a shuffled join then)."""
-    return F.broadcast(df) if df.limit(limit + 1).count() <= limit else df
+    """``df`` with a broadcast hint if it has at most ``limit`` rows and, where rows vary in width, no more than
+    BROADCAST_BYTES as text; else as it is (a shuffled join then)."""
+    if df.limit(limit + 1).count() > limit:
+        return df
+    if any(not isinstance(f.dataType, (NumericType, BooleanType)) for f in df.schema.fields):
+        if (df.agg(F.sum(F.octet_length(F.to_json(F.struct(*df.columns))))).first()[0] or 0) > BROADCAST_BYTES:
+            return df
+    return F.broadcast(df)
 
 
 def ship(spark: SparkSession) -> None:
@@ -107,6 +148,15 @@ def without(df: DataFrame, gone: DataFrame, id_col: str, text_col: str) -> DataF
     """Rows of ``df`` that have no partner in ``gone(__id, __key)``; ids compare null-safe, and the key of the
     text keeps rows that share an id apart. Few decisions are broadcast, many are joined by a shuffle."""
     gone = small(cut(gone.distinct()))
-    keyed = df.withColumn("__key", text_key(F.col(text_col)))
-    met = keyed[id_col].eqNullSafe(gone["__id"]) & (keyed["__key"] == gone["__key"])
-    return keyed.join(gone, met, "left_anti").drop("__key")
+    key = free_name(df, "__key")
+    keyed = df.withColumn(key, text_key(F.col(text_col)))
+    met = keyed[id_col].eqNullSafe(gone["__id"]) & (keyed[key] == gone["__key"])
+    return keyed.join(gone, met, "left_anti").drop(key)
+
+
+def free_name(df: DataFrame, name: str) -> str:
+    """``name``, with as many underscores before it as it takes to clash with no column of ``df``."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
