@@ -90,15 +90,22 @@ def _power_tables(n: int) -> tuple[np.ndarray, ...]:
     return _powers
 
 
+def span_hash(data: np.ndarray, starts: np.ndarray | slice, ends: np.ndarray | slice, which: int = 0) -> np.ndarray:
+    """A 64-bit polynomial hash of each data[start:end]; ``which`` of two."""
+    tables = _power_tables(len(data) + 1)
+    wide = data.astype(np.uint64)
+    wide += np.uint64(1)
+    wide *= tables[2 * which][: len(data)]
+    sums = np.zeros(len(data) + 1, np.uint64)
+    np.cumsum(wide, out=sums[1:])
+    out = sums[ends] - sums[starts]
+    out *= tables[2 * which + 1][: len(sums)][starts]
+    return out
+
+
 def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Two 64-bit polynomial hashes of each data[start:end]."""
-    tables, out = _power_tables(len(data) + 1), []
-    wide = data.astype(np.uint64) + np.uint64(1)
-    for k in (0, 1):
-        sums = np.zeros(len(data) + 1, np.uint64)
-        np.cumsum(wide * tables[2 * k][: len(data)], out=sums[1:])
-        out.append((sums[ends] - sums[starts]) * tables[2 * k + 1][starts])
-    return out[0], out[1]
+    """Both hashes of each data[start:end]."""
+    return span_hash(data, starts, ends, 0), span_hash(data, starts, ends, 1)
 
 
 class Pass:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from .common import read, ship
 
@@ -32,9 +33,10 @@ def op2_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .suffix_dedup import remove_repeats
+    from .suffix_dedup import WORDS, remove_repeats
 
-    return remove_repeats(read(spark, sf_dir, "documents")).drop("kept")
+    out = remove_repeats(read(spark, sf_dir, "documents"), words=WORDS)
+    return out.withColumn("text", F.make_valid_utf8(F.col("kept").cast("string"))).drop("kept")
 
 
 def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -11,7 +11,7 @@ from __future__ import annotations
 
 import numpy as np
 
-from .pretokens import span_hashes
+from .pretokens import span_hash
 
 GOLD, MIX_A, MIX_B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 SHINGLE = 5
@@ -28,17 +28,23 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def shingle_sets(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted distinct shingle hashes of each text, one after the other, and the bounds of the texts."""
-    n = len(texts)
+def words_of(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hashes of the words of all texts (lower-cased A-Z, split at ASCII white space), and where the words of
+    each text begin, with their end."""
     data = _LOWER[np.frombuffer(b"\n".join(texts) + b"\n", np.uint8)]
-    lengths = np.fromiter(map(len, texts), np.int64, n) + 1
+    lengths = np.fromiter(map(len, texts), np.int64, len(texts)) + 1
     edge = np.diff((~_WHITE[data]).view(np.int8), prepend=np.int8(0))
     starts, ends = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
-    if not len(starts):
-        return np.zeros(0, np.uint64), np.zeros(n + 1, np.int64)
-    words = mix(span_hashes(data, starts, ends)[0])
     first = np.searchsorted(starts, np.concatenate([[0], np.cumsum(lengths)]))
+    return mix(span_hash(data, starts, ends)), first
+
+
+def shingle_sets(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct shingle hashes of each text, one after the other, and the bounds of the texts."""
+    n = len(texts)
+    words, first = words_of(texts)
+    if not len(words):
+        return np.zeros(0, np.uint64), np.zeros(n + 1, np.int64)
     count = np.diff(first)
     made = np.maximum(count - SHINGLE + 1, np.minimum(count, 1))  # a text with fewer words is one shingle
     size = np.minimum(count, SHINGLE)

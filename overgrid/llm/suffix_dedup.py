@@ -1,21 +1,23 @@
 """Removal of byte strings that occur more than once, by suffix arrays over shards of candidate text.
 
-A string of ``length`` bytes is repeated if it also starts somewhere else, in the same or another document.
-1. Anchors. The minimum of the hashes of all GRAM-byte pieces inside a string of ``length`` bytes is its anchor;
-   equal strings have equal anchors. Only strings whose anchor occurs twice can be repeated, so all others
+A string of ``length`` symbols (bytes, or words as 64-bit numbers) is repeated if it also starts somewhere else, in
+the same or another document.
+1. Anchors. The minimum of the hashes of all ``gram``-symbol pieces inside a string of ``length`` symbols is its
+   anchor; equal strings have equal anchors. Only strings whose anchor occurs twice can be repeated, so all others
    leave here. Whole-text copies are settled by their digest and go on as one text.
-2. Segments. Starts with one anchor are a run; the bytes that its strings span are a segment. Equal segments
-   are counted (two of them: every start is repeated) and go on once.
+2. Segments. Starts with one anchor are a run; the symbols that its strings span are a segment. Equal segments
+   (by a 128-bit BLAKE2 digest) are counted (two of them: every start is repeated) and go on once.
 3. Shards. Different segments with one anchor meet in a shard. Its suffix array is refined by doubling, only
    unsorted groups are sorted again (Larsson and Sadakane), and common prefixes with the neighbour follow from
-   those of the position before (Kasai). Groups with ``length`` bytes in common are repeated.
-4. Anchors with very many segments are dealt out over several shards. Each sends the sorted hashes of its
-   strings, cut into ranges; a range's lists are merged by binary search, and what is found in two shards goes
-   back to all shards of that anchor.
+   those of the position before (Kasai). Groups with ``length`` symbols in common are repeated.
+4. Anchors with very many segments are dealt out over several shards. Each sends the sorted hashes (128 bits) of its
+   strings, cut into ranges; a range's lists are merged by binary search, and each list gets back what it shares
+   with another.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -24,19 +26,31 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import cut, encoded_texts, pass_ranges, ship, small, text_key, trim
-from .pretokens import span_hashes
-from .sketch import mix
+from .pretokens import span_hash, span_hashes
+from .sketch import mix, words_of
 
+#: Bytes of a repeated string and of the pieces that anchors are taken from; the same in words.
 LENGTH, GRAM = 400, 128
+WORDS, WORD_GRAM = 51, 16
 #: Bytes of text in one pass or shard; a longer text is a pass of its own.
-PASS_BYTES = 1_000_000
+PASS_BYTES = 500_000
 #: Segments of one anchor in a shard, beyond which the anchor is dealt out over several shards.
 SPLIT = 256
 
 
-def runs(texts: list[bytes], length: int, gram: int) -> tuple[np.ndarray, ...]:
+def as_bytes(texts: list[str]) -> list[np.ndarray]:
+    return [np.frombuffer(t, np.uint8) for t in encoded_texts(texts)]
+
+
+def as_words(texts: list[str]) -> list[np.ndarray]:
+    """Each text's words (split at ASCII white space, A-Z lower-cased) as 64-bit hashes."""
+    words, first = words_of(encoded_texts(texts))
+    return np.split(words, first[1:-1])
+
+
+def runs(texts: list[np.ndarray], length: int, gram: int) -> tuple[np.ndarray, ...]:
     """Maximal runs of starts with one anchor: text, first start and last start (in the text), anchor hash."""
-    data = np.frombuffer(b"".join(texts), np.uint8)
+    data = np.concatenate(texts)
     sizes = np.fromiter(map(len, texts), np.int64, len(texts))
     window = length - gram + 1
     n = len(data) - gram + 1
@@ -44,7 +58,7 @@ def runs(texts: list[bytes], length: int, gram: int) -> tuple[np.ndarray, ...]:
         none = np.zeros(0, np.int64)
         return none, none, none, none
     at = np.arange(n)
-    hashes = mix(span_hashes(data, at, at + gram)[0])
+    hashes = mix(span_hash(data, slice(0, n), slice(gram, gram + n)))
     value = (hashes >> np.uint64(32) << np.uint64(32)) | at.astype(np.uint64)
     m = n - window + 1  # starts of whole strings
     blocks = -(-n // window)
@@ -65,23 +79,33 @@ def runs(texts: list[bytes], length: int, gram: int) -> tuple[np.ndarray, ...]:
     return owner[first], first - text_begin[owner[first]], stop - text_begin[owner[first]], hashes[anchor[first]].view(np.int64)
 
 
-def suffix_groups(data: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
-    """Suffixes in the order of at least their first ``depth`` bytes, and each one's common prefix with the one
-    before it, counted up to ``depth``. The text counts as followed by zeros."""
+def _packed(data: np.ndarray, more: int) -> tuple[np.ndarray, int]:
+    """A 64-bit number for each place, ``more`` of them beyond the end, and how many symbols it holds: eight bytes,
+    the first most significant, or one word."""
+    if data.dtype != np.uint8:
+        return np.concatenate([data, np.zeros(more, np.uint64)]), 1
+    wide = np.zeros(len(data) + more + 8, np.uint8)
+    wide[: len(data)] = data
+    word = np.zeros(len(data) + more, np.uint64)
+    for k in range(8):
+        word |= wide[k : k + len(word)].astype(np.uint64) << np.uint64(56 - 8 * k)
+    return word, 8
+
+
+def suffix_groups(data: np.ndarray, depth: int, of: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Suffixes in the order of at least their first ``depth`` symbols, and each one's common prefix with the one
+    before it, counted up to ``depth``. The text counts as followed by zeros. Only the suffixes that the mask
+    ``of`` marks are returned; the others just help to sort them."""
     n, cap = len(data), 8
     while cap < depth:
         cap *= 2
-    wide = np.zeros(n + 2 * cap + 16, np.uint8)
-    wide[:n] = data
-    word = np.zeros(n + 2 * cap, np.uint64)  # eight bytes from each position, the first most significant
-    for k in range(8):
-        word |= wide[k : k + len(word)].astype(np.uint64) << np.uint64(56 - 8 * k)
-    order = np.argsort(word[:n], kind="stable")
+    word, h = _packed(data, 2 * cap)
+    order = np.argsort(word[:n])
     sorted_ = word[order]
     head = np.concatenate([[True], sorted_[1:] != sorted_[:-1]])
     rank = np.zeros(n + cap, np.int64)  # 0 beyond the end; a group's rank is its first place plus one
     rank[order] = np.maximum.accumulate(np.where(head, np.arange(n), 0)) + 1
-    h = 8
+    per = h
     while h < cap:
         last = np.append(head[1:], True)
         loose = np.flatnonzero(~(head & last))  # places of groups that are not single yet
@@ -89,36 +113,43 @@ def suffix_groups(data: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]
             break
         p = order[loose]
         one, two = rank[p], rank[p + h]
-        by = np.lexsort((two, one))
+        by = np.argsort(one * (n + 1) + two)
         p, one, two = p[by], one[by], two[by]
         order[loose] = p
         new = np.concatenate([[True], (one[1:] != one[:-1]) | (two[1:] != two[:-1])])
         head[loose] = new
         rank[p] = np.maximum.accumulate(np.where(new, loose, 0)) + 1
         h *= 2
-    before = np.empty(n, np.int64)  # the suffix before each suffix in order
+    of = np.ones(n, bool) if of is None else of
+    order = order[of[order]]
+    before = np.full(n + 1, n)  # the suffix before each suffix in order
     before[order[1:]] = order[:-1]
-    before[order[0]] = n
-    common = _common_prefixes(word, before, n, cap)
+    common = _common_prefixes(word, before, np.append(of, False), cap, per)
     return order, np.minimum(common[order], depth)
 
 
-def _common_prefixes(word: np.ndarray, before: np.ndarray, n: int, cap: int, stride: int = 64) -> np.ndarray:
-    """Common prefix of each suffix with the suffix ``before`` it, up to the sorted depth ``cap``. The value at i
-    is at least that at i - 1 less one, so positions i, i + stride, ... go together and start from what the
-    position before had. Where that one is a tie at ``cap``, its order says nothing about the next position,
-    and this holds only if the two neighbours move on together."""
+def _common_prefixes(word: np.ndarray, before: np.ndarray, of: np.ndarray, cap: int, per: int = 8, stride: int = 64) -> np.ndarray:
+    """Common prefix of each suffix ``of`` those wanted with the one ``before`` it, up to the sorted depth ``cap``.
+    The value at i is at least that at i - 1 less one if the neighbour of i - 1 moves on to a wanted suffix too, so
+    positions i, i + stride, ... go together and start from what the position before had. Where that one is a tie
+    at ``cap``, its order says nothing about the next position, and this holds only if the two neighbours move on
+    together. ``per`` symbols are in a word."""
+    n = len(before) - 1
     out = np.zeros(n + 1, np.int64)
     for k in range(stride):
         i = np.arange(k, n, stride)
+        i = i[of[i]]
         j = before[i]
-        got = np.where((out[i - 1] < cap) | (before[i - 1] + 1 == j), np.maximum(out[i - 1] - 1, 0), 0) if k else np.zeros(len(i), np.int64)
+        got = np.zeros(len(i), np.int64)
+        if k:
+            last, onward = out[i - 1], np.minimum(before[i - 1] + 1, n)
+            got = np.where((onward == j) | of[onward] & (last < cap), np.maximum(last - 1, 0), 0)
         live = np.flatnonzero(j < n)
         while len(live):
             a, b = word[i[live] + got[live]], word[j[live] + got[live]]
             same = a == b
             differ = ~same
-            if differ.any():
+            if per > 1 and differ.any():
                 x = a[differ] ^ b[differ]
                 lead = np.zeros(len(x), np.int64)
                 rest = np.ones(len(x), bool)
@@ -127,29 +158,25 @@ def _common_prefixes(word: np.ndarray, before: np.ndarray, n: int, cap: int, str
                     lead += rest
                 got[live[differ]] += lead
             live = live[same]
-            got[live] += 8
+            got[live] += per
             live = live[got[live] < cap]
         out[i] = np.minimum(got, cap)
     return out[:n]
 
 
-def repeated_starts(segments: list[bytes], length: int) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
+def repeated_starts(segments: list[np.ndarray], length: int) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
     """For each segment, which of its starts begin a string that is met twice among the segments; also one
     place of each different string (as segment, start)."""
     sizes = np.fromiter(map(len, segments), np.int64, len(segments))
-    data = np.frombuffer(b"".join(segments), np.uint8)
-    order, common = suffix_groups(data, length)
+    data = np.concatenate(segments)
     begins = np.cumsum(sizes) - sizes
     owner = np.repeat(np.arange(len(segments)), sizes)
-    whole = np.arange(len(data)) + length <= (begins + sizes)[owner]
-    group = np.cumsum(common < length)
-    counts = np.bincount(group, weights=whole[order])
+    order, common = suffix_groups(data, length, np.arange(len(data)) + length <= (begins + sizes)[owner])
+    fresh = common < length
+    group = np.cumsum(fresh) - 1
     repeated = np.zeros(len(data), bool)
-    repeated[order] = counts[group] >= 2
-    repeated &= whole
-    real = np.flatnonzero(whole[order])
-    _, first = np.unique(group[real], return_index=True)
-    places = order[real[first]]
+    repeated[order] = np.bincount(group)[group] >= 2
+    places = order[fresh]
     flags = [repeated[b : b + s - length + 1] for b, s in zip(begins.tolist(), sizes.tolist(), strict=True)]
     return flags, owner[places], places - begins[owner[places]]
 
@@ -160,35 +187,57 @@ def _ranges(flags: np.ndarray) -> list[int]:
     return np.stack([np.flatnonzero(edge == 1), np.flatnonzero(edge == -1) - 1], 1).ravel().tolist()
 
 
-def _start_hashes(segments: list[bytes], length: int) -> list[np.ndarray]:
-    data = np.frombuffer(b"".join(segments), np.uint8)
+def _start_hashes(segments: list[np.ndarray], length: int) -> list[np.ndarray]:
+    """For each segment, two 64-bit hashes (as columns) of every string of ``length`` that starts in it."""
+    data = np.concatenate(segments)
     sizes = [len(s) - length + 1 for s in segments]
     begins = np.cumsum([0] + [len(s) for s in segments[:-1]])
     at = np.concatenate([b + np.arange(s) for b, s in zip(begins.tolist(), sizes, strict=True)])
     a, b = span_hashes(data, at, at + length)
-    return np.split(mix(a ^ mix(b)), np.cumsum(sizes)[:-1])
+    return np.split(np.stack([mix(a ^ mix(b)), b], 1), np.cumsum(sizes)[:-1])
 
 
-SHARD_OUT = "da long, db long, ranges array<int>, h long, part int, hashes binary"
+def _sorted_pairs(pairs: np.ndarray) -> np.ndarray:
+    """One row for each first hash, by first hash. Two strings with one first and different second hashes (a chance
+    of 2^-64 a pair) leave one of them; nothing is ever found for a pair that is not there."""
+    return pairs[np.unique(pairs[:, 0], return_index=True)[1]]
 
 
-def _shards(length: int):
+def _among(pairs: np.ndarray, sorted_: np.ndarray) -> np.ndarray:
+    """Which of the pairs are rows of ``sorted_``, by binary search."""
+    if not len(sorted_):
+        return np.zeros(len(pairs), bool)
+    at = np.minimum(np.searchsorted(sorted_[:, 0], pairs[:, 0]), len(sorted_) - 1)
+    return (sorted_[at] == pairs).all(1)
+
+
+def _raw(pairs: np.ndarray) -> bytes:
+    return pairs.astype("<u8").tobytes()
+
+
+def _pairs(raw: bytes) -> np.ndarray:
+    return np.frombuffer(raw, "<u8").reshape(-1, 2)
+
+
+SHARD_OUT = "da long, db long, ranges array<int>, h long, salt int, part int, hashes binary"
+
+
+def _shards(length: int, symbol: str):
     def resolve(rows: list) -> pd.DataFrame:
-        segments = [r.segment for r in rows]
+        segments = [np.frombuffer(r.segment, symbol) for r in rows]
         flags, seg, start = repeated_starts(segments, length)
-        out = [(r.da, r.db, _ranges(f), None, None, None) for r, f in zip(rows, flags, strict=True) if f.any() and r.times < 2]
+        out = [(r.da, r.db, _ranges(f), None, None, None, None) for r, f in zip(rows, flags, strict=True) if f.any() and r.times < 2]
         split = [i for i, r in enumerate(rows) if r.shards > 1]
         if split:
             hashes = _start_hashes(segments, length)
             anchor = np.array([r.h for r in rows])
             of_split = np.isin(seg, split)
-            for h in {rows[i].h for i in split}:
+            for h, salt, parts in {(rows[i].h, rows[i].salt, rows[i].shards) for i in split}:
                 mine = np.flatnonzero(of_split & (anchor[seg] == h))
-                values = np.unique(np.array([hashes[s][p] for s, p in zip(seg[mine].tolist(), start[mine].tolist(), strict=True)], np.uint64))
-                parts = next(r.shards for r in rows if r.h == h)
-                cuts = np.searchsorted(values, [np.uint64((k << 64) // parts) for k in range(1, parts)])
-                out += [(None, None, None, h, k, v.astype("<u8").tobytes()) for k, v in enumerate(np.split(values, cuts)) if len(v)]
-        return pd.DataFrame(out, columns=["da", "db", "ranges", "h", "part", "hashes"], dtype=object).astype({"da": "Int64", "db": "Int64", "h": "Int64", "part": "Int32"})
+                values = _sorted_pairs(np.stack([hashes[s][p] for s, p in zip(seg[mine].tolist(), start[mine].tolist(), strict=True)]))
+                cuts = np.searchsorted(values[:, 0], np.array([(k << 64) // parts for k in range(1, parts)], np.uint64))
+                out += [(None, None, None, h, salt, k, _raw(v)) for k, v in enumerate(np.split(values, cuts)) if len(v)]
+        return pd.DataFrame(out, columns=["da", "db", "ranges", "h", "salt", "part", "hashes"], dtype=object).astype({"da": "Int64", "db": "Int64", "h": "Int64", "salt": "Int32", "part": "Int32"})
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         held, size, last = [], 0, None
@@ -202,58 +251,62 @@ def _shards(length: int):
                 last = (r.h, r.salt)
         if held:
             yield resolve(held)
+        trim()
 
     return run
 
 
 def _merge_lists(group: pd.DataFrame) -> pd.DataFrame:
-    """Hashes that two of the sorted lists share: each list is looked up in those before it by binary search."""
-    met, found = np.zeros(0, np.uint64), []
-    for raw in group["hashes"]:
-        values = np.frombuffer(raw, "<u8")
-        if len(met):
-            at = np.minimum(np.searchsorted(met, values), len(met) - 1)
-            found.append(values[met[at] == values])
-        met = np.union1d(met, values)
-    both = np.unique(np.concatenate(found)) if found else np.zeros(0, np.uint64)
-    return pd.DataFrame({"h": [group["h"].iloc[0]], "found": [both.astype("<u8").tobytes()]}) if len(both) else pd.DataFrame({"h": pd.Series([], dtype=np.int64), "found": pd.Series([], dtype=object)})
-
-
-def _send_back(length: int):
+    """What each of the sorted lists shares with another: each is looked up in those before it by binary search."""
+    lists = [_pairs(raw) for raw in group["hashes"]]
+    met, found = lists[0], []
+    for values in lists[1:]:
+        found.append(values[_among(values, met)])
+        met = _sorted_pairs(np.concatenate([met, values]))
+    both = _sorted_pairs(np.concatenate(found)) if found else lists[0][:0]
+    mine = [x[_among(x, both)] for x in lists]
+    keep = [i for i, x in enumerate(mine) if len(x)]
+    return pd.DataFrame({"h": group["h"].to_numpy()[keep], "salt": group["salt"].to_numpy()[keep], "found": pd.Series([_raw(mine[i]) for i in keep], dtype=object)})
+
+
+def _send_back(length: int, symbol: str):
     def run(key, rows: pd.DataFrame, found: pd.DataFrame) -> pd.DataFrame:
         if not len(rows) or not len(found):
             return pd.DataFrame({"da": pd.Series([], dtype=np.int64), "db": pd.Series([], dtype=np.int64), "ranges": pd.Series([], dtype=object)})
-        values = np.unique(np.concatenate([np.frombuffer(x, "<u8") for x in found["found"]]))
-        flags = [values[np.minimum(np.searchsorted(values, x), len(values) - 1)] == x for x in _start_hashes(rows["segment"].tolist(), length)]
+        values = _sorted_pairs(np.concatenate([_pairs(x) for x in found["found"]]))
+        flags = [_among(x, values) for x in _start_hashes([np.frombuffer(x, symbol) for x in rows["segment"]], length)]
         keep = [i for i, f in enumerate(flags) if f.any()]
         return pd.DataFrame({"da": rows["da"].to_numpy()[keep], "db": rows["db"].to_numpy()[keep], "ranges": pd.Series([_ranges(flags[i]) for i in keep], dtype=object)})
 
     return run
 
 
-def repeated_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH, gram: int = GRAM) -> DataFrame:
-    """(ka, kb, spans) for each different text with repeated bytes: its key and the maximal covered byte spans,
-    as flat first and end offsets. Null and short texts never have any."""
+def repeated_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH, gram: int = GRAM, words: bool = False) -> DataFrame:
+    """(ka, kb, spans) for each different text with repeated strings: its key and the maximal covered spans, as flat
+    first and end offsets, in bytes or ``words``. Null and short texts never have any."""
     spark = df.sparkSession
+    symbols, symbol = (as_words, "<u8") if words else (as_bytes, "<u1")
     ship(spark)
     text = F.coalesce(F.col(text_col), F.lit(""))
     keyed = df.select(text_key(text).alias("k"), text.alias("text")).select("k.a", "k.b", "text").withColumnsRenamed({"a": "ka", "b": "kb"})
-    keyed = keyed.where(F.octet_length("text") >= length)
+    keyed = keyed.where(F.octet_length("text") >= (2 * length - 1 if words else length))
 
     def anchors(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             texts_ = batch["text"].tolist()
             for a, b in pass_ranges(texts_, PASS_BYTES):
-                raw = encoded_texts(texts_[a:b])
+                raw = symbols(texts_[a:b])
                 owner, _, _, h = runs(raw, length, gram)
                 cuts = np.searchsorted(owner, np.arange(1, b - a))
                 yield pd.DataFrame({"ka": batch["ka"].iloc[a:b].array, "kb": batch["kb"].iloc[a:b].array, "n": [len(t) for t in raw], "hs": np.split(h, cuts)})
             trim()
 
     seen = cut(keyed.mapInPandas(anchors, "ka long, kb long, n long, hs array<long>"))
+    seen = seen.where(f"n >= {length}")
     texts = cut(seen.groupBy("ka", "kb").agg(F.count("*").alias("copies"), F.first("n").alias("n"), F.first("hs").alias("hs")))
     hashes = texts.select("ka", "kb", F.explode("hs").alias("h"))
-    twice = hashes.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h")
+    # tables of their own, so that the joins below deal both sides out anew and Spark can split a hot anchor
+    twice = cut(hashes.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h"))
     likely = cut(hashes.join(twice, "h").groupBy("ka", "kb").agg(F.collect_set("h").alias("hs")))
 
     # the texts of likely documents, one row for each different text
@@ -266,7 +319,7 @@ def repeated_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH,
             batch = batch.iloc[keep]
             texts_ = batch["text"].tolist()
             for a, b in pass_ranges(texts_, PASS_BYTES):
-                part = encoded_texts(texts_[a:b])
+                part = symbols(texts_[a:b])
                 owner, first, last, h = runs(part, length, gram)
                 wanted = np.zeros(len(h), bool)
                 for i, hs in enumerate(batch["hs"].iloc[a:b]):
@@ -275,15 +328,16 @@ def repeated_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH,
                 owner, first, last, h = owner[wanted], first[wanted], last[wanted], h[wanted]
                 if not len(h):
                     continue
-                begins = np.cumsum([0] + [len(t) for t in part[:-1]])[owner]
-                da, db = span_hashes(np.frombuffer(b"".join(part), np.uint8), begins + first, begins + last + length)
                 out: dict[tuple, list] = {}
-                for i, (o, s, e, x, y, z) in enumerate(zip(owner.tolist(), first.tolist(), last.tolist(), mix(da).view(np.int64).tolist(), mix(db).view(np.int64).tolist(), h.tolist(), strict=True)):
+                body: dict[tuple, bytes] = {}
+                for o, s, e, z in zip(owner.tolist(), first.tolist(), last.tolist(), h.tolist(), strict=True):
+                    raw = part[o][s : e + length].tobytes()
+                    digest = hashlib.blake2b(raw, digest_size=16).digest()
+                    x, y = int.from_bytes(digest[:8], "little", signed=True), int.from_bytes(digest[8:], "little", signed=True)
                     out.setdefault((o, x, y, z, e - s), []).append(s)
-                keys, fresh, bodies = list(out), set(), []
-                for (o, x, y, _, extra), at in out.items():  # the bytes of equal segments of a pass go once
-                    bodies.append(None if (x, y) in fresh else part[o][at[0] : at[0] + extra + length])
-                    fresh.add((x, y))
+                    body[x, y] = raw
+                keys = list(out)
+                bodies = [body.pop((x, y), None) for _, x, y, _, _ in keys]  # equal segments of a pass go once
                 ka, kb = batch["ka"].to_numpy()[a:b], batch["kb"].to_numpy()[a:b]
                 of = [k[0] for k in keys]
                 yield pd.DataFrame({"ka": ka[of], "kb": kb[of], "h": [k[3] for k in keys], "da": [k[1] for k in keys], "db": [k[2] for k in keys],
@@ -291,23 +345,23 @@ def repeated_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH,
             trim()
 
     found = cut(rows.mapInPandas(segments, "ka long, kb long, h long, da long, db long, starts array<int>, extra int, segment binary"))
-    # a text that two tasks met counts once
-    mine = found.groupBy("ka", "kb", "h", "da", "db").agg(F.max("starts").alias("starts"), F.max("extra").alias("extra"), F.max("segment").alias("segment"))
-    mine = cut(mine)
-    distinct = mine.groupBy("h", "da", "db").agg(F.sum(F.size("starts")).alias("times"), F.max("segment").alias("segment"), F.max("extra").alias("extra"))
-    distinct = cut(distinct)
-    counts = distinct.groupBy("h").agg(F.count("*").alias("c")).where("c > 1")
-    work = distinct.join(counts, "h").withColumn("shards", F.ceil(F.col("c") / SPLIT).cast("int"))
-    work = cut(work.withColumn("salt", F.pmod(F.xxhash64("da"), F.col("shards")).cast("int")).select("h", "salt", "shards", "da", "db", "times", "segment"))
-    dealt = work.repartition("h", "salt").sortWithinPartitions("h", "salt")
-    shards = cut(dealt.mapInPandas(_shards(length), SHARD_OUT))
+    # a text that two tasks met counts once; bytes are moved only for segments that must be compared
+    mine = cut(found.groupBy("ka", "kb", "h", "da", "db").agg(F.max("starts").alias("starts"), F.max("extra").alias("extra")))
+    distinct = cut(mine.groupBy("h", "da", "db").agg(F.sum(F.size("starts")).alias("times"), F.max("extra").alias("extra")))
+    counts = cut(distinct.groupBy("h").agg(F.count("*").alias("c")).where("c > 1"))
+    met = distinct.join(counts, "h").withColumn("shards", F.ceil(F.col("c") / SPLIT).cast("int"))
+    met = cut(met.select("h", "da", "db", "times", "shards", F.pmod(F.xxhash64("da"), F.col("shards")).cast("int").alias("salt"), "extra"))
+    size = met.agg(F.sum(F.col("extra") + length)).first()[0] or 0
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), size * np.dtype(symbol).itemsize // (4 * PASS_BYTES))
+    bodies = found.where("segment IS NOT NULL").groupBy("h", "da", "db").agg(F.first("segment").alias("segment"))
+    work = met.drop("extra").join(bodies, ["h", "da", "db"])
+    dealt = work.repartition(parts, "h", "salt").sortWithinPartitions("h", "salt")
+    shards = cut(dealt.mapInPandas(_shards(length, symbol), SHARD_OUT))
     flags = shards.where("da IS NOT NULL").select("da", "db", "ranges")
     lists = shards.where("h IS NOT NULL")
     if not lists.isEmpty():
-        back = cut(lists.groupBy("h", "part").applyInPandas(_merge_lists, "h long, found binary"))
-        split = work.where("shards > 1")
-        to_all = back.join(split.groupBy("h").agg(F.first("shards").alias("shards")), "h").withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("shards") - 1)))
-        more = split.groupBy("h", "salt").cogroup(to_all.groupBy("h", "salt")).applyInPandas(_send_back(length), "da long, db long, ranges array<int>")
+        back = cut(lists.groupBy("h", "part").applyInPandas(_merge_lists, "h long, salt int, found binary"))
+        more = work.where("shards > 1").groupBy("h", "salt").cogroup(back.groupBy("h", "salt")).applyInPandas(_send_back(length, symbol), "da long, db long, ranges array<int>")
         flags = flags.unionByName(more.select("da", "db", "ranges"))
     same = distinct.where("times > 1").select("da", "db", F.array(F.lit(0), F.col("extra")).alias("ranges"))
     flags = flags.unionByName(same)
@@ -326,19 +380,30 @@ def repeated_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH,
     return each.select("ka", "kb", merged.alias("spans"))
 
 
-def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM) -> DataFrame:
-    """One row per input row: doc_id, n_bytes, n_removed, n_spans, kept_sha256, kept (the remaining bytes).
+def repeated_words(df: DataFrame, text_col: str = "text", length: int = WORDS, gram: int = WORD_GRAM) -> DataFrame:
+    """(ka, kb, n_repeated_words) for each different text with a passage of ``length`` words that also starts
+    elsewhere: how many of its words lie in such passages."""
+    spans = repeated_spans(df, text_col, length, gram, words=True)
+    covered = F.aggregate("spans", F.struct(F.lit(0).alias("n"), F.lit(-1).alias("sign")), lambda acc, x: F.struct((acc["n"] + acc["sign"] * x).alias("n"), (-acc["sign"]).alias("sign")))
+    return spans.select("ka", "kb", covered["n"].cast("long").alias("n_repeated_words"))
+
+
+def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM, words: int | None = None) -> DataFrame:
+    """One row per input row: doc_id, n_bytes, n_removed, n_spans, kept_sha256, kept (the remaining bytes); with
+    ``words`` also n_repeated_words, the words in passages of that many words that also start elsewhere.
 
     Null texts are empty; texts shorter than ``length`` keep all bytes; rows that repeat are copies of one
     another, so texts of at least ``length`` bytes that occur twice lose everything. An empty table gives an
     empty result.
     """
     spans = cut(repeated_spans(df, text_col, length, gram))
-    total = spans.agg(F.coalesce(F.sum(F.size("spans")), F.lit(0))).first()[0]
     text = F.coalesce(F.col(text_col), F.lit(""))
     rows = df.select(F.col(id_col).alias("doc_id"), text.cast("binary").alias("raw"), text_key(text).alias("k"))
     rows = rows.select("doc_id", "raw", F.col("k.a").alias("ka"), F.col("k.b").alias("kb"))
-    rows = rows.join(small(spans) if total < 2_000_000 else spans, ["ka", "kb"], "left")
+    rows = rows.join(small(spans), ["ka", "kb"], "left")
+    if words:
+        rows = rows.join(small(cut(repeated_words(df, text_col, words, min(WORD_GRAM, words)))), ["ka", "kb"], "left")
+    passages = [F.coalesce("n_repeated_words", F.lit(0).cast("long")).alias("n_repeated_words")] if words else []
     n = F.octet_length("raw")
     at = lambda i: F.element_at("spans", i.cast("int"))
     count = F.coalesce(F.size("spans") / 2, F.lit(0)).cast("int")
@@ -349,5 +414,5 @@ def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         F.concat(acc["kept"], F.substring(F.col("raw"), acc["end"] + 1, at(i * 2 - 1) - acc["end"])).alias("kept"), at(i * 2).alias("end")),
         lambda acc: F.concat(acc["kept"], F.substring(F.col("raw"), acc["end"] + 1, n - acc["end"])))
     kept = F.when(count > 0, kept).otherwise(F.col("raw"))
-    out = rows.select("doc_id", n.cast("long").alias("n_bytes"), removed.cast("long").alias("n_removed"), count.cast("long").alias("n_spans"), kept.alias("kept"))
+    out = rows.select("doc_id", n.cast("long").alias("n_bytes"), removed.cast("long").alias("n_removed"), count.cast("long").alias("n_spans"), kept.alias("kept"), *passages)
     return out.withColumn("kept_sha256", F.sha2("kept", 256))
