@@ -30,8 +30,8 @@ from .pretokens import span_hash, span_hashes
 from .sketch import mix, words_of
 
 #: Bytes of a repeated string and of the pieces that anchors are taken from; the same in words.
-LENGTH, GRAM = 400, 128
-WORDS, WORD_GRAM = 51, 16
+LENGTH, GRAM = 400, 200
+WORDS, WORD_GRAM = 51, 24
 #: Bytes of text in one pass or shard; a longer text is a pass of its own.
 PASS_BYTES = 500_000
 #: Segments of one anchor in a shard, beyond which the anchor is dealt out over several shards.
