@@ -6,8 +6,9 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.dominance import every
-from ..plans.stages import cut, small
+from ..plans.stages import cut
 from ..space import Space
+from .theta import aggregated
 
 
 def compress(cube: DataFrame, space: Space, merge: str = "box", dim_order: list[int] | None = None) -> DataFrame:
@@ -58,9 +59,9 @@ def expand(classes: DataFrame, space: Space) -> DataFrame:
 def closure_low(cells: DataFrame, counts: DataFrame, space: Space) -> DataFrame:
     """For each cell, the lowest cell that still covers the same objects: the least coordinates among them; the
     far corner of the space where there are none."""
-    met = cells.alias("g").join(small(counts).alias("c"), every(F.col(f"g.{c}") <= F.col(f"c.{c}") for c in space.cols), "left")
-    return met.groupBy("g.cell_id").agg(*[F.coalesce(F.min(f"c.{c}"), F.lit(k)).cast("int").alias(f"low{i + 1}")
-                                          for i, (c, k) in enumerate(zip(space.cols, space.cards, strict=True))])
+    lows = {f"low{i + 1}": (F.col(c), "min") for i, c in enumerate(space.cols)}
+    met = aggregated(cells.select("cell_id", *space.cols), counts, space.cols, lows)
+    return met.select("cell_id", *[F.coalesce(name, F.lit(k)).cast("int").alias(name) for name, k in zip(lows, space.cards, strict=True)])
 
 
 def components(cube: DataFrame, space: Space) -> DataFrame:

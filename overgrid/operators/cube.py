@@ -4,6 +4,7 @@ least as good as it (backward). All builders return the same rows: d1..dN, cell_
 from __future__ import annotations
 
 import itertools
+from functools import partial
 
 import numpy as np
 import pandas as pd
@@ -17,6 +18,8 @@ from .points import grid
 
 #: Cells in a block of a one-dimensional running sum; no window ever spans an unpartitioned table.
 BLOCK = 4_096
+#: Values that a task of the blocked builder's second half holds.
+STRETCH = 500_000
 
 
 def _running(df: DataFrame, value: str, out: str, others: list[str], dim: str, side: str) -> DataFrame:
@@ -102,40 +105,73 @@ def compressed(counts: DataFrame, space: Space, side: str = "forward", expand: b
     return out.select(*space.cols, "cell_id", F.coalesce("num", F.lit(0)).cast("long").alias("num"), F.coalesce("dn", F.lit(0)).cast("long").alias("dn"))
 
 
-def blocked(counts: DataFrame, space: Space, side: str = "forward", lead: int | None = None) -> DataFrame:
-    """Two exchanges instead of one a dimension: all trailing dimensions are summed inside a block held by one
-    task, then all leading ones. A block has the product of the cards of its dimensions."""
+def blocked(counts: DataFrame, space: Space, side: str = "forward", lead: int | None = None, prune: bool = True) -> DataFrame:
+    """Two exchanges whatever the dimensions. First the cells of each prefix (the ``lead`` first coordinates) meet in
+    one task, which sums all trailing dimensions in one array, the prefix's block; then the same stretch of all
+    blocks meets and is summed along the leading dimensions in place. A block has as many values as its dimensions
+    have cells, a stretch as many places as keep all prefixes together near STRETCH values.
+
+    With ``prune`` only prefixes that some object has make a block, and within it only rows that hold something are
+    summed; without it every prefix makes one, as if the cube were dense."""
     if space.n == 1:
         return full_passes(on_grid(counts, space), space, side)
-    ship(counts.sparkSession)
+    spark = counts.sparkSession
+    ship(spark)
     lead = lead or max(1, space.n // 2)
     flip = slice(None, None, -1) if side == "forward" else slice(None)
-
-    def summed(shape: list[int], at: tuple, values: np.ndarray) -> np.ndarray:
-        block = np.zeros(shape, np.int64)
-        np.add.at(block, at, values)
-        for axis in range(len(shape)):
-            index = tuple(flip if a == axis else slice(None) for a in range(len(shape)))
-            block = np.cumsum(block[index], axis=axis)[index]
-        return block
-
-    def make(inner: list[str], cards: list[int], outer: list[str], value: str):
-        def run(group: pd.DataFrame) -> pd.DataFrame:
-            block = summed(cards, tuple(group[c].to_numpy() - 1 for c in inner), group[value].to_numpy())
-            spots = np.indices(cards).reshape(len(cards), -1) + 1
-            out = pd.DataFrame({c: spots[i].astype(np.int32) for i, c in enumerate(inner)})
-            for c in outer:
-                out[c] = np.int32(group[c].iloc[0])
-            return out.assign(dn=block.ravel())[[*space.cols, "dn"]]
-
-        return run
-
-    schema = ", ".join(f"{c} int" for c in space.cols) + ", dn long"
-    front, back = space.cols[:lead], space.cols[lead:]
-    first = counts.select(*space.cols, "num").groupBy(*front).applyInPandas(make(back, space.cards[lead:], front, "num"), schema)
-    both = first.groupBy(*back).applyInPandas(make(front, space.cards[:lead], back, "dn"), schema).withColumn("cell_id", space.encode())
-    cells = on_grid(counts, space)  # where no object is in any block with these trailing coordinates, the count is 0
-    return cells.join(both.select("cell_id", "dn"), "cell_id", "left").select(*space.cols, "cell_id", "num", F.coalesce("dn", F.lit(0)).cast("long").alias("dn"))
+    front, back = space.cards[:lead], space.cards[lead:]
+    heads, tails = int(np.prod(front)), int(np.prod(back))
+    places = max(1, min(tails, STRETCH // heads))
+    stretches = -(-tails // places)
+    cols = space.cols
+
+    def along(block: np.ndarray, axis: int) -> np.ndarray:
+        index = tuple(flip if a == axis else slice(None) for a in range(block.ndim))
+        return np.cumsum(block[index], axis=axis)[index]
+
+    def summed(at: np.ndarray, num: np.ndarray) -> np.ndarray:
+        """The block of one prefix. Last dimension first; pruned, only the rows that objects are in."""
+        block = np.bincount(at, weights=None if (num == 1).all() else num, minlength=tails).astype(np.int64).reshape(back)
+        for axis in reversed(range(len(back))):
+            if prune and axis:
+                lines = block.reshape(int(np.prod(back[:axis])), -1)
+                some = np.flatnonzero(lines.any(1))
+                lines[some] = along(lines[some].reshape(len(some), *back[axis:]), 1).reshape(len(some), -1)
+            else:
+                block = along(block, axis)
+        return block.ravel()
+
+    def blocks(group: pd.DataFrame) -> pd.DataFrame:
+        block = summed(group["tail"].to_numpy(), group["num"].to_numpy())
+        parts = [block[k * places : (k + 1) * places].tobytes() for k in range(stretches)]
+        return pd.DataFrame({"stretch": np.arange(stretches), "head": group["head"].iloc[0], "tail": -1, "num": 0, "sums": parts})
+
+    def stretch(group: pd.DataFrame) -> pd.DataFrame:
+        k = int(group["stretch"].iloc[0])
+        begin, size = k * places, min(places, tails - k * places)
+        both = np.zeros((heads, size), np.int64)
+        made = (group["tail"] < 0).to_numpy() & group["sums"].notna().to_numpy()
+        for head, raw in zip(group["head"][made], group["sums"][made], strict=True):
+            both[head] = np.frombuffer(raw, np.int64)
+        both = both.reshape(*front, size)
+        for axis in range(lead):
+            both = along(both, axis)
+        num = np.zeros(heads * size, np.int64)
+        own = group[(group["tail"] >= 0).to_numpy()]
+        num[own["head"].to_numpy() * size + own["tail"].to_numpy() - begin] = own["num"].to_numpy()
+        h, t = np.divmod(np.arange(heads * size), size)
+        spots = [*np.unravel_index(h, front), *np.unravel_index(t + begin, back)]
+        out = {c: x.astype(np.int32) + np.int32(1) for c, x in zip(cols, spots, strict=True)}
+        return pd.DataFrame({**out, "cell_id": h * tails + t + begin, "num": num, "dn": both.ravel()})
+
+    rows = counts.select(F.expr(f"cell_id div {tails}L").alias("head"), F.expr(f"cell_id % {tails}L").alias("tail"), "num")
+    asked = rows if prune else rows.unionByName(spark.range(heads).select(F.col("id").alias("head"), F.lit(0).cast("long").alias("tail"), F.lit(0).cast("long").alias("num")))
+    schema = "stretch long, head long, tail long, num long, sums binary"
+    first = asked.groupBy("head").applyInPandas(blocks, schema)
+    own = rows.select(F.expr(f"tail div {places}").alias("stretch"), "head", "tail", "num", F.lit(None).cast("binary").alias("sums"))
+    every_ = spark.range(stretches).select(F.col("id").alias("stretch"), *[F.lit(x).cast(t).alias(c) for c, x, t in (("head", 0, "long"), ("tail", -1, "long"), ("num", 0, "long"), ("sums", None, "binary"))])
+    out = ", ".join(f"{c} int" for c in cols) + ", cell_id long, num long, dn long"
+    return first.unionByName(own).unionByName(every_).groupBy("stretch").applyInPandas(stretch, out)
 
 
 def iceberg(counts: DataFrame, space: Space, min_count: int, side: str = "forward") -> DataFrame:
@@ -177,7 +213,8 @@ def build(counts: DataFrame, space: Space, side: str = "forward", builder: str =
         return full_passes(on_grid(counts, space), space, side, keep_partials)
     if keep_partials:
         raise ValueError("only the full builder keeps partial counts")
-    return {"pruned": pruned_passes, "compressed": compressed, "blocked": blocked}[builder](counts, space, side)
+    makers = {"pruned": blocked, "blocked": partial(blocked, prune=False), "pruned_passes": pruned_passes, "compressed": compressed}
+    return makers[builder](counts, space, side)
 
 
 def merge(cube: DataFrame, delta: DataFrame, space: Space) -> DataFrame:

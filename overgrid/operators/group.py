@@ -6,10 +6,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.dominance import every
-from ..plans.stages import cut, small
+from ..plans.stages import small
 from ..space import Space
-from .relation import skyline
-from .tree import closure
+from .theta import aggregated, counted
+from .tree_index import TreeIndex
+from .tree_index import groups as walk_groups
 
 
 def sides(queries: DataFrame, space: Space, reduce: bool = True) -> DataFrame:
@@ -55,58 +56,33 @@ def by_classes(classes: DataFrame, queries: DataFrame, space: Space) -> DataFram
     return batch(corners, queries, space)
 
 
-def by_tree(classes: DataFrame, edges: DataFrame, queries: DataFrame, space: Space) -> DataFrame:
+def by_tree(classes: DataFrame, edges: DataFrame, queries: DataFrame, space: Space, index: TreeIndex | None = None) -> DataFrame:
     """Descent of the class tree: where a class's lower corner is covered by A, its whole subtree is, as far as
-    objects go; then the same for B inside it. One round trip a level."""
-    asked = sides(queries, space)
-    nodes = cut(classes.join(edges.select("class_id", "parent_id"), "class_id"))
-    low = [f"l{i + 1}" for i in range(space.n)]
-    under = cut(closure(edges))
-    weight = classes.select("class_id", "num")
-
-    def accepted(start: DataFrame, which: str) -> DataFrame:
-        """(qid, class_id) in the subtrees that are accepted below the start nodes."""
-        front, tops = cut(start), None
-        while not front.isEmpty():
-            inside = covers(F.col(which), low, space)
-            hit = front.where(inside).select("qid", "class_id")
-            tops = hit if tops is None else tops.unionByName(hit)
-            front = cut(front.where(~inside).select("qid", "a", "b", F.col("class_id").alias("parent_id")).join(nodes, "parent_id"))
-        if tops is None:
-            return start.select("qid", "class_id").limit(0)
-        return cut(tops.join(under, tops["class_id"] == under["ancestor"]).select("qid", under["class_id"]).distinct())
-
-    roots = nodes.where("parent_id IS NULL").crossJoin(small(asked))
-    list_a = accepted(roots, "a")
-    list_b = accepted(nodes.join(list_a, "class_id").join(asked, "qid"), "b")
-    list_b = list_b.join(list_a, ["qid", "class_id"], "left_semi")
-    sums = lambda rows, name: rows.join(weight, "class_id").groupBy("qid").agg(F.sum("num").alias(name))
-    out = asked.select("qid").join(sums(list_a, "total_a"), "qid", "left").join(sums(list_b, "both"), "qid", "left").na.fill(0)
-    return out.select("qid", (F.col("total_a") - F.col("both")).alias("only_a"), "both", "total_a")
-
-
-def naive(cells: DataFrame, queries: DataFrame, space: Space) -> DataFrame:
-    """No cube and no arrays: A by a semi-join on the raw relation, then B only among what A covers."""
-    q = queries.select("qid", "side", *space.cols)
-    met = cells.alias("c").join(small(q.where("side = 'A'")).alias("a"), every(F.col(f"a.{c}") <= F.col(f"c.{c}") for c in space.cols))
-    hit = met.select("a.qid", "c.cell_id", *[F.col(f"c.{c}") for c in space.cols], "c.num").distinct()
-    b = small(q.where("side = 'B'")).alias("b")
-    again = (F.col("h.qid") == F.col("b.qid")) & every(F.col(f"b.{c}") <= F.col(f"h.{c}") for c in space.cols)
-    both = hit.alias("h").join(b, again, "left_semi").groupBy("qid").agg(F.sum("num").alias("both"))
-    total = hit.groupBy("qid").agg(F.sum("num").alias("total_a"))
-    out = queries.select("qid").distinct().join(total, "qid", "left").join(both, "qid", "left").na.fill(0)
-    return out.select("qid", (F.col("total_a") - F.col("both")).alias("only_a"), "both", "total_a")
+    objects go, and counts as one range of numbers; then the same for B inside it. Each task walks a broadcast index
+    for its queries; a tree that is too large to be sent leaves the flat test of the lower corners."""
+    index = index or TreeIndex.of(classes, edges, space)
+    if index is None:
+        return by_classes(classes, queries, space)
+    return walk_groups(index, sides(queries, space), space).drop("visited")
+
+
+def naive(objects: DataFrame, queries: DataFrame, space: Space, weight: str | None = None) -> DataFrame:
+    """The scan baseline: every object is tested against the points of A, and only those that A covers against the
+    points of B; no cube and no shrinking of the sides."""
+    rows = objects.select(*space.cols, (F.col(weight) if weight else F.lit(1).cast("long")).alias("num"))
+    return batch(rows, queries, space, reduce=False)
 
 
 def signature(cells: DataFrame, points: DataFrame, space: Space) -> DataFrame:
-    """points(set, d1..dN) -> mask, n_sets, num: objects by exactly which sets cover them (bit = set number)."""
-    met = cells.alias("c").join(small(points).alias("p"), every(F.col(f"p.{c}") <= F.col(f"c.{c}") for c in space.cols), "left")
-    bit = F.expr("shiftleft(1L, CAST(p.set AS INT))")
-    each = met.groupBy("c.cell_id").agg(F.first("c.num").alias("num"), F.coalesce(F.bit_or(bit), F.lit(0)).alias("mask"))
+    """points(set, d1..dN) -> mask, n_sets, num: objects by exactly which sets (0 to 62) cover them (bit = set
+    number)."""
+    bit = F.expr("shiftleft(1L, CAST(set AS INT))")
+    each = aggregated(cells.select(*space.cols, "num"), points, space.cols, {"mask": (bit, "bit_or")}, "backward")
+    each = each.select("num", F.coalesce("mask", F.lit(0).cast("long")).alias("mask"))
     return each.groupBy("mask").agg(F.sum("num").alias("num")).withColumn("n_sets", F.bit_count("mask"))
 
 
 def members(objects: DataFrame, a: DataFrame, b: DataFrame, space: Space, which: str = "only_a") -> DataFrame:
-    """The covered objects themselves; A and B are reduced to their skylines first."""
-    covered = lambda rows, side, how: rows.alias("c").join(small(skyline(side, space.cols)).alias("s"), every(F.col(f"s.{c}") <= F.col(f"c.{c}") for c in space.cols), how)
-    return covered(covered(objects, a, "left_semi"), b, "left_anti" if which == "only_a" else "left_semi")
+    """The covered objects themselves, by counts of the points of A and B that are at least as good."""
+    met = counted(counted(objects, a, space.cols, "backward", name="__a"), b, space.cols, "backward", name="__b")
+    return met.where(F.col("__a") > 0).where("__b = 0" if which == "only_a" else "__b > 0").drop("__a", "__b")

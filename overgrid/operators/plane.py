@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 from ..functions.dominance import every, weighted
 from ..plans.stages import cut, small
 from ..space import Space
-from .relation import forward
+from .tree_index import TreeIndex
+from .tree_index import planes as walk_planes
 
 
 @dataclass(frozen=True)
@@ -50,11 +51,11 @@ def _top(met: DataFrame, space: Space, side: str) -> DataFrame:
 
 
 def by_cells(cube: DataFrame, planes: DataFrame, space: Space, semantics: str = "lattice", side: str = "forward") -> DataFrame:
-    """From the cube's cells: qid, d1..dN, best. Partial maxima come before the ranking, so the exchange is small."""
-    met = cube.crossJoin(small(planes)).where(on_plane(space.cols, F.col("weights"), F.col("rhs"), semantics))
-    agg = (F.max if side == "forward" else F.min)("dn").alias("best")
-    top = met.groupBy("qid").agg(agg)
-    return met.withColumn("best", F.col("dn")).join(small(top), ["qid", "best"]).select("qid", *space.cols, "best")
+    """From the cube's cells: qid, d1..dN, best. Cells and planes meet once; partial maxima come before the ranking,
+    so only the best cells are moved."""
+    met = cut(cube.crossJoin(small(planes)).where(on_plane(space.cols, F.col("weights"), F.col("rhs"), semantics)).select("qid", *space.cols, F.col("dn").alias("best")))
+    top = met.groupBy("qid").agg((F.max if side == "forward" else F.min)("best").alias("best"))
+    return met.join(small(top), ["qid", "best"]).select("qid", *space.cols, "best")
 
 
 def cells_on(planes: DataFrame, space: Space, box: bool = False) -> DataFrame:
@@ -117,15 +118,26 @@ def by_classes(classes: DataFrame, planes: DataFrame, space: Space, step: int =
     return done
 
 
-def by_tree(classes: DataFrame, edges: DataFrame, planes: DataFrame, space: Space, printed_tail: bool = False) -> DataFrame:
-    """Candidate classes by descent: below the plane, children are visited; a child on or above it stops the
-    descent, the node itself being a candidate if its child is above. Nodes with fewer children than dimensions are
-    candidates if their lower corner reaches the plane. ``printed_tail`` adds those only if they already are in the
-    result, as the published procedure reads, which can miss classes. Returns qid, class_id."""
+def by_tree(classes: DataFrame, edges: DataFrame, planes: DataFrame, space: Space, printed_tail: bool | None = None) -> DataFrame:
+    """Candidate classes by a descent made of joins, one round a level, for trees of any size: qid, class_id and the
+    class's columns. Children are visited while a node's upper corner is below the plane; a visited class that the
+    plane cuts is a candidate. Upper corners only grow downwards, so none is passed over.
+
+    With ``printed_tail`` given, the published child test instead: a child on the plane, or a node one of whose
+    children is above it, is a candidate; nodes with fewer children than dimensions are too if their lower corner
+    reaches the plane, or, if True, only where they already are in the result, which can miss classes."""
     ids = range(1, space.n + 1)
     nodes = cut(classes.join(edges, "class_id"))
     value = lambda prefix: weighted(F.col("weights"), [f"{prefix}{i}" for i in ids])
     front = cut(nodes.where("parent_id IS NULL").crossJoin(small(planes)))
+    if printed_tail is None:
+        found = None
+        while not front.isEmpty():
+            hit = front.where((value("u") <= F.col("rhs")) & (F.col("rhs") <= value("l"))).drop("parent_id", "depth", "n_children")
+            found = hit if found is None else found.unionByName(hit)
+            below = front.where(value("u") < F.col("rhs")).select("qid", "weights", "rhs", F.col("class_id").alias("parent_id"))
+            front = cut(below.join(nodes, "parent_id"))
+        return front.drop("parent_id", "depth", "n_children") if found is None else found
     found = front.where(value("u") == F.col("rhs")).select("qid", "class_id")
     front = front.where(value("u") < F.col("rhs"))
     while not front.isEmpty():
@@ -141,24 +153,30 @@ def by_tree(classes: DataFrame, edges: DataFrame, planes: DataFrame, space: Spac
     return found
 
 
-def by_tree_best(classes: DataFrame, edges: DataFrame, planes: DataFrame, space: Space) -> DataFrame:
-    """The tree's candidates, checked for real cells like the classes'. Boxes that the descent passes over by
-    its child test are added by the box test on the visited side, so the answer equals that of the cells."""
-    direct = cut_classes(classes, planes, space)
-    walked = by_tree(classes, edges, planes, space)
-    first = by_classes(classes, planes, space, candidates=direct.join(walked, ["qid", "class_id"], "left_semi"))
-    floor = first.groupBy("qid").agg(F.max("best").alias("floor"))
-    rest = direct.join(walked, ["qid", "class_id"], "left_anti").join(small(floor), "qid", "left").where("floor IS NULL OR dn >= floor")
-    second = by_classes(classes, planes, space, candidates=rest.drop("floor"))
-    return _top(first.unionByName(second).withColumnRenamed("best", "dn"), space, "forward")
-
-
-def naive(planes: DataFrame, objects: DataFrame, space: Space, semantics: str = "lattice") -> DataFrame:
-    """A counter for each cell of the plane over all objects, no cube; objects may be cells with num."""
-    cells = cells_on(planes, space).select("qid", *space.cols) if semantics == "lattice" else None
-    cells = cells.withColumn("pid", F.struct("qid", *space.cols))
-    counted = forward(cells.select("pid", *space.cols).dropDuplicates(["pid"]), objects, space.cols, "pid", weight="num")
-    return _top(counted.select("pid.*", F.col("n").alias("dn")), space, "forward")
+def by_tree_best(classes: DataFrame, edges: DataFrame, planes: DataFrame, space: Space, index: TreeIndex | None = None) -> DataFrame:
+    """qid, d1..dN, best through the class tree: each task walks a broadcast index for its planes, or, where the tree
+    is too large to be sent, the descent goes by joins."""
+    index = index or TreeIndex.of(classes, edges, space)
+    if index is not None:
+        return walk_planes(index, planes, space)
+    return by_classes(classes, planes, space, candidates=by_tree(classes, edges, planes, space))
+
+
+def naive(planes: DataFrame, objects: DataFrame, space: Space, weight: str | None = None) -> DataFrame:
+    """The scan baseline, no cube: a counter for each cell of a plane, and every object compared with every counter.
+    The counters are the broadcast side behind a check of their number; the objects stream past."""
+    made = cut(cells_on(planes, space).select("qid", *space.cols))
+    counted = scanned(made.select(*space.cols).distinct(), objects, space, weight)
+    return _top(made.join(counted, space.cols), space, "forward")
+
+
+def scanned(points: DataFrame, objects: DataFrame, space: Space, weight: str | None = None) -> DataFrame:
+    """Different points with dn, the objects each covers, by comparing all pairs."""
+    points = small(cut(points))
+    mine = objects.select(*[F.col(c).alias(f"o{c}") for c in space.cols], (F.col(weight) if weight else F.lit(1).cast("long")).alias("__w"))
+    met = mine.crossJoin(points).where(every(F.col(c) <= F.col(f"o{c}") for c in space.cols))
+    sums = met.groupBy(*space.cols).agg(F.sum("__w").alias("dn"))
+    return points.join(sums, space.cols, "left").select(*space.cols, F.coalesce("dn", F.lit(0)).cast("long").alias("dn"))
 
 
 def bounds(plane: Plane, space: Space) -> list[Column]:

@@ -9,15 +9,17 @@ from ..functions.dominance import contains, every
 from ..plans.stages import cut, small
 from ..space import Space
 from .classes import expand
+from .theta import aggregated
+from .tree_index import TreeIndex, located
 
 
 def build(classes: DataFrame, space: Space) -> DataFrame:
     """class_id, parent_id (null at the root), depth, n_children. The nearest dominating corner is the one with
     the largest number below the node's own, since numbers follow the lexicographic order."""
-    corner = classes.select("class_id", *[f"u{i}" for i in range(1, space.n + 1)])
-    above = every(F.col(f"p.u{i}") <= F.col(f"n.u{i}") for i in range(1, space.n + 1)) & (F.col("p.class_id") < F.col("n.class_id"))
-    edges = corner.alias("n").join(small(corner).alias("p"), above, "left").groupBy(F.col("n.class_id").alias("class_id")).agg(F.max("p.class_id").alias("parent_id"))
-    edges = cut(edges)
+    corners = [f"u{i}" for i in range(1, space.n + 1)]
+    corner = classes.select("class_id", *corners)
+    found = aggregated(corner, corner, corners, {"parent_id": (F.col("class_id"), "max")}, "backward", strict=True)
+    edges = cut(found.select("class_id", "parent_id"))
     down = depths(edges)
     kids = edges.where("parent_id IS NOT NULL").groupBy(F.col("parent_id").alias("class_id")).agg(F.count("*").cast("int").alias("n_children"))
     return edges.join(down, "class_id").join(kids, "class_id", "left").select("class_id", "parent_id", "depth", F.coalesce("n_children", F.lit(0)).alias("n_children"))
@@ -46,7 +48,8 @@ def closure(edges: DataFrame) -> DataFrame:
 def locate(points: DataFrame, classes: DataFrame, space: Space, how: str = "contain", edges: DataFrame | None = None, key: str = "qid") -> DataFrame:
     """qid, class_id, dn of the class of each point. ``contain``: the box that holds it; ``min``: the least count
     among dominating corners; ``cell``: equi-join with the expanded boxes; ``tree``: descent from the root through
-    dominating corners with all branches kept, until a box holds the point."""
+    dominating corners with all branches kept, until a box holds the point, in a broadcast index or, where the tree
+    is too large for that, by joins a level at a time."""
     ids = range(1, space.n + 1)
     pts = points.select(key, *space.cols)
     if how == "contain":
@@ -58,6 +61,9 @@ def locate(points: DataFrame, classes: DataFrame, space: Space, how: str = "cont
         return best.select(key, (-F.col("m.c")).alias("class_id"), F.col("m.dn").alias("dn"))
     if how == "cell":
         return pts.withColumn("cell_id", space.encode()).join(expand(classes, space), "cell_id").select(key, "class_id", "dn")
+    index = TreeIndex.of(classes, edges, space)
+    if index is not None:
+        return located(index, pts, space, key)
     nodes = cut(classes.join(edges.select("class_id", "parent_id"), "class_id"))
     front = cut(pts.crossJoin(F.broadcast(nodes.where("parent_id IS NULL").drop(*space.cols))))  # one root
     found = None

@@ -23,7 +23,7 @@ from . import sqltext as Q
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
-PLANES, POINTS, GROUPS, EACH = 200, 60, 20, 10
+PLANES, POINTS, GROUPS, EACH = 200, 200, 20, 10
 
 
 def query(sql: str | None = None):
@@ -78,6 +78,8 @@ _cube("cube_full_fwd", "IND", 3, 6)
 _cube("cube_full_bwd", "IND", 3, 6, "backward")
 _cube("cube_one_dimension", "COR", 1, 40)
 _cube("cube_pruned", "COR", 4, 5, builder="pruned")
+_cube("cube_pruned_passes", "COR", 4, 5, builder="pruned_passes")
+_cube("cube_pruned_passes_bwd", "ANTI", 3, 6, "backward", builder="pruned_passes")
 _cube("cube_pruned_bwd", "ANTI", 3, 6, "backward", builder="pruned")
 _cube("cube_compressed", "COR", 3, 8, builder="compressed")
 _cube("cube_compressed_bwd", "COR", 3, 8, "backward", builder="compressed")
@@ -191,9 +193,9 @@ def classes_invariants(spark, sf_dir):
     return cube.agg(F.count("*").alias("cells")).select("cells", bad.scalar().alias("violations"), boxes.agg(F.sum("num").alias("x")).scalar().alias("objects"))
 
 
-@query(_FLAT + " ORDER BY class_id DESC LIMIT 20")
+@query(_FLAT)
 def classes_ordered(spark, sf_dir):
-    return K.ordered(flat(spark, sf_dir)[3]).limit(20)
+    return K.ordered(flat(spark, sf_dir)[3])
 
 
 @query(w("COR", 3, 5, end="SELECT g.cell_id, " + ", ".join(f"CAST(coalesce(min(c.d{i}), 5) AS INTEGER) AS low{i}" for i in (1, 2, 3)) + f" FROM g LEFT JOIN c ON {Q.covers(3, 'g', 'c')} GROUP BY g.cell_id"))
@@ -303,14 +305,30 @@ def plane_tree_printed(spark, sf_dir):
     """How many candidate classes the walk finds with the printed and with the corrected tail, and how many the box test."""
     space, _, _, boxes = flat(spark, sf_dir, "COR", 3, 6)
     edges, planes = cut(T.build(boxes, space)), cut(Gen.planes(spark, space.cards, PLANES))
-    rows = [(k, d.count()) for k, d in (("printed", P.by_tree(boxes, edges, planes, space, True)), ("corrected", P.by_tree(boxes, edges, planes, space)), ("boxes", P.cut_classes(boxes, planes, space)))]
+    rows = [(k, d.count()) for k, d in (("printed", P.by_tree(boxes, edges, planes, space, True)), ("corrected", P.by_tree(boxes, edges, planes, space, False)), ("descent", P.by_tree(boxes, edges, planes, space)), ("boxes", P.cut_classes(boxes, planes, space)))]
     return spark.createDataFrame(rows, "method string, candidates long")
 
 
 @query(_plane_sql("ANTI", 3, 6, _ON))
 def plane_naive(spark, sf_dir):
+    """The scan baseline over occupied cells with their counts."""
     _, space, counts = placed(spark, sf_dir, "ANTI", 3, 6)
-    return P.naive(Gen.planes(spark, space.cards, PLANES), counts, space)
+    return P.naive(Gen.planes(spark, space.cards, PLANES), counts, space, "num")
+
+
+@query(_plane_sql("IND", 3, 6, _ON))
+def plane_scan(spark, sf_dir):
+    """The scan baseline over all objects."""
+    objects, space, _ = placed(spark, sf_dir)
+    return P.naive(Gen.planes(spark, space.cards, PLANES), objects, space)
+
+
+@query(_plane_sql("COR", 3, 6, _ON))
+def plane_tree_joins(spark, sf_dir):
+    """The descent by joins, for trees that are too large to be sent."""
+    space, _, _, boxes = flat(spark, sf_dir, "COR", 3, 6)
+    planes = Gen.planes(spark, space.cards, PLANES)
+    return P.by_classes(boxes, planes, space, candidates=P.by_tree(boxes, T.build(boxes, space), planes, space))
 
 
 @query(w("IND", 3, 6, Q.cube(3), Q.planes(3, 6, PLANES), end=f"SELECT p.qid, max(dn) AS best FROM p LEFT JOIN q ON {_ON} GROUP BY p.qid"))
@@ -397,6 +415,13 @@ def subspace_naive(spark, sf_dir):
     return S.naive(counts, points, space)
 
 
+@query(_subspace_sql("IND", 3, 6, _ONE))
+def subspace_scan(spark, sf_dir):
+    """The scan baseline over all objects."""
+    objects, space, _ = placed(spark, sf_dir)
+    return S.naive(objects.withColumn("num", F.lit(1).cast("long")), cut(Gen.query_points(objects, space.cols, POINTS)), space)
+
+
 def _sub_classes(label, how):
     SQL[label] = _subspace_sql("COR", 3, 6, _all3)
 
@@ -501,13 +526,20 @@ def group_tree(spark, sf_dir):
 @query(_group_sql())
 def group_naive(spark, sf_dir):
     _, space, cells, queries = grouped(spark, sf_dir)
-    return G.naive(cells, queries, space)
+    return G.naive(cells, queries, space, "num")
+
+
+@query(_group_sql())
+def group_scan(spark, sf_dir):
+    """The scan baseline over all objects."""
+    objects, space, _, queries = grouped(spark, sf_dir)
+    return G.naive(objects, queries, space)
 
 
-@query(w("IND", 3, 6, Q.groups(3, GROUPS, EACH), f"m AS (SELECT c.cell_id, any_value(num) AS num, coalesce(bit_or(1::BIGINT << x.qid::INTEGER), 0) AS mask FROM c LEFT JOIN (SELECT * FROM t WHERE side = 'A' AND qid < 5) x ON {Q.covers(3, 'x', 'c')} GROUP BY c.cell_id)", end="SELECT mask, CAST(sum(num) AS BIGINT) AS num, CAST(bit_count(mask) AS INTEGER) AS n_sets FROM m GROUP BY mask"))
+@query(w("IND", 3, 6, Q.groups(3, GROUPS, EACH), f"m AS (SELECT c.cell_id, any_value(num) AS num, coalesce(bit_or(1::BIGINT << x.qid::INTEGER), 0) AS mask FROM c LEFT JOIN (SELECT * FROM t WHERE side = 'A') x ON {Q.covers(3, 'x', 'c')} GROUP BY c.cell_id)", end="SELECT mask, CAST(sum(num) AS BIGINT) AS num, CAST(bit_count(mask) AS INTEGER) AS n_sets FROM m GROUP BY mask"))
 def group_signature(spark, sf_dir):
     _, space, cells, queries = grouped(spark, sf_dir)
-    return G.signature(cells, queries.where("side = 'A' AND qid < 5").withColumnRenamed("qid", "set"), space)
+    return G.signature(cells, queries.where("side = 'A'").withColumnRenamed("qid", "set"), space)
 
 
 @query(w("IND", 3, 6, Q.groups(3, GROUPS, EACH), end=f"SELECT key, d1, d2, d3 FROM o WHERE EXISTS (SELECT 1 FROM t x WHERE x.qid = 0 AND x.side = 'A' AND {Q.covers(3, 'x', 'o')}) AND NOT EXISTS (SELECT 1 FROM t x WHERE x.qid = 0 AND x.side = 'B' AND {Q.covers(3, 'x', 'o')})"))
@@ -562,28 +594,28 @@ def lub_glb(spark, sf_dir):
     return R.bounds_of(objects, ["d2", "d3"], ["d1"])
 
 
-@query(f"WITH {_SHARED}, a AS (SELECT d1, d2 FROM pr WHERE qid % 50 = 0) SELECT wi.d1, wi.d2, num FROM wi WHERE EXISTS (SELECT 1 FROM a WHERE a.d1 <= wi.d1 AND a.d2 <= wi.d2)")
+@query(f"WITH {_SHARED}, a AS (SELECT d1, d2 FROM pr) SELECT wi.d1, wi.d2, num FROM wi WHERE EXISTS (SELECT 1 FROM a WHERE a.d1 <= wi.d1 AND a.d2 <= wi.d2)")
 def covered_by(spark, sf_dir):
     part, wishes = positioned(spark, sf_dir)
-    return R.covered_by(part.where("qid % 50 = 0"), wishes, ["d1", "d2"])
+    return R.covered_by(part, wishes, ["d1", "d2"])
 
 
-@query(f"WITH {_SHARED}, a AS (SELECT * FROM pr WHERE qid < 20) SELECT qid, CAST(coalesce(sum(num) FILTER (WHERE a.d1 <= wi.d1 AND a.d2 <= wi.d2), 0) AS BIGINT) AS n FROM a CROSS JOIN wi GROUP BY qid")
+@query(f"WITH {_SHARED}, a AS (SELECT * FROM pr) SELECT qid, CAST(coalesce(sum(num) FILTER (WHERE a.d1 <= wi.d1 AND a.d2 <= wi.d2), 0) AS BIGINT) AS n FROM a CROSS JOIN wi GROUP BY qid")
 def forward_count(spark, sf_dir):
     part, wishes = positioned(spark, sf_dir)
-    return R.forward(part.where("qid < 20"), wishes, ["d1", "d2"], weight="num")
+    return R.forward(part, wishes, ["d1", "d2"], weight="num")
 
 
-@query(f"WITH {_SHARED}, a AS (SELECT * FROM pr WHERE qid < 20) SELECT qid, CAST(coalesce(sum(num) FILTER (WHERE {_kind('wi', 'a')}), 0) AS BIGINT) AS n FROM a CROSS JOIN wi GROUP BY qid")
+@query(f"WITH {_SHARED}, a AS (SELECT * FROM pr) SELECT qid, CAST(coalesce(sum(num) FILTER (WHERE {_kind('wi', 'a')}), 0) AS BIGINT) AS n FROM a CROSS JOIN wi GROUP BY qid")
 def backward_strict(spark, sf_dir):
     part, wishes = positioned(spark, sf_dir)
-    return R.backward(part.where("qid < 20"), wishes, ["d1", "d2"], strict=True, weight="num")
+    return R.backward(part, wishes, ["d1", "d2"], strict=True, weight="num")
 
 
-@query(f"WITH {_SHARED} SELECT qid AS p_qid, wi.d1 AS c_d1, wi.d2 AS c_d2, num AS c_num FROM pr JOIN wi ON {_kind('pr', 'wi')} WHERE qid < 4")
+@query(f"WITH {_SHARED} SELECT qid AS p_qid, wi.d1 AS c_d1, wi.d2 AS c_d2, num AS c_num FROM pr JOIN wi ON {_kind('pr', 'wi')}")
 def forward_members(spark, sf_dir):
     part, wishes = positioned(spark, sf_dir)
-    return R.members(part.where("qid < 4"), wishes, ["d1", "d2"], strict=True).select("p_qid", "c_d1", "c_d2", "c_num")
+    return R.members(part, wishes, ["d1", "d2"], strict=True).select("p_qid", "c_d1", "c_d2", "c_num")
 
 
 @query("SELECT CAST(l_linenumber AS INTEGER) AS d1, count(*) AS num FROM lineitem GROUP BY 1")

@@ -54,11 +54,11 @@ def _timed(spark, workload, name, space, objects, cases):
 
 def workload_plane_times(spark, sf_dir, n=3, card=6, queries=200):
     """Seconds of a batch of random planes on the class tree, the classes, the cells and all objects."""
-    _, space, counts, cube = stored(spark, sf_dir, "IND", n, card)
+    objects, space, counts, cube = stored(spark, sf_dir, "IND", n, card)
     boxes = cut(K.compress(cube, space))
     edges, planes = cut(T.build(boxes, space)), cut(Gen.planes(spark, space.cards, queries))
     cases = [("tree", lambda: P.by_tree_best(boxes, edges, planes, space)), ("classes", lambda: P.by_classes(boxes, planes, space)),
-             ("cells", lambda: P.by_cells(cube, planes, space)), ("solving", lambda: P.by_solving(cube, planes, space)), ("scan", lambda: P.naive(planes, counts, space))]
+             ("cells", lambda: P.by_cells(cube, planes, space)), ("solving", lambda: P.by_solving(cube, planes, space)), ("scan", lambda: P.naive(planes, objects, space))]
     return _timed(spark, "plane_times", "IND", space, counts.agg(F.sum("num")).first()[0] or 0, cases)
 
 
@@ -70,17 +70,17 @@ def workload_subspace_times(spark, sf_dir, n=3, card=6, queries=200):
     edges = [cut(T.build(b, space)) for b in boxes]
     points = cut(S.all_masks(Gen.query_points(objects, space.cols, queries), space))
     cases = [("tree", lambda: S.counts_from_classes(*boxes, points, space, "tree", *edges)), ("classes", lambda: S.counts_from_classes(*boxes, points, space)),
-             ("cells", lambda: S.counts(*cubes, points, space)), ("scan", lambda: S.naive(counts, points, space))]
+             ("cells", lambda: S.counts(*cubes, points, space)), ("scan", lambda: S.naive(objects.withColumn("num", F.lit(1).cast("long")), points, space))]
     return _timed(spark, "subspace_times", "IND", space, counts.agg(F.sum("num")).first()[0] or 0, cases)
 
 
 def workload_group_times(spark, sf_dir):
     """Seconds of a batch of group comparisons on the class tree, the classes, the cells and by tests of objects."""
-    _, space, counts, asked = grouped(spark, sf_dir)
+    objects, space, counts, asked = grouped(spark, sf_dir)
     boxes = cut(K.compress(C.build(counts, space), space))
     edges = cut(T.build(boxes, space))
     cases = [("tree", lambda: G.by_tree(boxes, edges, asked, space)), ("classes", lambda: G.by_classes(boxes, asked, space)),
-             ("cells", lambda: G.batch(counts, asked, space)), ("scan", lambda: G.naive(counts, asked, space))]
+             ("cells", lambda: G.batch(counts, asked, space)), ("scan", lambda: G.naive(objects, asked, space))]
     return _timed(spark, "group_times", "IND", space, counts.agg(F.sum("num")).first()[0] or 0, cases)
 
 

@@ -120,7 +120,7 @@ def test_queries_agree(spark, seed):
     assert rows_of(P.by_solving(fwd, planes, space)) == truth
     assert rows_of(P.by_classes(boxes, planes, space)) == truth
     assert rows_of(P.by_tree_best(boxes, edges, planes, space)) == truth
-    assert rows_of(P.naive(planes, counts, space)) == truth
+    assert rows_of(P.naive(planes, counts, space, "num")) == truth
     asked = S.all_masks(spark.createDataFrame([(1, 2, 2, 2), (2, 4, 1, 3)], "qid long, d1 int, d2 int, d3 int"), space)
     truth = rows_of(S.naive(counts, asked, space))
     assert rows_of(S.counts(fwd, bwd, asked, space)) == truth
@@ -128,7 +128,7 @@ def test_queries_agree(spark, seed):
     assert rows_of(S.counts_from_classes(boxes, mirrored, asked, space)) == truth
     rows = [(q, s, *[r.randint(1, k) for k in cards]) for q in range(4) for s in "AB" for _ in range(3)] + [(9, "A", 1, 1, 1)]
     queries = spark.createDataFrame(rows, "qid long, side string, d1 int, d2 int, d3 int").cache()
-    truth = rows_of(G.naive(counts, queries, space))
+    truth = rows_of(G.naive(counts, queries, space, "num"))
     for got in (G.batch(counts, queries, space), G.batch(counts, queries, space, reduce=False), G.by_classes(boxes, queries, space), G.by_tree(boxes, edges, queries, space)):
         assert rows_of(got) == truth
 
