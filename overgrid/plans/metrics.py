@@ -5,6 +5,7 @@ from __future__ import annotations
 import statistics
 import time
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -12,6 +13,8 @@ from pyspark.sql import functions as F
 from ..functions.dominance import every
 from ..operators.cube import prefixes
 from ..operators.plane import cells_on, cut_classes
+from ..operators.tree_index import TreeIndex
+from ..operators.tree_index import planes as walk_planes
 from ..space import Space
 
 
@@ -57,13 +60,45 @@ def query_work(cells: int, classes: int, objects: int, queries: int) -> list[tup
     return [("cells", cells * queries), ("classes", classes * queries), ("scan", objects * queries)]
 
 
-def plane_work(counts: DataFrame, classes: DataFrame, planes: DataFrame, space: Space) -> DataFrame:
-    """What each store really examines for a batch of planes: store, examined."""
+def plane_work(counts: DataFrame, classes: DataFrame, edges: DataFrame, planes: DataFrame, space: Space) -> DataFrame:
+    """What each store really examines for a batch of planes: store, examined (cells on planes, classes cut, nodes of
+    the tree visited, objects compared)."""
     on = cells_on(planes, space).agg(F.count("*").alias("x"))
     total = counts.agg(F.coalesce(F.sum("num"), F.lit(0)).alias("x"))
     parts = [("cells", on.select("x")), ("classes", cut_classes(classes, planes, space).agg(F.count("*").alias("x"))), ("scan", on.select(F.col("x") * total.scalar()))]
+    index = TreeIndex.of(classes, edges, space)
+    if index is not None:
+        parts.append(("tree", walk_planes(index, planes, space, work=True).agg(F.coalesce(F.sum("visited"), F.lit(0)).alias("x"))))
     out = [df.toDF("examined").select(F.lit(store).alias("store"), F.col("examined").cast("long").alias("examined")) for store, df in parts]
-    return out[0].unionByName(out[1]).unionByName(out[2])
+    return reduce(DataFrame.unionByName, out)
+
+
+def plan_cost(df: DataFrame) -> dict[str, int]:
+    """Run ``df`` and read its final plan: exchanges, their bytes, bytes broadcast, bytes spilled."""
+    run = df._jdf.queryExecution()
+    run.toRdd().count()
+    out = {"exchanges": 0, "shuffle_bytes": 0, "broadcast_bytes": 0, "spilled_bytes": 0}
+
+    def value(node, name: str) -> int:
+        return node.metrics().apply(name).value() if node.metrics().contains(name) else 0
+
+    def walk(node) -> None:
+        kind = node.getClass().getSimpleName()
+        if kind == "AdaptiveSparkPlanExec":
+            return walk(node.executedPlan())
+        if kind.endswith("QueryStageExec"):
+            return walk(node.plan())
+        if kind == "ShuffleExchangeExec":
+            out["exchanges"] += 1
+            out["shuffle_bytes"] += value(node, "shuffleBytesWritten")
+        elif kind == "BroadcastExchangeExec":
+            out["broadcast_bytes"] += value(node, "dataSize")
+        out["spilled_bytes"] += value(node, "spillSize")
+        for i in range(node.children().size()):
+            walk(node.children().apply(i))
+
+    walk(run.executedPlan())
+    return out
 
 
 def binning_bounds(points: DataFrame, cube: DataFrame, raw: DataFrame, space: Space) -> DataFrame:

@@ -53,7 +53,7 @@ def ratio_by_points(spark: SparkSession, sf_dir: str, n: int = 4, card: int = 6)
     return out
 
 
-def skipped_work(spark: SparkSession, sf_dir: str, dims=(3, 4, 5), cards=(4, 6, 8)) -> list[tuple]:
+def skipped_work(spark: SparkSession, sf_dir: str, dims=(3, 4, 5, 6), cards=(4, 6, 8)) -> list[tuple]:
     """Share of partial-count updates that pruning saves: by dimensions, by cardinality and by objects."""
     out = []
     for name in FAMILIES:
@@ -65,26 +65,27 @@ def skipped_work(spark: SparkSession, sf_dir: str, dims=(3, 4, 5), cards=(4, 6,
     return out
 
 
-def _built(label: str, spark: SparkSession, sf_dir: str, name: str, n: int, card: int, share: float = 1.0, which=("full", "pruned")) -> list[tuple]:
+def _built(label: str, spark: SparkSession, sf_dir: str, name: str, n: int, card: int, share: float = 1.0, which=("full", "blocked", "pruned")) -> list[tuple]:
     rows, space = _space(spark, sf_dir, name, n, card)
     counts = cut(cell_counts(to_cells(Gen.share(rows, share) if share < 1 else rows, space), space))
     total = counts.agg(F.sum("num")).first()[0] or 0
-    return [(label, name, n, card, total, b, M.timed(lambda b=b: C.build(counts, space, builder=b), 1, 0)) for b in which]
+    return [(label, name, n, card, total, b, M.timed(lambda b=b: C.build(counts, space, builder=b), 1, 1)) for b in which]
 
 
-def builders_by_dims(spark: SparkSession, sf_dir: str, dims=(3, 4, 5), card: int = 6) -> list[tuple]:
+def builders_by_dims(spark: SparkSession, sf_dir: str, dims=(3, 4, 5, 6), card: int = 6) -> list[tuple]:
     """Seconds of the full and the pruned builder as dimensions grow, each family."""
     return [r for name in FAMILIES for n in dims for r in _built("builders_by_dims", spark, sf_dir, name, n, card)]
 
 
-def builders_by_points(spark: SparkSession, sf_dir: str, shares=(0.2, 0.4, 0.6, 0.8, 1.0), n: int = 4, card: int = 6) -> list[tuple]:
+def builders_by_points(spark: SparkSession, sf_dir: str, shares=(0.2, 0.4, 0.6, 0.8, 1.0), n: int = 5, card: int = 6) -> list[tuple]:
     """Seconds of both builders as objects grow, independent dimensions."""
     return [r for s in shares for r in _built("builders_by_points", spark, sf_dir, "IND", n, card, s)]
 
 
 def builders_by_card(spark: SparkSession, sf_dir: str, cards=(30, 50, 70), n: int = 3) -> list[tuple]:
     """Seconds of both builders as the grid gets finer, independent dimensions."""
-    return [r for c in cards for r in _built("builders_by_card", spark, sf_dir, "IND", n, c)]
+    five = [r for c in (6, 8, 10, 12, 14) for r in _built("builders_by_card", spark, sf_dir, "IND", 5, c)]
+    return [r for c in cards for r in _built("builders_by_card", spark, sf_dir, "IND", n, c)] + five
 
 
 def builders(spark: SparkSession, sf_dir: str, name: str = "COR", n: int = 4, card: int = 6, repeat: int = 1) -> list[tuple]:

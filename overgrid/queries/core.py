@@ -210,25 +210,25 @@ def class_components(spark, sf_dir):
     return K.components(cube, space)
 
 
-@query(w("ANTI", 2, 8, Q.cube(2), Q.boxes2(8), Q.tree2(), end="SELECT class_id, parent_id, (SELECT count(*) FROM e x WHERE x.parent_id = e.class_id)::INTEGER AS n_children FROM e"))
+@query(w("ANTI", 2, 8, Q.cube(2), Q.boxes2(8), Q.tree(), end="SELECT class_id, parent_id, (SELECT count(*) FROM e x WHERE x.parent_id = e.class_id)::INTEGER AS n_children FROM e"))
 def tree_edges(spark, sf_dir):
     space, _, _, boxes = flat(spark, sf_dir)
     return T.build(boxes, space).drop("depth")
 
 
-@query("WITH RECURSIVE " + ", ".join([Q.cells("ANTI", 2, 8), Q.cube(2), Q.boxes2(8), Q.tree2()]) + ", down AS (SELECT class_id, 0 AS depth FROM e WHERE parent_id IS NULL UNION ALL SELECT e.class_id, depth + 1 FROM down JOIN e ON e.parent_id = down.class_id) SELECT class_id, depth FROM down")
+@query("WITH RECURSIVE " + ", ".join([Q.cells("ANTI", 2, 8), Q.cube(2), Q.boxes2(8), Q.tree()]) + ", down AS (SELECT class_id, 0 AS depth FROM e WHERE parent_id IS NULL UNION ALL SELECT e.class_id, depth + 1 FROM down JOIN e ON e.parent_id = down.class_id) SELECT class_id, depth FROM down")
 def tree_depth(spark, sf_dir):
     space, _, _, boxes = flat(spark, sf_dir)
     return T.build(boxes, space).select("class_id", "depth")
 
 
-@query("WITH RECURSIVE " + ", ".join([Q.cells("ANTI", 2, 8), Q.cube(2), Q.boxes2(8), Q.tree2()]) + ", up AS (SELECT class_id AS ancestor, class_id FROM e UNION ALL SELECT e.parent_id, up.class_id FROM up JOIN e ON e.class_id = up.ancestor WHERE e.parent_id IS NOT NULL) SELECT ancestor, class_id FROM up")
+@query("WITH RECURSIVE " + ", ".join([Q.cells("ANTI", 2, 8), Q.cube(2), Q.boxes2(8), Q.tree()]) + ", up AS (SELECT class_id AS ancestor, class_id FROM e UNION ALL SELECT e.parent_id, up.class_id FROM up JOIN e ON e.class_id = up.ancestor WHERE e.parent_id IS NOT NULL) SELECT ancestor, class_id FROM up")
 def tree_closure(spark, sf_dir):
     space, _, _, boxes = flat(spark, sf_dir)
     return T.closure(T.build(boxes, space).select("class_id", "parent_id"))
 
 
-@query(w("ANTI", 2, 8, Q.cube(2), Q.boxes2(8), Q.tree2(), end="SELECT count(*) AS nodes, count(*) FILTER (WHERE class_id NOT IN (SELECT parent_id FROM e WHERE parent_id IS NOT NULL)) AS leaves FROM e"))
+@query(w("ANTI", 2, 8, Q.cube(2), Q.boxes2(8), Q.tree(), end="SELECT count(*) AS nodes, count(*) FILTER (WHERE class_id NOT IN (SELECT parent_id FROM e WHERE parent_id IS NOT NULL)) AS leaves FROM e"))
 def tree_sizes(spark, sf_dir):
     space, _, _, boxes = flat(spark, sf_dir)
     return M.sizes(boxes, T.build(boxes, space)).drop("depth")
@@ -403,6 +403,26 @@ def subspace_ratio(spark, sf_dir):
     return S.interesting(fwd, bwd, points, space, 0, measure=F.col("fwd") - 3 * F.col("bwd"))
 
 
+_PART = ("f AS (SELECT p_partkey AS key, CAST(p_size AS BIGINT) AS v1, CAST(round(p_retailprice * 100) AS BIGINT) AS v2, CAST(length(p_name) AS BIGINT) AS v3 FROM part), "
+         "r AS (SELECT " + ", ".join(f"min(v{i}) AS a{i}, max(v{i}) AS b{i}" for i in (1, 2, 3)) + " FROM f), "
+         "o AS (SELECT key, " + ", ".join(f"CAST(1 + ((v{i} - a{i}) * 6) // (b{i} - a{i} + 1) AS INTEGER) AS d{i}" for i in (1, 2, 3)) + " FROM f CROSS JOIN r), "
+         f"c AS (SELECT d1, d2, d3, count(*) AS num FROM o GROUP BY d1, d2, d3), s AS (SELECT d1, d2, d3, CAST(m.range AS INTEGER) AS mask FROM c CROSS JOIN range(1, 8) m), "
+         f"z AS (SELECT s.d1, s.d2, s.d3, mask, CAST(coalesce(sum(CASE WHEN {_masked(3, 's', 'c')} THEN num END), 0) AS BIGINT) AS fwd, CAST(coalesce(sum(CASE WHEN {_masked(3, 'c', 's')} THEN num END), 0) AS BIGINT) AS bwd FROM s CROSS JOIN c GROUP BY ALL)")
+
+
+@query("WITH " + _PART + " SELECT o.key AS qid, mask, fwd, bwd, fwd - bwd AS gap FROM o JOIN z USING (d1, d2, d3) WHERE fwd - bwd >= (SELECT count(*) FROM o) // 2")
+def subspace_niches(spark, sf_dir):
+    """Every part's niche subspaces (size, price, length of the name): those in which it is as good as at least half
+    of all parts more than are as good as it."""
+    rows = table(spark, sf_dir, "part").select(F.col("p_partkey").alias("key"), F.col("p_size").cast("long").alias("v1"), F.round(F.col("p_retailprice") * 100).cast("long").alias("v2"), F.length("p_name").cast("long").alias("v3"))
+    space = Space.fit(rows, ["v1", "v2", "v3"], 6)
+    objects = to_cells(rows, space, keep=["key"])
+    counts = cut(cell_counts(objects, space))
+    points = counts.select(F.col("cell_id").alias("qid"), *space.cols)  # parts of one cell share their answer
+    found = S.interesting(C.build(counts, space), C.build(counts, space, "backward"), points, space, (counts.agg(F.sum("num")).first()[0] or 0) // 2)
+    return objects.select(F.col("key").alias("part"), "cell_id").join(found, F.col("cell_id") == F.col("qid")).select(F.col("part").alias("qid"), "mask", "fwd", "bwd", "gap")
+
+
 @query(_subspace_sql("IND", 3, 6, _ONE, strict=True, select="qid, mask, fwd, bwd, fwd - bwd AS gap"))
 def subspace_strict(spark, sf_dir):
     space, counts, points, fwd, bwd = asked(spark, sf_dir)
@@ -446,7 +466,7 @@ def subspace_slice(spark, sf_dir):
     return S.slice_(cube, space, [0, 2])
 
 
-def grouped(spark, sf_dir, n=3, card=6):
+def grouped(spark, sf_dir, n=3, card=6, groups=GROUPS, each=EACH):
     rows = Gen.family(spark, sf_dir, "IND", n)
     line = table(spark, sf_dir, "lineitem")
     key = F.col("l_orderkey") * 7919 + F.col("l_partkey") * 104_729 + F.col("l_suppkey") * 31 + F.col("l_linenumber")
@@ -458,8 +478,8 @@ def grouped(spark, sf_dir, n=3, card=6):
     objects = to_cells(rows, space, keep=["key"])
     mine = objects.join(owner, "key").join(part, F.col("l_partkey") == F.col("p_partkey"))
     rank = F.row_number().over(Window.partitionBy("b").orderBy(Gen.hashed("key", 9), *space.cols))
-    pick = mine.withColumn("rn", rank).where(F.col("rn") <= EACH).select("b", *space.cols)
-    ask = spark.range(GROUPS).select(F.col("id").alias("qid"), (F.col("id") % 25).alias("A"), ((F.col("id") % 25 + 1 + F.col("id") * 7 % 24) % 25).alias("B"))
+    pick = mine.withColumn("rn", rank).where(F.col("rn") <= each).select("b", *space.cols)
+    ask = spark.range(groups).select(F.col("id").alias("qid"), (F.col("id") % 25).alias("A"), ((F.col("id") % 25 + 1 + F.col("id") * 7 % 24) % 25).alias("B"))
     ask = ask.select("qid", F.explode(F.array(F.struct(F.lit("A").alias("side"), F.col("A").alias("b")), F.struct(F.lit("B").alias("side"), F.col("B").alias("b")))).alias("x"))
     queries = ask.select("qid", "x.side", "x.b").join(pick, "b").select("qid", "side", *space.cols)
     return objects, space, cut(cell_counts(objects, space)), cut(queries)
@@ -588,6 +608,18 @@ def what_if(spark, sf_dir):
     return R.what_if(part, {"d1": 2, "d2": -3}, wishes, ["d1", "d2"], weight="num")
 
 
+@query("WITH b AS (SELECT p_brand, CAST(avg(p_size) * 1000 AS BIGINT) AS size, CAST(avg(p_retailprice) * 1000 AS BIGINT) AS price FROM part GROUP BY p_brand), "
+       "x AS (SELECT a.p_brand AS a_brand, b.p_brand AS b_brand, CAST(sign(a.size - b.size) AS INTEGER) AS cmp_size, CAST(sign(a.price - b.price) AS INTEGER) AS cmp_price FROM b a JOIN b ON a.p_brand < b.p_brand) "
+       "SELECT *, CASE WHEN cmp_size = 0 AND cmp_price = 0 THEN 'same' WHEN cmp_size <= 0 AND cmp_price <= 0 THEN 'a' WHEN cmp_size >= 0 AND cmp_price >= 0 THEN 'b' ELSE 'incomparable' END AS verdict FROM x")
+def compare_brands(spark, sf_dir):
+    """Mean size and price of the brands, compared dimension by dimension."""
+    mean = lambda c: F.round(F.avg(c) * 1000, 0).cast("long")
+    brands = cut(table(spark, sf_dir, "part").groupBy(F.col("p_brand").alias("brand")).agg(mean("p_size").alias("size"), mean("p_retailprice").alias("price")))
+    side = lambda k: brands.select(*[F.col(c).alias(f"{k}_{c}") for c in brands.columns])
+    met = side("a").join(F.broadcast(side("b")), F.col("a_brand") < F.col("b_brand"))  # a few dozen brands
+    return R.compared(met, ["size", "price"], "a", "b").select("a_brand", "b_brand", "cmp_size", "cmp_price", "verdict")
+
+
 @query("WITH " + Q.objects("COR", 3, 6) + " SELECT d1, " + ", ".join(f"{f}(d{i}) AS {n}_d{i}" for i in (2, 3) for n, f in (("lub", "min"), ("glb", "max"))) + " FROM o GROUP BY d1")
 def lub_glb(spark, sf_dir):
     objects, _, _ = placed(spark, sf_dir, "COR", 3, 6)
@@ -692,12 +724,21 @@ def build_work(spark, sf_dir):
 _LIES, _MEETS = f"g CROSS JOIN p WHERE {_ON}", f"k CROSS JOIN p WHERE {Q.value(3, 'u')} <= p.rhs AND p.rhs <= {Q.value(3, 'l')}"
 
 
-@query(w("COR", 3, 6, Q.cube(3), Q.boxes(3, 6), Q.planes(3, 6, PLANES), end=f"SELECT 'cells' AS store, count(*) AS examined FROM {_LIES} UNION ALL SELECT 'classes', count(*) FROM {_MEETS} "
-         f"UNION ALL SELECT 'scan', CAST(count(*) * (SELECT sum(num) FROM c) AS BIGINT) FROM {_LIES}"))
+@query(w("COR", 3, 6, Q.cube(3), Q.boxes(3, 6), Q.tree(3), Q.planes(3, 6, PLANES), end=f"SELECT 'cells' AS store, count(*) AS examined FROM {_LIES} UNION ALL SELECT 'classes', count(*) FROM {_MEETS} "
+         f"UNION ALL SELECT 'scan', CAST(count(*) * (SELECT sum(num) FROM c) AS BIGINT) FROM {_LIES} "
+         f"UNION ALL SELECT 'tree', count(*) FROM e LEFT JOIN k ON k.class_id = e.parent_id CROSS JOIN p WHERE e.parent_id IS NULL OR {Q.value(3, 'u')} < p.rhs"))
 def query_work(spark, sf_dir):
-    """What each store examines for a batch of planes: cells on them, classes that they cut, objects compared."""
+    """What each store examines for a batch of planes: cells on them, classes that they cut, nodes of the tree that the
+    descent visits, objects compared."""
     space, counts, _, boxes = flat(spark, sf_dir, "COR", 3, 6)
-    return M.plane_work(counts, boxes, Gen.planes(spark, space.cards, PLANES), space)
+    return M.plane_work(counts, boxes, T.build(boxes, space), cut(Gen.planes(spark, space.cards, PLANES)), space)
+
+
+@query(w("COR", 3, 6, Q.cube(3), Q.boxes(3, 6), end="SELECT count(*) AS classes, CAST(216 AS BIGINT) AS cells, count(*) / 216.0::DOUBLE AS ratio, count(*) * 8 / (216 * 4.0::DOUBLE) AS stored_ratio FROM k"))
+def compression(spark, sf_dir):
+    """Classes over cells, and the same in values stored."""
+    space, _, cube, boxes = flat(spark, sf_dir, "COR", 3, 6)
+    return M.compression(cube, boxes, space.n)
 
 
 def _ratio_sql(cases):

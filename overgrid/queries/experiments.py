@@ -12,16 +12,26 @@ from ..operators import relation as R
 from ..operators import subspace as S
 from ..operators import tree as T
 from ..operators.points import cell_counts, to_cells
+from ..operators.tree_index import TreeIndex
 from ..plans import choose, workloads
 from ..plans import metrics as M
 from ..plans.stages import cut
 from ..sources import generate as Gen
 from ..sources.tables import table
 from ..space import Space
-from .core import grouped, placed, stored
+from . import sqltext as Q
+from .core import _ratio_sql, _work_sql, grouped, placed, stored
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
+_F, _S = ("COR", "ANTI", "IND"), (0.02, 0.2, 0.6, 1.0)
+SQL["workload_notebooks"] = ("WITH n(model, weight, price) AS (VALUES ('A1', 2.0::DOUBLE, 2500), ('A2', 1.6, 2700), ('A3', 2.2, 2200), ('B4', 1.9, 2400), ('B5', 2.8, 2100), ('B6', 1.7, 2850)) "
+                             "SELECT * FROM n a WHERE NOT EXISTS (SELECT 1 FROM n b WHERE b.weight <= a.weight AND b.price <= a.price AND (b.weight < a.weight OR b.price < a.price))")
+for _label, _cases in (("by_dims", [(name, n, 1.0) for name in _F for n in (2, 3, 4, 5)]), ("by_points", [(name, 4, share) for name in _F for share in _S])):
+    SQL[f"workload_ratio_{_label}"] = (f"SELECT 'ratio_{_label}' AS workload, family, dims, 6 AS card, objects, 'box' AS measure, classes / CAST(cells AS DOUBLE) AS value FROM ({_ratio_sql(_cases)})")
+SQL["workload_skipped_work"] = " UNION ALL ".join(
+    "SELECT * FROM (WITH " + Q.cells(name, n, card).rsplit(", g AS", 1)[0] + f" SELECT 'skipped_work' AS workload, family, dims, {card} AS card, CAST((SELECT sum(num) FROM c) AS BIGINT) AS objects, 'skipped' AS measure, (full_updates - pruned_updates) / CAST(full_updates AS DOUBLE) AS value FROM ({_work_sql(name, n, card)}))"
+    for name in _F for n, card in [(3, 6), (4, 6), (5, 6), (6, 6), (4, 4), (4, 6), (4, 8)])
 
 for _name in ("ratio_by_dims", "ratio_by_points", "skipped_work", "builders", "stores", "builders_by_dims", "builders_by_points", "builders_by_card"):
     QUERIES[f"workload_{_name}"] = lambda spark, sf_dir, which=_name: workloads.run(spark, sf_dir, which)
@@ -34,9 +44,10 @@ def workload_notebooks(spark, sf_dir):
 
 
 def workload_store_choice(spark, sf_dir):
-    """Which store the planner takes for one and for ten thousand queries of each kind."""
-    objects = table(spark, sf_dir, "lineitem").count()
-    stats = choose.Stats(objects, min(objects, 1_000), 1_000, 900)
+    """Which store the planner takes for one and for ten thousand queries of each kind, by counts of the real cube."""
+    _, space, counts, cube = stored(spark, sf_dir, "IND", 3, 6)
+    occupied, total = counts.agg(F.count("*"), F.coalesce(F.sum("num"), F.lit(0))).first()
+    stats = choose.Stats(total, occupied, space.size, K.compress(cube, space).count())
     rows = [(kind, q, choose.choose(stats, q, kind)) for kind in ("plane", "subspace", "group") for q in (1, 10_000)]
     return spark.createDataFrame(rows, "kind string, queries int, store string")
 
@@ -48,40 +59,65 @@ def workload_synthetic(spark, sf_dir):
 
 
 def _timed(spark, workload, name, space, objects, cases):
-    rows = [(workload, name, space.n, space.cards[0], objects, store, M.timed(make, 1, 0)) for store, make in cases]
+    rows = [(workload, name, space.n, space.cards[0], objects, store, M.timed(make, 1, 1)) for store, make in cases]
     return spark.createDataFrame(rows, workloads.SCHEMA)
 
 
-def workload_plane_times(spark, sf_dir, n=3, card=6, queries=200):
-    """Seconds of a batch of random planes on the class tree, the classes, the cells and all objects."""
+def plane_stores(spark, sf_dir, n, card, queries):
+    """A batch of random planes on each store: name -> what makes the answer."""
     objects, space, counts, cube = stored(spark, sf_dir, "IND", n, card)
     boxes = cut(K.compress(cube, space))
-    edges, planes = cut(T.build(boxes, space)), cut(Gen.planes(spark, space.cards, queries))
-    cases = [("tree", lambda: P.by_tree_best(boxes, edges, planes, space)), ("classes", lambda: P.by_classes(boxes, planes, space)),
-             ("cells", lambda: P.by_cells(cube, planes, space)), ("solving", lambda: P.by_solving(cube, planes, space)), ("scan", lambda: P.naive(planes, objects, space))]
-    return _timed(spark, "plane_times", "IND", space, counts.agg(F.sum("num")).first()[0] or 0, cases)
+    planes = cut(Gen.planes(spark, space.cards, queries))
+    index = TreeIndex.of(boxes, T.build(boxes, space), space)
+    objects = cut(objects)
+    return space, counts, {"tree": lambda: P.by_tree_best(boxes, None, planes, space, index), "classes": lambda: P.by_classes(boxes, planes, space), "cells": lambda: P.by_cells(cube, planes, space),
+                           "solving": lambda: P.by_solving(cube, planes, space), "scan": lambda: P.naive(planes, objects, space)}
 
 
-def workload_subspace_times(spark, sf_dir, n=3, card=6, queries=200):
-    """Seconds of all subspaces of random points on the class tree, the classes, the cells and all objects."""
+def subspace_stores(spark, sf_dir, n, card, queries):
+    """All subspaces of random points on each store."""
     objects, space, counts = placed(spark, sf_dir, "IND", n, card)
+    objects = cut(objects.withColumn("num", F.lit(1).cast("long")))
     cubes = [cut(C.build(counts, space, side)) for side in ("forward", "backward")]
     boxes = [cut(K.compress(c, space)) for c in (cubes[0], C.build(S.mirrored(counts, space), space))]
     edges = [cut(T.build(b, space)) for b in boxes]
     points = cut(S.all_masks(Gen.query_points(objects, space.cols, queries), space))
-    cases = [("tree", lambda: S.counts_from_classes(*boxes, points, space, "tree", *edges)), ("classes", lambda: S.counts_from_classes(*boxes, points, space)),
-             ("cells", lambda: S.counts(*cubes, points, space)), ("scan", lambda: S.naive(objects.withColumn("num", F.lit(1).cast("long")), points, space))]
-    return _timed(spark, "subspace_times", "IND", space, counts.agg(F.sum("num")).first()[0] or 0, cases)
+    return space, counts, {"tree": lambda: S.counts_from_classes(*boxes, points, space, "tree", *edges), "classes": lambda: S.counts_from_classes(*boxes, points, space),
+                           "cells": lambda: S.counts(*cubes, points, space), "scan": lambda: S.naive(objects, points, space)}
 
 
-def workload_group_times(spark, sf_dir):
-    """Seconds of a batch of group comparisons on the class tree, the classes, the cells and by tests of objects."""
-    objects, space, counts, asked = grouped(spark, sf_dir)
+def group_stores(spark, sf_dir, n, card, queries, each):
+    """A batch of group comparisons on each store."""
+    objects, space, counts, asked = grouped(spark, sf_dir, n, card, queries, each)
     boxes = cut(K.compress(C.build(counts, space), space))
-    edges = cut(T.build(boxes, space))
-    cases = [("tree", lambda: G.by_tree(boxes, edges, asked, space)), ("classes", lambda: G.by_classes(boxes, asked, space)),
-             ("cells", lambda: G.batch(counts, asked, space)), ("scan", lambda: G.naive(objects, asked, space))]
-    return _timed(spark, "group_times", "IND", space, counts.agg(F.sum("num")).first()[0] or 0, cases)
+    objects, index = cut(objects), TreeIndex.of(boxes, T.build(boxes, space), space)
+    return space, counts, {"tree": lambda: G.by_tree(boxes, None, asked, space, index), "classes": lambda: G.by_classes(boxes, asked, space),
+                           "cells": lambda: G.batch(counts, asked, space), "scan": lambda: G.naive(objects, asked, space)}
+
+
+def _times(workload, make, *sizes, dims=(3, 4, 5), card=6):
+    def run(spark, sf_dir):
+        out = None
+        for n in dims:
+            space, counts, stores = make(spark, sf_dir, n, card, *sizes)
+            rows = _timed(spark, workload, "IND", space, counts.agg(F.sum("num")).first()[0] or 0, stores.items())
+            out = rows if out is None else out.unionByName(rows)
+        return out
+
+    run.__name__ = f"workload_{workload}"
+    return run
+
+
+workload_plane_times = _times("plane_times", plane_stores, 200)
+workload_subspace_times = _times("subspace_times", subspace_stores, 100)
+workload_group_times = _times("group_times", group_stores, 20, 10)
+
+
+def workload_plan_cost(spark, sf_dir):
+    """Exchanges and bytes moved, broadcast and spilled by each builder."""
+    _, space, counts = placed(spark, sf_dir, "COR", 4, 6)
+    rows = [(b, k, v) for b in ("full", "pruned", "blocked", "compressed") for k, v in M.plan_cost(C.build(counts, space, builder=b)).items()]
+    return spark.createDataFrame(rows, "builder string, measure string, value long")
 
 
 def workload_real_tables(spark, sf_dir):
@@ -100,4 +136,4 @@ def workload_real_tables(spark, sf_dir):
 
 
 QUERIES |= {f.__name__: f for f in (workload_notebooks, workload_store_choice, workload_synthetic,
-                                       workload_plane_times, workload_subspace_times, workload_group_times, workload_real_tables)}
+                                       workload_plane_times, workload_subspace_times, workload_group_times, workload_plan_cost, workload_real_tables)}

@@ -100,9 +100,10 @@ def boxes2(card: int) -> str:
             f"k AS (SELECT CAST(min(d1) - 1 AS BIGINT) * {card} + u2 - 1 AS class_id, min(d1) AS u1, u2, max(d1) AS l1, any_value(l2) AS l2, any_value(dn) AS dn FROM b3 GROUP BY u2, isl)")
 
 
-def tree2() -> str:
+def tree(n: int = 2) -> str:
     """CTE e(class_id, parent_id) over k."""
-    return "e AS (SELECT n.class_id, max(m.class_id) AS parent_id FROM k n LEFT JOIN k m ON m.u1 <= n.u1 AND m.u2 <= n.u2 AND m.class_id < n.class_id GROUP BY n.class_id)"
+    above = " AND ".join(f"m.u{i} <= n.u{i}" for i in range(1, n + 1))
+    return f"e AS (SELECT n.class_id, max(m.class_id) AS parent_id FROM k n LEFT JOIN k m ON {above} AND m.class_id < n.class_id GROUP BY n.class_id)"
 
 
 def boxes(n: int, card: int, merge: str = "box", src: str = "q", name: str = "k") -> str:
