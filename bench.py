@@ -13,12 +13,9 @@ from pyspark.sql import SparkSession
 
 from overgrid.operators import classes as K
 from overgrid.operators import cube as C
-from overgrid.operators import group as G
-from overgrid.operators import plane as P
-from overgrid.operators import subspace as S
 from overgrid.operators.points import cell_counts, to_cells
 from overgrid.plans.stages import cut
-from overgrid.queries.core import grouped
+from overgrid.queries import experiments as E
 from overgrid.sources import generate as Gen
 from overgrid.space import Space
 
@@ -40,26 +37,29 @@ def main() -> None:
         took[name] = round(time.perf_counter() - start, 3)
 
     made = {}
-    for name, n, card in (("IND", 5, 10), ("COR", 5, 10), ("IND", 4, 10), ("IND", 3, 50)):
+    for name, n, card in (("IND", 5, 10), ("COR", 5, 10), ("IND", 4, 10), ("IND", 3, 50), ("COR", 6, 8), ("ANTI", 6, 8)):
         rows = Gen.family(spark, SF_DIR, name, n)
         space = Space.fit(rows, [f"v{i + 1}" for i in range(n)], card)
         timed(f"cells_{name}_n{n}_card{card}", lambda rows=rows, space=space: cell_counts(to_cells(rows, space), space))
-        made[name, n, card] = rows, space, cut(cell_counts(to_cells(rows, space), space))
-    for name, n, card in (("IND", 5, 10), ("COR", 5, 10), ("IND", 3, 50)):
-        _, space, counts = made[name, n, card]
-        for builder in ("full", "pruned", "blocked"):
+        made[name, n, card] = space, cut(cell_counts(to_cells(rows, space), space))
+    for (name, n, card), (space, counts) in made.items():
+        for builder in ("full", "blocked", "pruned"):
             timed(f"build_{builder}_{name}_n{n}_card{card}", lambda b=builder, c=counts, s=space: C.build(c, s, builder=b))
-    rows, space, counts = made["IND", 4, 10]
-    fwd, bwd = cut(C.build(counts, space)), cut(C.build(counts, space, "backward"))
-    boxes = cut(K.compress(fwd, space))
+    space, counts = made["IND", 4, 10]
+    fwd = cut(C.build(counts, space))
     timed("compress_IND_n4_card10", lambda: K.compress(fwd, space))
-    planes = cut(Gen.planes(spark, space.cards, BATCH))
-    timed("planes_10000_cells", lambda: P.by_solving(fwd, planes, space))
-    timed("planes_10000_classes", lambda: P.by_classes(boxes, planes, space))
-    points = cut(Gen.query_points(to_cells(rows, space, keep=["key"]), space.cols, BATCH))
-    timed("points_10000_all_subspaces", lambda: S.all_subspaces(fwd, bwd, points, space))
-    _, gspace, cells, queries = grouped(spark, SF_DIR)
-    timed("groups_batch", lambda: G.batch(cells, queries, gspace))
+    # batches of queries by dimensions: the class tree, the cells, and a scan of all objects, which takes a part of the
+    # batch that its name gives
+    for n in (3, 4, 5):
+        stores = E.plane_stores(spark, SF_DIR, n, 6, BATCH, 20)[2]
+        for store, count in (("tree", BATCH), ("cells", BATCH), ("solving", BATCH), ("scan", 20)):
+            timed(f"planes_{count}_{store}_n{n}", stores[store])
+        stores = E.subspace_stores(spark, SF_DIR, n, 6, BATCH, 5)[2]
+        for store, count in (("tree", BATCH), ("cells", BATCH), ("scan", 5)):
+            timed(f"points_{count}_{store}_n{n}", stores[store])
+        stores = E.group_stores(spark, SF_DIR, n, 6, BATCH, 100, 2, 1_000)[2]
+        for store, count in (("tree", BATCH), ("cells", 1_000), ("scan", 2)):
+            timed(f"groups_{count}_{store}_n{n}", stores[store])
     try:
         from overgrid.llm import registry
     except ImportError:

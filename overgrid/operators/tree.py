@@ -45,11 +45,11 @@ def closure(edges: DataFrame) -> DataFrame:
     return reach
 
 
-def locate(points: DataFrame, classes: DataFrame, space: Space, how: str = "contain", edges: DataFrame | None = None, key: str = "qid") -> DataFrame:
+def locate(points: DataFrame, classes: DataFrame, space: Space, how: str = "contain", edges: DataFrame | TreeIndex | None = None, key: str = "qid") -> DataFrame:
     """qid, class_id, dn of the class of each point. ``contain``: the box that holds it; ``min``: the least count
     among dominating corners; ``cell``: equi-join with the expanded boxes; ``tree``: descent from the root through
-    dominating corners with all branches kept, until a box holds the point, in a broadcast index or, where the tree
-    is too large for that, by joins a level at a time."""
+    dominating corners with all branches kept, until a box holds the point, in a broadcast index (``edges`` may be
+    one) or, where the tree is too large for that, by joins a level at a time."""
     ids = range(1, space.n + 1)
     pts = points.select(key, *space.cols)
     if how == "contain":
@@ -61,7 +61,7 @@ def locate(points: DataFrame, classes: DataFrame, space: Space, how: str = "cont
         return best.select(key, (-F.col("m.c")).alias("class_id"), F.col("m.dn").alias("dn"))
     if how == "cell":
         return pts.withColumn("cell_id", space.encode()).join(expand(classes, space), "cell_id").select(key, "class_id", "dn")
-    index = TreeIndex.of(classes, edges, space)
+    index = edges if isinstance(edges, TreeIndex) else TreeIndex.of(classes, edges, space)
     if index is not None:
         return located(index, pts, space, key)
     nodes = cut(classes.join(edges.select("class_id", "parent_id"), "class_id"))

@@ -63,36 +63,38 @@ def _timed(spark, workload, name, space, objects, cases):
     return spark.createDataFrame(rows, workloads.SCHEMA)
 
 
-def plane_stores(spark, sf_dir, n, card, queries):
-    """A batch of random planes on each store: name -> what makes the answer."""
+def plane_stores(spark, sf_dir, n, card, queries, scanned=None):
+    """A batch of random planes on each store: name -> what makes the answer; the scan may get fewer of them."""
     objects, space, counts, cube = stored(spark, sf_dir, "IND", n, card)
     boxes = cut(K.compress(cube, space))
     planes = cut(Gen.planes(spark, space.cards, queries))
     index = TreeIndex.of(boxes, T.build(boxes, space), space)
     objects = cut(objects)
     return space, counts, {"tree": lambda: P.by_tree_best(boxes, None, planes, space, index), "classes": lambda: P.by_classes(boxes, planes, space), "cells": lambda: P.by_cells(cube, planes, space),
-                           "solving": lambda: P.by_solving(cube, planes, space), "scan": lambda: P.naive(planes, objects, space)}
+                           "solving": lambda: P.by_solving(cube, planes, space), "scan": lambda: P.naive(planes.where(F.col("qid") < (scanned or queries)), objects, space)}
 
 
-def subspace_stores(spark, sf_dir, n, card, queries):
+def subspace_stores(spark, sf_dir, n, card, queries, scanned=None):
     """All subspaces of random points on each store."""
     objects, space, counts = placed(spark, sf_dir, "IND", n, card)
     objects = cut(objects.withColumn("num", F.lit(1).cast("long")))
     cubes = [cut(C.build(counts, space, side)) for side in ("forward", "backward")]
     boxes = [cut(K.compress(c, space)) for c in (cubes[0], C.build(S.mirrored(counts, space), space))]
-    edges = [cut(T.build(b, space)) for b in boxes]
+    index = [TreeIndex.of(b, T.build(b, space), space) for b in boxes]
     points = cut(S.all_masks(Gen.query_points(objects, space.cols, queries), space))
-    return space, counts, {"tree": lambda: S.counts_from_classes(*boxes, points, space, "tree", *edges), "classes": lambda: S.counts_from_classes(*boxes, points, space),
-                           "cells": lambda: S.counts(*cubes, points, space), "scan": lambda: S.naive(objects, points, space)}
+    few = points if scanned is None else cut(S.all_masks(Gen.query_points(objects, space.cols, scanned), space))
+    return space, counts, {"tree": lambda: S.counts_from_classes(*boxes, points, space, "tree", *index), "classes": lambda: S.counts_from_classes(*boxes, points, space),
+                           "cells": lambda: S.counts(*cubes, points, space), "scan": lambda: S.naive(objects, few, space)}
 
 
-def group_stores(spark, sf_dir, n, card, queries, each):
+def group_stores(spark, sf_dir, n, card, queries, each, scanned=None, on_cells=None):
     """A batch of group comparisons on each store."""
     objects, space, counts, asked = grouped(spark, sf_dir, n, card, queries, each)
     boxes = cut(K.compress(C.build(counts, space), space))
     objects, index = cut(objects), TreeIndex.of(boxes, T.build(boxes, space), space)
+    first = lambda k: asked if k is None else asked.where(F.col("qid") < k)
     return space, counts, {"tree": lambda: G.by_tree(boxes, None, asked, space, index), "classes": lambda: G.by_classes(boxes, asked, space),
-                           "cells": lambda: G.batch(counts, asked, space), "scan": lambda: G.naive(objects, asked, space)}
+                           "cells": lambda: G.batch(counts, first(on_cells), space), "scan": lambda: G.naive(objects, first(scanned), space)}
 
 
 def _times(workload, make, *sizes, dims=(3, 4, 5), card=6):
