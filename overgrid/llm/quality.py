@@ -16,7 +16,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_ROWS, encoded_texts, pass_ranges, ship, trim
+from .common import BROADCAST_ROWS, encoded_texts, free_name, pass_ranges, ship, trim
 from .pretokens import span_hashes
 
 TRIGRAMS, SHAPES = 2_048, 512
@@ -127,9 +127,8 @@ def fit(docs: DataFrame, labels: DataFrame, target: str = "quality", id_col: str
                 yield pd.DataFrame({"h": part["__h"].array, "id": part["__id"].astype(str).array, "y": part["__y"].astype(float).array, "v": [v.tobytes() for v in made]})
             trim()
 
-    got = rows.mapInPandas(vectors, "h long, id string, y double, v binary").toPandas()
-    got = got.sort_values(["h", "id"]).drop_duplicates("h")
-    got = got.iloc[:most]
+    made = rows.mapInPandas(vectors, "h long, id string, y double, v binary").groupBy("h").agg(F.min(F.struct("id", "y", "v")).alias("x"))
+    got = made.select("h", "x.y", "x.v").orderBy("h").limit(most).toPandas()  # one row a text, ``most`` at most
     terms = np.frombuffer(b"".join(got["v"]), "<f2").reshape(len(got), -1).astype(np.float32) if len(got) else np.zeros((0, TRIGRAMS + SHAPES), np.float32)
     return Neighbours(terms, got["y"].to_numpy(np.float32))
 
@@ -148,11 +147,15 @@ def score_column(docs: DataFrame, model: Neighbours, text_col: str = "text") ->
 
 
 def quality_scores(docs: DataFrame, labels: DataFrame, least: float = 0.3) -> DataFrame:
-    """One row per document row: doc_id, held_out, score, predicted. Without any label the score is 0.5."""
+    """One row per document row: doc_id, held_out, score, predicted. Without any label the score is 0.5. Null and
+    empty texts get the score of an empty text, rows that repeat the same score; a null id is not held out; an empty
+    table gives an empty result."""
     scored = docs.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), score_column(docs, fit(docs, labels)).alias("score"))
     return scored.withColumn("predicted", F.when(F.col("score") >= least, 1).otherwise(0))
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, least: float = 0.3) -> DataFrame:
-    """``docs`` without those that score below ``least``; all columns stay."""
-    return docs.withColumn("__score", score_column(docs, fit(docs, labels))).where(F.col("__score") >= least).drop("__score")
+    """``docs`` without those that score below ``least``; all columns stay. Rows that repeat go or stay together; an
+    empty table stays empty."""
+    score = free_name(docs, "__score")
+    return docs.withColumn(score, score_column(docs, fit(docs, labels))).where(F.col(score) >= least).drop(score)

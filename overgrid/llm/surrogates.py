@@ -4,7 +4,8 @@ Entities (mail addresses, phone numbers, card numbers, IPv4 addresses, secrets i
 are found by one pattern and replaced by keyed surrogates of the same kind: digits stand for digits and
 letters for letters of the same script and case, separators stay, card numbers keep their check digit's
 validity, names keep the gender that the title tells. An entity's normal form alone decides its surrogate,
-so mentions of one entity stay mentions of one entity. All distinct entities are compared: where two would
+so mentions of one entity stay mentions of one entity. A name's last word and the words before it are entities of
+their own, so that a person is still the same where only the family name is given. All distinct entities are compared: where two would
 get one surrogate, or a surrogate equals a real entity, the later one draws again until none is left. After
 some draws each further one is a character or syllable longer, so that a crowded format never runs out of values.
 """
@@ -30,6 +31,7 @@ KINDS = {
     "name": rf"(?<!\p{{L}})(?:{MALE_TITLES}|{FEMALE_TITLES})\.?(?: {WORD})++",
 }
 PATTERN = "|".join(f"(?:{p})" for p in KINDS.values())
+TITLED = rf"^(?:{MALE_TITLES}|{FEMALE_TITLES})\.? "
 #: Only texts with one of these can hold an entity; the full pattern runs over those alone.
 HINT = rf"[0-9@]|(?:{MALE_TITLES}|{FEMALE_TITLES})\.? \p{{Lu}}"
 
@@ -100,10 +102,15 @@ def _kind(raw: Column) -> Column:
 def _normal(kind: Column, raw: Column) -> Column:
     """What mentions of one entity have in common: case and punctuation don't count; a title does not either."""
     return (F.when(kind.isin("card", "phone"), F.regexp_replace(raw, "[^0-9]", ""))
-            .when(kind == "name", F.concat(_gender(raw), F.lit(":"), F.lower(F.regexp_replace(raw, r"^\S+ ", ""))))
+            .when(kind == "name", F.lower(F.regexp_replace(raw, TITLED, "")))
             .otherwise(F.lower(raw)))
 
 
+def _normal_of(kind: Column, normal: Column, surrogate: Column) -> Column:
+    """The normal form that a surrogate would have as an entity; given names carry their gender in front."""
+    return F.when(kind == "given", F.concat(F.substring(normal, F.lit(1), F.lit(2)), F.lower(surrogate))).otherwise(_normal(kind, surrogate))
+
+
 def _gender(raw: Column) -> Column:
     return F.when(raw.rlike(f"^(?:{FEMALE_TITLES})\\b"), F.lit("f")).otherwise(F.lit("m"))
 
@@ -127,17 +134,20 @@ def _surrogate(kind: Column, raw: Column, normal: Column, attempt: Column, key:
     ip = F.concat_ws(".", *[octet(i) for i in range(4)])
     digits = F.regexp_replace(raw, "[^0-9]", "")
     card = _last_digit_set(_redrawn(F.concat(raw, zeros), stream), _luhn_sum(digits) % 10 == 0)
-    title = F.regexp_extract(raw, r"^\S+", 0)
-    names = []
+    title = F.regexp_extract(raw, TITLED, 0)
+    families, givens = [], []
     for script in ("latin", "cyrillic"):
-        given = F.when(_gender(raw) == "f", _at(GIVEN[script]["f"], _byte(stream, F.lit(0)))).otherwise(_at(GIVEN[script]["m"], _byte(stream, F.lit(0))))
         syllable = lambda i: _at(SYLLABLES[script], _byte(stream, i))  # noqa: B023, E731
         added = F.when(more > 0, F.array_join(F.transform(F.sequence(F.lit(5), more + 4), syllable), "")).otherwise("")
-        family = F.initcap(F.concat(*[syllable(F.lit(i)) for i in range(1, 5)], added))
-        names.append(F.when(raw.rlike(r"^\S+ \S+ "), F.concat_ws(" ", title, given, family)).otherwise(F.concat_ws(" ", title, family)))
-    name = F.when(raw.rlike(r"\p{IsCyrillic}"), names[1]).otherwise(names[0])
+        families.append(F.initcap(F.concat(*[syllable(F.lit(i)) for i in range(1, 5)], added)))
+        given = F.when(normal.startswith("f:"), _at(GIVEN[script]["f"], _byte(stream, F.lit(0)))).otherwise(_at(GIVEN[script]["m"], _byte(stream, F.lit(0))))
+        givens.append(F.concat(given, added))
+    cyrillic, shout = raw.rlike(r"\p{IsCyrillic}"), raw.rlike(rf"^(?:{TITLED[1:]})?\p{{Lu}}[\p{{Lu}}\p{{M}}'’ .-]+$")
+    cased = lambda x: F.when(shout, F.upper(x)).otherwise(x)
+    name = F.concat(title, cased(F.when(cyrillic, families[1]).otherwise(families[0])))
+    given = cased(F.when(cyrillic, givens[1]).otherwise(givens[0]))
     return (F.when(kind == "email", email).when(kind == "phone", phone).when(kind == "ip", ip).when(kind == "card", card)
-            .when(kind == "secret", _redrawn(F.concat(raw, zeros), stream, hexa=True)).when(kind == "name", name))
+            .when(kind == "secret", _redrawn(F.concat(raw, zeros), stream, hexa=True)).when(kind == "name", name).when(kind == "given", given))
 
 
 def _entities(df: DataFrame, text_col: str) -> DataFrame:
@@ -158,7 +168,7 @@ def redraws(entities: DataFrame, key: str) -> DataFrame:
     all_ = cut(entities.groupBy("kind", "normal").agg(F.min("raw").alias("raw")).withColumn("attempt", F.lit(0)).withColumn("kept", F.lit(None).cast("string")))
     real = all_.select(F.col("kind").alias("k"), F.col("normal").alias("n"))
     while True:
-        new = _normal(F.col("kind"), _surrogate(F.col("kind"), F.col("raw"), F.col("normal"), F.col("attempt"), key))
+        new = _normal_of(F.col("kind"), F.col("normal"), _surrogate(F.col("kind"), F.col("raw"), F.col("normal"), F.col("attempt"), key))
         drawn = all_.withColumn("sur", F.when(F.col("kept").isNull(), new).otherwise(F.col("kept")))
         rank = F.row_number().over(Window.partitionBy("kind", "sur").orderBy("attempt", "normal"))
         drawn = drawn.withColumn("rank", rank).join(real, (F.col("kind") == F.col("k")) & (F.col("sur") == F.col("n")), "left")
@@ -180,13 +190,22 @@ def pseudonymise(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     gaps = F.split("text", PATTERN, -1)
     parts = F.arrays_zip(gaps.alias("gap"), F.col("__ents").alias("raw"))
     rows = docs.where(holds).select("doc_id", "row", F.posexplode(parts).alias("at", "x")).select("doc_id", "row", "at", "x.gap", "x.raw")
-    rows = rows.withColumn("kind", _kind(F.col("raw"))).withColumn("normal", _normal(F.col("kind"), F.col("raw")))
+    rows = rows.withColumn("kind", _kind(F.col("raw"))).withColumn("gap", F.coalesce("gap", F.lit("")))
+    raw, title = F.col("raw"), F.regexp_extract("raw", TITLED, 0)
+    words = F.regexp_replace("raw", TITLED, "")
+    first, last = F.regexp_extract(words, r"^(.*) \S+$", 1), F.regexp_extract(words, r"(\S+)$", 1)
+    part = lambda kind, normal, what, before: F.struct(kind.alias("kind"), normal.alias("normal"), what.alias("raw"), before.alias("before"))
+    family = lambda before: part(F.lit("name"), _normal(F.lit("name"), last), last, before)
+    given = part(F.lit("given"), F.concat(_gender(raw), F.lit(":"), F.lower(first)), first, F.concat("gap", title))
+    named = F.when(first == "", F.array(family(F.concat("gap", title)))).otherwise(F.array(given, family(F.lit(" "))))
+    parts = F.when(F.col("kind") == "name", named).otherwise(F.array(part(F.col("kind"), _normal(F.col("kind"), raw), raw, F.col("gap"))))
+    rows = rows.select("doc_id", "row", "at", F.posexplode(parts).alias("of", "x")).select("doc_id", "row", "at", "of", "x.*")
     again = redraws(rows.where(F.col("raw").isNotNull()).select("kind", "normal", "raw"), key)
     rows = rows.join(small(cut(again)), ["kind", "normal"], "left")
     sur = _surrogate(F.col("kind"), F.col("raw"), F.col("normal"), F.coalesce(F.col("attempt"), F.lit(0)), key)
-    rows = rows.select("doc_id", "row", "kind", F.struct("at", F.concat(F.coalesce("gap", F.lit("")), F.coalesce(sur, F.lit(""))).alias("piece")).alias("piece"))
+    rows = rows.select("doc_id", "row", "kind", F.struct("at", "of", F.concat("before", F.coalesce(sur, F.lit(""))).alias("piece")).alias("piece"))
     counts = [F.count_if(F.col("kind") == k).alias(f"n_{k}") for k in KINDS]
-    done = rows.groupBy("row").agg(F.first("doc_id").alias("doc_id"), F.sort_array(F.collect_list("piece")).alias("pieces"), F.count("kind").alias("n_entities"), *counts)
+    done = rows.groupBy("row").agg(F.first("doc_id").alias("doc_id"), F.sort_array(F.collect_list("piece")).alias("pieces"), F.count_if(F.col("kind") != "given").alias("n_entities"), *counts)
     done = done.select("doc_id", F.array_join(F.transform("pieces", lambda p: p["piece"]), "").alias("text"), "n_entities", *[f"n_{k}" for k in KINDS])
     zero = [F.lit(0).cast("long").alias(c) for c in ["n_entities", *[f"n_{k}" for k in KINDS]]]
     return docs.where(~holds).select("doc_id", "text", *zero).unionByName(done)

@@ -118,6 +118,23 @@ def test_near_edges(spark, awkward):
     assert left.columns == awkward.columns and {2} & {r.doc_id for r in left.collect()} == set()
 
 
+def test_near_groups_of_a_hot_band(spark):
+    rng = random.Random(12)
+    frame = [f"w{k}" for k in range(400)]
+    def copy():  # one large family of near copies, another with half of its words in common
+        own = list(frame) if rng.random() < 0.7 else frame[:200] + [f"v{k}" for k in range(200)]
+        for _ in range(rng.randint(0, 14)):
+            own[rng.randrange(400)] = f"x{rng.randint(0, 10**6)}"
+        return " ".join(own)
+    texts = {i: copy() for i in range(250)} | {300 + i: "alone " + copy()[: 40 * i] for i in range(20)}
+    expected, _ = linked_components(texts)
+    rows = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in near_dedup.near_groups(rows).collect()}
+    assert got == expected
+    kept = near_dedup.keep_one_of_each(rows.withColumn("__key", F.lit(1)))
+    assert kept.columns == ["doc_id", "text", "__key"] and {r.doc_id for r in kept.collect()} == set(expected.values())
+
+
 def test_components_of_paths_and_stars(spark):
     edges = [(i, i + 1) for i in range(40)] + [(100, 101 + i) for i in range(30)] + [(300 + i, 299) for i in range(5)] + [(7, 7)]
     got = {r.node: r.label for r in near_dedup.components(spark.createDataFrame(edges, "a long, b long")).collect()}
@@ -195,6 +212,30 @@ def test_suffix_groups(letters, n, depth):
         assert a <= b and common[k] == same
 
 
+def test_repeated_words(spark):
+    rng = random.Random(8)
+    base = [rng.choice("abcdefgh") * rng.randint(1, 3) for _ in range(60)]
+    texts = []
+    for _ in range(60):
+        a, n = rng.randint(0, 50), rng.randint(0, 25)
+        texts.append("  ".join([*(str(rng.random()) for _ in range(rng.randint(0, 9))), *base[a : a + n], *(str(rng.random()) for _ in range(3))]).upper() + "\n")
+    texts += [None, "", "x " * 30, texts[3]]
+    words = [(t or "").lower().split() for t in texts]
+    seen = collections.Counter(tuple(w[p : p + 9]) for w in words for p in range(len(w) - 8))
+    expected = []
+    for w in words:
+        hit = {p + k for p in range(len(w) - 8) if seen[tuple(w[p : p + 9])] > 1 for k in range(9)}
+        expected.append(len(hit))
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    for split in (suffix_dedup.SPLIT, 2):
+        old, suffix_dedup.SPLIT = suffix_dedup.SPLIT, split
+        try:
+            got = {r.doc_id: r.n_repeated_words for r in suffix_dedup.remove_repeats(rows, words=9).collect()}
+        finally:
+            suffix_dedup.SPLIT = old
+        assert [got[i] for i in range(len(texts))] == expected
+
+
 # sharding --------------------------------------------------------------------------------------------------
 
 def test_shards(spark, awkward):
@@ -217,12 +258,59 @@ def test_shuffle_is_uniform(spark):
             where[r.id, r.shard] += 1
     assert min(where.values()) >= 3 and max(where.values()) <= 26  # 40 / 3 expected
     sent, taken = np.array([5, 0, 7]), np.array([4, 4, 4])
-    matrix = np.array(list(sharding.communication_matrix(sent, taken, 1)))
+    matrix = np.array([sharding.matrix_row(sent, taken, p, 1) for p in range(3)])
     assert (matrix.sum(1) == sent).all() and (matrix.sum(0) == taken).all()
 
 
+def test_matrix_of_many_parts_and_large_counts(monkeypatch):
+    rng = np.random.default_rng(1)
+    sent = rng.integers(0, 9, 37)
+    taken = np.bincount(rng.integers(0, 6, sent.sum()), minlength=6)
+    for large in (sharding.LARGE, 10):  # numpy's law, and the one for populations that it does not take
+        monkeypatch.setattr(sharding, "LARGE", large)
+        matrix = np.array([sharding.matrix_row(sent, taken, p, 4) for p in range(37)])
+        assert (matrix.sum(1) == sent).all() and (matrix.sum(0) == taken).all() and (matrix >= 0).all()
+    draws = np.array([sharding.hypergeometric(rng, 60, 140, 50) for _ in range(4_000)])
+    assert abs(draws.mean() - 15) < 0.25 and abs(draws.var() - 50 * 0.3 * 0.7 * 150 / 199) < 0.7
+    exact = np.bincount(rng.hypergeometric(60, 140, 50, 4_000), minlength=31)
+    assert np.abs(np.cumsum(np.bincount(draws, minlength=31)[:31]) - np.cumsum(exact[:31])).max() < 180
+    big = sharding.drawn(rng, np.array([3 * 10**10, 5 * 10**10, 2 * 10**10]), 10**10)
+    assert big.sum() == 10**10 and np.abs(big - np.array([3, 5, 2]) * 10**9).max() < 10**6
+
+
+def test_shards_with_clashing_columns(spark):
+    rows = spark.range(30).select("id", F.lit("a").alias("__cell"), F.lit("b").alias("__from"))
+    got = sharding.shuffle_into_shards(rows, 4)
+    assert got.columns == ["id", "__cell", "__from", "shard", "slot"] and {(r["__cell"], r["__from"]) for r in got.collect()} == {("a", "b")}
+
+
 # quality ---------------------------------------------------------------------------------------------------
 
+def test_quality_votes_like_brute_force(spark):
+    sf = "/root/testdata/sf0.001"
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    model = quality.fit(docs, labels)
+    truth = {r.doc_id: r.quality for r in labels.collect()}
+    rows = {r.doc_id: r.text or "" for r in docs.collect()}
+    known = {t: truth[i] for i, t in sorted(rows.items(), reverse=True) if truth.get(i) is not None and zlib.crc32(str(i).encode()) % 5}
+    assert len(model.labels) == len(known) and model.prior == pytest.approx(np.mean(list(known.values())))
+    unit = lambda v: v / max(np.linalg.norm(v), 1e-9)
+    latent = lambda t: unit(quality.term_vectors([t.encode()])[0] @ model.projection)
+    space = [(latent(t), y) for t, y in known.items()]
+    for i, got in ((r.doc_id, r.score) for r in quality.quality_scores(docs, labels).collect()):
+        near = sorted(((float(latent(rows[i]) @ v), y) for v, y in space), reverse=True)[: quality.NEIGHBOURS]
+        weights = [max(c, 0) ** quality.SHARPNESS for c, _ in near]
+        vote = (sum(w * y for w, (_, y) in zip(weights, near)) + 0.01 * model.prior) / (sum(weights) + 0.01)
+        assert got == pytest.approx(vote, abs=0.02)
+
+
+def test_quality_collects_one_row_a_text(spark):
+    docs = spark.createDataFrame([(1, "good words here")] * 50 + [(2, "bad words there")] * 50 + [(2, f"text {k}") for k in range(40)], "doc_id long, text string")
+    labels = spark.createDataFrame([(1, 1), (2, 0)], "doc_id long, quality int")
+    assert len(quality.fit(docs, labels).labels) == 42 and len(quality.fit(docs, labels, most=5).labels) == 5
+    clash = docs.withColumn("__score", F.lit(9))
+    assert quality.keep_good(clash, labels).columns == clash.columns
+
 def test_quality_accuracy(spark):
     sf = "/root/testdata/sf0.01"
     docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
@@ -303,6 +391,36 @@ def test_url_models_count_real_contexts(spark):
         assert (model.seen[key], model.kinds[key], model.pairs[key << 8 | char]) == (seen[context], len(kinds[context]), times)
 
 
+def test_url_scores_like_brute_force(spark):
+    rng = random.Random(9)
+    urls = [(f"{rng.choice(['en', 'shop'])}.{rng.choice('abc')}/{rng.randint(0, 30)}é", i % 3 > 0) for i in range(300)]
+    ratio = url_filter.fit(spark.createDataFrame(urls, "text string, good boolean"))
+    n = {side: collections.defaultdict(collections.Counter) for side in (True, False)}
+    for text, good in urls:
+        raw = b"\0" * 5 + text.encode()
+        if zlib.crc32(text.encode()) % 5:
+            for i in range(5, len(raw)):
+                for k in range(6):
+                    n[good][raw[i - k : i]][raw[i]] += 1
+
+    def log_p(raw, i, counts):  # each order mixed with the one below by how variously its context went on
+        p = 1 / 256
+        for k in range(6):
+            after = counts.get(raw[i - k : i])
+            if after:
+                p = max((after[raw[i]] + len(after) * p) / (sum(after.values()) + len(after)), 1e-9)
+        return np.log(p)
+
+    asked = ["en.a/3", "shop.b/77é", "", "zzz", "https://en.c/5?x#y"]
+    for text, got in zip(asked, ratio.score(asked)):
+        raw = b"\0" * 5 + text.encode()
+        expected = sum(log_p(raw, i, n[True]) - log_p(raw, i, n[False]) for i in range(5, len(raw))) / max(len(raw) - 5, 1)
+        assert got == pytest.approx(expected, abs=1e-9)
+    pages = spark.createDataFrame([(1, "http://a.net/" + "x" * 60_000, 3), (1, "http://a.net/" + "x" * 60_000, 3), (None, "http://b.example.net/en/", 4)], "page_id long, url string, host long")
+    judged = url_filter.judge(pages).collect()  # a clashing column, a very long url, repeated rows, no id
+    assert [r.verdict for r in judged] == ["block", "block", "allow"] and judged[0].path == "/" + "x" * 60_000
+
+
 def test_urls_by_joins_as_by_broadcast(spark):
     rng = random.Random(6)
     urls = [f"http://{rng.choice('abc')}{rng.randint(0, 30)}.{rng.choice(['example.net/en', 'x.net/de', 'b.org/fr', 'c.info/es'])}/{rng.randint(0, 99)}?q={rng.choice('aé')}" for _ in range(400)] + [None, "", "x", "x"]
@@ -374,6 +492,15 @@ def test_surrogates_take_whole_secrets_and_names(spark):
     assert not any(w in got[4] for w in ("J.", "R.", "Smith", "Jones", "Brown", "SMITH", "Lee")) and got[4].count("Mr") == 3
 
 
+def test_surrogates_of_one_person(spark):
+    texts = ["Mr. John Smith came", "then Mr. Smith left", "Mr. John Miller", "Mrs. Smith", "Mr. Jack Smith, Frau Anna Iwanowa", "Mr. JOHN SMITH", "г-н Иван Петров и г-н Петров"]
+    got = [r.text for r in surrogates.pseudonymise(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).orderBy("doc_id").collect()]
+    _, given, family, _ = got[0].split()
+    assert got[1] == f"then Mr. {family} left" and got[2].split()[1] == given and got[2].split()[2] != family and got[3] == f"Mrs. {family}"
+    assert got[4].split(",")[0].split()[2] == family and got[4].split()[1] != given and got[5] == f"Mr. {given.upper()} {family.upper()}"
+    assert got[6].split()[2] == got[6].split()[5] and not any(w in " ".join(got) for w in ("John", "Smith", "JOHN", "Anna", "Петров"))
+
+
 def test_surrogates_edges(spark, awkward):
     got = surrogates.pseudonymise(awkward)
     assert collections.Counter(r.text for r in got.collect()) == collections.Counter(t for _, t, *_ in AWKWARD)
