@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from overgrid.llm.bpe import encode_decode
-from overgrid.llm.common import read, shared_path
+from overgrid.llm.common import read, remove, shared_path
 from overgrid.llm.decontaminate import drop_contaminated
 from overgrid.llm.exact_dedup import drop_exact_duplicates
 from overgrid.llm.near_dedup import keep_one_of_each
@@ -13,27 +13,27 @@ from overgrid.llm.quality import keep_good
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the classifier doesn't reject."""
+    """Documents that the classifier doesn't reject; null and empty texts are scored as empty, an empty table stays empty."""
     return keep_good(docs, read(spark, sf_dir, "labels"))
 
 
 def exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of equal texts, the document with the largest id."""
+    """Of equal texts (null as empty), the document with the largest id; one of rows that repeat, nothing of an empty table."""
     return drop_exact_duplicates(docs)
 
 
 def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies."""
+    """One document of each group of near copies; texts without words stay, an empty table stays empty."""
     return keep_one_of_each(docs)
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a passage of the benchmark."""
+    """Documents without a passage of the benchmark; null texts stay, an empty table of either kind removes nothing."""
     return drop_contaminated(docs, read(spark, sf_dir, "benchmark"))
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token counts and digests of the ids and of the decoded bytes."""
+    """Token counts and digests of the ids and of the decoded bytes; a null text has no token, repeated rows repeat."""
     return encode_decode(docs)
 
 
@@ -44,10 +44,14 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over ``documents``; what one stage kept is written to the shared folder and read by the next."""
-    docs = read(spark, sf_dir, "documents")
+    """All stages over ``documents``; what one stage kept is written to the shared folder and read by the next, after
+    which it is removed. The last stage's input stays, since the result reads it."""
+    docs, last = read(spark, sf_dir, "documents"), None
     for name, stage in STAGES[:-1]:
         path = shared_path(spark, f"pipeline-{name}")
         stage(spark, docs, sf_dir).write.parquet(path)
         docs = spark.read.parquet(path)
+        if last:
+            remove(spark, last)
+        last = path
     return STAGES[-1][1](spark, docs, sf_dir)
