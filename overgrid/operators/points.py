@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.dominance import every
+from ..plans.stages import cut
 from ..space import Space
 
 
@@ -25,6 +26,20 @@ def to_cells(df: DataFrame, space: Space, keep: list[str] = ()) -> DataFrame:
     return out.withColumn("cell_id", space.encode())
 
 
+def ranked(df: DataFrame, name: str, out: str = "rank", parts: int | None = None) -> DataFrame:
+    """``df`` with the dense rank of column ``name`` (1 for the smallest value, null for null), for any number of
+    different values: they are sorted in ranges, counted a range, numbered inside it, and joined back by value."""
+    spark = df.sparkSession
+    parts = parts or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    values = cut(df.select(F.col(name).alias("__v")).where(F.col(name).isNotNull()).distinct().repartitionByRange(parts, "__v").sortWithinPartitions("__v").withColumn("__part", F.spark_partition_id()))
+    sizes = values.groupBy("__part").agg(F.count("*").alias("__n"))  # one row a range
+    before = F.sum("__n").over(Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1))
+    sizes = sizes.select("__part", F.coalesce(before, F.lit(0)).alias("__before"))
+    inside = F.row_number().over(Window.partitionBy("__part").orderBy("__v"))
+    numbered = values.join(F.broadcast(sizes), "__part").select("__v", (F.col("__before") + inside).cast("int").alias(out))
+    return df.join(numbered, df[name] == numbered["__v"], "left").drop("__v")
+
+
 def cell_counts(objects: DataFrame, space: Space, weight: Column | None = None) -> DataFrame:
     """d1..dN, cell_id, num of the occupied cells, from objects that carry d1..dN; ``weight`` sums instead."""
     num = F.count("*") if weight is None else F.sum(weight)

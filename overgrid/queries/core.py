@@ -12,7 +12,7 @@ from ..operators import plane as P
 from ..operators import relation as R
 from ..operators import subspace as S
 from ..operators import tree as T
-from ..operators.points import cell_counts, grid, to_cells
+from ..operators.points import cell_counts, grid, ranked, to_cells
 from ..plans import metrics as M
 from ..plans import verify as V
 from ..plans.stages import cut
@@ -671,6 +671,13 @@ def binning_rank(spark, sf_dir):
     return cell_counts(to_cells(rows, space), space).select("d1", "num")
 
 
+@query("SELECT CAST(dense_rank() OVER (ORDER BY v) AS INTEGER) AS d1, num FROM (SELECT CAST(round(l_extendedprice * 100) AS BIGINT) AS v, count(*) AS num FROM lineitem GROUP BY 1)")
+def binning_rank_many(spark, sf_dir):
+    """Ranks of a column with about as many values as rows."""
+    rows = table(spark, sf_dir, "lineitem").select(F.round(F.col("l_extendedprice") * 100).cast("long").alias("v1"))
+    return ranked(rows, "v1", "d1").groupBy("d1").agg(F.count("*").alias("num"))
+
+
 @query("WITH f AS (SELECT CAST(l_quantity AS BIGINT) AS v FROM lineitem), b AS (SELECT DISTINCT unnest(quantile_disc(v, [0.25, 0.5, 0.75])) AS m FROM f) SELECT CAST(1 + (SELECT count(*) FROM b WHERE m < v) AS INTEGER) AS d1, count(*) AS num FROM f GROUP BY 1")
 def binning_quantile(spark, sf_dir):
     rows = table(spark, sf_dir, "lineitem").select(F.col("l_quantity").cast("long").alias("v1"))

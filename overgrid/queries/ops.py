@@ -12,7 +12,7 @@ from ..functions.dominance import contains, every
 from ..operators import classes as K
 from ..plans.stages import checkpoint_dir, cut, ship, small
 from ..sources import generate as Gen
-from ..sources.tables import read, save, table
+from ..sources.tables import read, save, save_cube, table
 from . import sqltext as Q
 from .core import flat, placed, w
 
@@ -93,10 +93,10 @@ def op_join_anti(spark, sf_dir):
     return part(spark, sf_dir).join(line(spark, sf_dir).where("l_quantity >= 49"), F.col("l_partkey") == F.col("p_partkey"), "left_anti").select("p_partkey")
 
 
-@query("WITH " + C3 + f" SELECT x.cell_id AS a, y.cell_id AS b FROM c x JOIN c y ON {Q.covers(3, 'x', 'y')} WHERE x.cell_id % 10 = 0")
+@query("WITH " + C3 + f" SELECT x.cell_id AS a, y.cell_id AS b FROM c x JOIN c y ON {Q.covers(3, 'x', 'y')}")
 def op_join_theta(spark, sf_dir):
     cells = placed(spark, sf_dir)[2]
-    met = cells.where("cell_id % 10 = 0").alias("x").join(small(cells).alias("y"), every(F.col(f"x.d{i}") <= F.col(f"y.d{i}") for i in (1, 2, 3)))
+    met = cells.alias("x").join(small(cells).alias("y"), every(F.col(f"x.d{i}") <= F.col(f"y.d{i}") for i in (1, 2, 3)))
     return met.select(F.col("x.cell_id").alias("a"), F.col("y.cell_id").alias("b"))
 
 
@@ -411,3 +411,40 @@ def op_io_partitioned(spark, sf_dir):
 @query("SELECT count(*) AS n, min(l_quantity) AS lo, max(l_quantity) AS hi, round(corr(l_quantity, l_extendedprice), 6) AS r, round(stddev_samp(l_quantity), 6) AS sd FROM lineitem")
 def op_describe(spark, sf_dir):
     return line(spark, sf_dir).agg(F.count("*").alias("n"), F.min("l_quantity").alias("lo"), F.max("l_quantity").alias("hi"), F.round(F.corr("l_quantity", "l_extendedprice"), 6).alias("r"), F.round(F.stddev_samp("l_quantity"), 6).alias("sd"))
+
+
+@query("SELECT l_returnflag, l_linestatus, CAST(l_linenumber AS VARCHAR) AS line, count(*) AS n FROM lineitem GROUP BY ALL")
+def op_crosstab(spark, sf_dir):
+    """Every cell of a cross table of flag and status by line number, in long form."""
+    rows = line(spark, sf_dir).select(F.concat_ws("|", "l_returnflag", "l_linestatus").alias("k"), F.col("l_linenumber").cast("string").alias("line"))
+    wide = rows.crosstab("k", "line")
+    long = wide.unpivot("k_line", [c for c in wide.columns if c != "k_line"], "line", "n").where("n > 0")
+    return long.select(F.substring_index("k_line", "|", 1).alias("l_returnflag"), F.substring_index("k_line", "|", -1).alias("l_linestatus"), "line", "n")
+
+
+@query("SELECT CAST(width_bucket AS INTEGER) AS bucket, count(*) AS n FROM (SELECT CASE WHEN l_quantity < 10 THEN 0 WHEN l_quantity >= 50 THEN 5 ELSE 1 + floor((l_quantity - 10) / 10) END AS width_bucket FROM lineitem) GROUP BY 1")
+def op_width_bucket(spark, sf_dir):
+    return line(spark, sf_dir).groupBy(F.expr("CAST(width_bucket(l_quantity, 10, 50, 4) AS INT)").alias("bucket")).agg(F.count("*").alias("n"))
+
+
+@query("SELECT o_orderpriority AS p, quantile_disc(o_totalprice, 0.5) AS median FROM orders GROUP BY 1")
+def op_quantile(spark, sf_dir):
+    """Exact lower medians by group, from the sorted rows."""
+    rows = table(spark, sf_dir, "orders").select(F.col("o_orderpriority").alias("p"), "o_totalprice")
+    return rows.groupBy("p").agg(F.expr("percentile_disc(0.5) WITHIN GROUP (ORDER BY o_totalprice)").alias("median"))
+
+
+@query("SELECT user_id, CAST(json_extract(props, '$.k') AS INTEGER) AS k, '{\"user\":' || user_id || ',\"k\":' || CAST(json_extract(props, '$.k') AS INTEGER) || '}' AS doc, all_big FROM (SELECT user_id, props, value > 100 AS all_big FROM events)")
+def op_json_made(spark, sf_dir):
+    """A field by path, an object written back, a predicate over an array."""
+    rows = table(spark, sf_dir, "events").select("user_id", F.get_json_object("props", "$.k").cast("int").alias("k"), "value")
+    return rows.select("user_id", "k", F.to_json(F.struct(F.col("user_id").alias("user"), "k")).alias("doc"), F.forall(F.array("value"), lambda v: v > 100).alias("all_big"))
+
+
+@query("WITH " + Q.cells("ANTI", 3, 5) + ", " + Q.cube(3) + " SELECT d1, d2, d3, cell_id, num, dn FROM q WHERE d1 >= 4")
+def op_io_cube(spark, sf_dir):
+    """A cube saved in ranges of its cell number and read back with a filter on the leading dimension."""
+    space, _, cube, _ = flat(spark, sf_dir, "ANTI", 3, 5)
+    path = f"{checkpoint_dir(spark)}/cube-{uuid.uuid4().hex}"
+    save_cube(cube, path, 3)
+    return spark.read.parquet(path).where("d1 >= 4").select(*space.cols, "cell_id", "num", "dn")

@@ -8,6 +8,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
+#: Different values of a dimension whose ranks are kept as breaks in the space.
+MOST_RANKS = 10_000
+
+
 @dataclass(frozen=True)
 class Dimension:
     """One ordered attribute mapped to 1..card, 1 best.
@@ -67,6 +71,8 @@ class Space:
         cards = [card] * len(names) if isinstance(card, int) else list(card)
         way = directions or {}
         if binning == "rank":
+            if max(df.agg(*[F.approx_count_distinct(n).alias(n) for n in names]).first()) > MOST_RANKS:
+                raise ValueError(f"over {MOST_RANKS} different values; rank them with points.ranked and bin the ranks")
             got = df.agg(*[F.sort_array(F.collect_set(n)).alias(n) for n in names]).first()
             made = [Dimension(n, 0, 0, len(got[n]) or 1, way.get(n, "min"), "breaks", tuple(got[n][:-1])) for n in names]
         elif binning == "quantile":
