@@ -27,6 +27,9 @@ SQL: dict[str, str] = {}
 _F, _S = ("COR", "ANTI", "IND"), (0.02, 0.2, 0.6, 1.0)
 SQL["workload_notebooks"] = ("WITH n(model, weight, price) AS (VALUES ('A1', 2.0::DOUBLE, 2500), ('A2', 1.6, 2700), ('A3', 2.2, 2200), ('B4', 1.9, 2400), ('B5', 2.8, 2100), ('B6', 1.7, 2850)) "
                              "SELECT * FROM n a WHERE NOT EXISTS (SELECT 1 FROM n b WHERE b.weight <= a.weight AND b.price <= a.price AND (b.weight < a.weight OR b.price < a.price))")
+SQL["workload_stores"] = ("WITH RECURSIVE " + ", ".join([Q.cells("IND", 3, 6), Q.cube(3), Q.boxes(3, 6), Q.tree(3)]) + ", down AS (SELECT class_id, 0 AS depth FROM e WHERE parent_id IS NULL UNION ALL SELECT e.class_id, depth + 1 FROM down JOIN e ON e.parent_id = down.class_id), "
+                          "n AS (SELECT CAST(sum(num) AS BIGINT) AS objects FROM c) SELECT 'stores' AS workload, 'IND' AS family, 3 AS dims, 6 AS card, objects, measure, value FROM n CROSS JOIN (SELECT 'cells' AS measure, CAST(216 * 200 AS DOUBLE) AS value "
+                          "UNION ALL SELECT 'classes', CAST((SELECT count(*) FROM k) * 200 AS DOUBLE) UNION ALL SELECT 'scan', CAST((SELECT sum(num) FROM c) * 200 AS DOUBLE) UNION ALL SELECT 'depth', CAST((SELECT max(depth) FROM down) AS DOUBLE))")
 for _label, _cases in (("by_dims", [(name, n, 1.0) for name in _F for n in (2, 3, 4, 5)]), ("by_points", [(name, 4, share) for name in _F for share in _S])):
     SQL[f"workload_ratio_{_label}"] = (f"SELECT 'ratio_{_label}' AS workload, family, dims, 6 AS card, objects, 'box' AS measure, classes / CAST(cells AS DOUBLE) AS value FROM ({_ratio_sql(_cases)})")
 SQL["workload_skipped_work"] = " UNION ALL ".join(
