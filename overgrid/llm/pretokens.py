@@ -9,6 +9,7 @@ Equal pre-tokens of a batch are found by two 64-bit hashes, so that each distinc
 
 from __future__ import annotations
 
+import functools
 import itertools
 import sys
 import unicodedata
@@ -73,33 +74,77 @@ def _starts(codes: np.ndarray, bounds: np.ndarray) -> np.ndarray:
 
 #: Stands for the hashes of long pre-tokens; no number comes twice.
 _serial = itertools.count()
-_powers: tuple[np.ndarray, ...] = ()
 MULTIPLIERS = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93)
+#: Powers are kept for one block of this many symbols (a power of two) and used again in each block.
+BLOCK = 1 << 16
+
+
+@functools.cache
+def _powers(which: int, sign: int) -> np.ndarray:
+    """m^0, m^1, ... of one multiplier, or (``sign`` -1) of its inverse modulo 2^64, for one block."""
+    steps = np.full(BLOCK, pow(MULTIPLIERS[which], sign, 1 << 64), np.uint64)
+    steps[0] = 1
+    return np.multiply.accumulate(steps)
+
+
+def _by_block(values: np.ndarray, factors: np.ndarray) -> None:
+    """Multiply values[i] by factors[i mod BLOCK], in place."""
+    whole = len(values) // BLOCK * BLOCK
+    values[:whole].reshape(-1, BLOCK)[...] *= factors
+    values[whole:] *= factors[: len(values) - whole]
+
+
+def _over_blocks(sums: np.ndarray, starts: np.ndarray, ends: np.ndarray, which: int) -> np.ndarray:
+    """Hashes of spans that leave the block in which they start: block by block, each with its own factor."""
+    inverse = _powers(which, -1)
+    inside = starts & (BLOCK - 1)
+    at = starts - inside + BLOCK
+    out = (sums[at] - sums[starts]) * inverse[inside]
+    step = np.uint64(pow(MULTIPLIERS[which], BLOCK, 1 << 64))
+    factor = step * inverse[inside]
+    live = np.arange(len(starts))
+    while len(live):
+        stop = np.minimum(ends[live], at[live] + BLOCK)
+        out[live] += (sums[stop] - sums[at[live]]) * factor[live]
+        factor[live] *= step
+        at[live] = stop
+        live = live[stop < ends[live]]
+    return out
 
 
-def _power_tables(n: int) -> tuple[np.ndarray, ...]:
-    global _powers
-    if not _powers or len(_powers[0]) < n:
-        size, made = 1 << max(16, int(n - 1).bit_length()), []
-        for m in MULTIPLIERS:
-            for base in (m, pow(m, -1, 1 << 64)):
-                steps = np.full(size, base, np.uint64)
-                steps[0] = 1
-                made.append(np.multiply.accumulate(steps))
-        _powers = tuple(made)
-    return _powers
+def span_hash(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, which: int = 0) -> np.ndarray:
+    """A 64-bit polynomial hash of each data[start:end]; ``which`` of two. Equal spans have equal hashes wherever
+    they are."""
+    wide = data.astype(np.uint64)
+    wide += np.uint64(1)
+    _by_block(wide, _powers(which, 1))
+    sums = np.zeros(len(data) + 1, np.uint64)
+    np.cumsum(wide, out=sums[1:])
+    out = sums[ends] - sums[starts]
+    out *= _powers(which, -1)[starts & (BLOCK - 1)]
+    over = np.flatnonzero((starts | (BLOCK - 1)) < ends - 1)
+    if len(over):
+        out[over] = _over_blocks(sums, starts[over], ends[over], which)
+    return out
 
 
-def span_hash(data: np.ndarray, starts: np.ndarray | slice, ends: np.ndarray | slice, which: int = 0) -> np.ndarray:
-    """A 64-bit polynomial hash of each data[start:end]; ``which`` of two."""
-    tables = _power_tables(len(data) + 1)
+def piece_hashes(data: np.ndarray, size: int) -> np.ndarray:
+    """The first hash of each piece of ``size`` symbols, by its start."""
+    n = len(data) - size + 1
     wide = data.astype(np.uint64)
     wide += np.uint64(1)
-    wide *= tables[2 * which][: len(data)]
+    _by_block(wide, _powers(0, 1))
     sums = np.zeros(len(data) + 1, np.uint64)
     np.cumsum(wide, out=sums[1:])
-    out = sums[ends] - sums[starts]
-    out *= tables[2 * which + 1][: len(sums)][starts]
+    out = sums[size:] - sums[:n]
+    _by_block(out, _powers(0, -1))
+    if size > BLOCK:
+        over = np.arange(n)
+    else:
+        over = (np.arange(BLOCK, n + size, BLOCK)[:, None] - np.arange(1, size)).ravel()
+        over = over[over < n]
+    if len(over):
+        out[over] = _over_blocks(sums, over, over + size, 0)
     return out
 
 

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import cut, encoded_texts, pass_ranges, ship, small, text_key, trim
-from .pretokens import span_hash, span_hashes
+from .pretokens import piece_hashes, span_hashes
 from .sketch import mix, words_of
 
 #: Bytes of a repeated string and of the pieces that anchors are taken from; the same in words.
@@ -58,7 +58,7 @@ def runs(texts: list[np.ndarray], length: int, gram: int) -> tuple[np.ndarray, .
         none = np.zeros(0, np.int64)
         return none, none, none, none
     at = np.arange(n)
-    hashes = mix(span_hash(data, slice(0, n), slice(gram, gram + n)))
+    hashes = mix(piece_hashes(data, gram))
     value = (hashes >> np.uint64(32) << np.uint64(32)) | at.astype(np.uint64)
     m = n - window + 1  # starts of whole strings
     blocks = -(-n // window)
