@@ -15,13 +15,13 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 from overgrid import _tokenizer_assets
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship, trim
-from .pretokens import Cache, encoded
+from .common import held_texts, ship, trim
+from .pretokens import PASS_CHARS, PASSES, Cache, encoded
 
 NONE = np.int32(2**31 - 1)
 
@@ -222,24 +222,26 @@ def encode_decode(df: DataFrame, vocabulary: str = "byte_bpe_multi_50k.tiktoken"
     ship(df.sparkSession)
     pattern = _tokenizer_assets.PATTERN
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec_ = codec(vocabulary, pattern)
         decimals = np.array([str(i) for i in range(codec_.merger.size)], object)
         for batch in batches:
-            texts = batch["text"].tolist()
-            for begin, end, ids, ends in codec_.encode(texts):
-                rows, at = [], 0
-                words, parts = decimals[ids].tolist(), codec_.tokens[ids].tolist()
-                for stop in ends.tolist():
-                    rows.append((stop - at, hashlib.sha256(",".join(words[at:stop]).encode()).hexdigest(),
-                                 hashlib.sha256(b"".join(parts[at:stop])).hexdigest(), *([ids[at:stop].tolist()] if keep_ids else [])))
-                    at = stop
-                out = pd.DataFrame(rows, columns=["n_tokens", "ids_sha256", "decoded_sha256", *(["ids"] if keep_ids else [])])
-                out.insert(0, "doc_id", batch["doc_id"].iloc[begin:end].array)
-                yield out
+            for first, texts in held_texts(batch.column(1), PASSES * PASS_CHARS):
+                for begin, end, ids, ends in codec_.encode(texts):
+                    sizes, one, two, each, at = [], [], [], [], 0
+                    words, parts = decimals[ids].tolist(), codec_.tokens[ids].tolist()
+                    for stop in ends.tolist():
+                        sizes.append(stop - at)
+                        one.append(hashlib.sha256(",".join(words[at:stop]).encode()).hexdigest())
+                        two.append(hashlib.sha256(b"".join(parts[at:stop])).hexdigest())
+                        if keep_ids:
+                            each.append(ids[at:stop])
+                        at = stop
+                    out = {"doc_id": batch.column(0).slice(first + begin, end - begin), "n_tokens": pa.array(sizes, pa.int64()), "ids_sha256": pa.array(one, pa.string()), "decoded_sha256": pa.array(two, pa.string())}
+                    yield pa.RecordBatch.from_pydict(out | ({"ids": pa.array(each, pa.list_(pa.int32()))} if keep_ids else {}))
             trim()
 
     kind = dict(df.dtypes)[id_col]
     schema = f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * keep_ids
     docs = df.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    return docs.mapInPandas(run, schema)
+    return docs.mapInArrow(run, schema)

@@ -10,7 +10,9 @@ import uuid
 import zipfile
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import BooleanType, NumericType
@@ -134,6 +136,18 @@ def pass_ranges(texts: list[str], most: int, rows: int = 1 << 30) -> Iterator[tu
         yield begin, len(texts)
 
 
+def held_texts(column: pa.Array, most: int) -> Iterator[tuple[int, list[str]]]:
+    """The texts of an Arrow column, about ``most`` bytes of them as Python strings at a time (a longer text is one of
+    its own), each list with the place of its first."""
+    sizes = np.cumsum(pc.binary_length(column).to_numpy(zero_copy_only=False))
+    begin = 0
+    while begin < len(column):
+        before = sizes[begin - 1] if begin else 0
+        end = max(begin + 1, int(np.searchsorted(sizes, before + most, side="right")))
+        yield begin, column.slice(begin, end - begin).to_pylist()
+        begin = end
+
+
 def encoded_texts(texts: list[str]) -> list[bytes]:
     return [t.encode("utf-8", "surrogatepass") for t in texts]
 

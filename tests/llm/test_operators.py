@@ -9,10 +9,12 @@ import zlib
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
 from overgrid.llm import bpe, decontaminate, exact_dedup, near_dedup, pretokens, quality, registry, sharding, sketch, suffix_dedup, surrogates, token_files, url_filter
+from overgrid.llm.common import held_texts
 
 SCHEMA = "doc_id long, text string, row string, kept string"  # the last two clash with names that operators use
 AWKWARD = [(1, "A b c d e f g h i j k l", "x", None), (2, "a B c d e f g h i j k l", None, "y"), (3, None, "x", "y"), (4, "", "x", "y"),
@@ -595,6 +597,30 @@ def test_simple8b_round_trip():
         begin = end
 
 
+def test_span_hashes_over_blocks():
+    """Long texts are hashed block by block, with powers of one block only; the hashes are those of the definition."""
+    rng, m, block = np.random.default_rng(3), pretokens.MULTIPLIERS, pretokens.BLOCK
+    data = rng.integers(0, 256, 3 * block + 70).astype(np.uint8)
+    ends = len(data)
+    spans = [(0, 0), (0, ends), (ends, ends), (block - 1, block), (block - 1, block + 1), (block, 2 * block), (5, 2 * block + 5), (block - 3, 3 * block + 1)]
+    starts, stops = np.array(spans).T
+    for which in (0, 1):
+        want = [sum((x + 1) * y for x, y in zip(data[s:e].tolist(), np.multiply.accumulate(np.array([1] + [m[which]] * (e - s), np.uint64)).tolist())) % (1 << 64) for s, e in spans]
+        assert pretokens.span_hash(data, starts, stops, which).tolist() == want
+    for size in (1, 200, block, block + 9):
+        at = np.arange(ends - size + 1)
+        assert np.array_equal(pretokens.piece_hashes(data, size), pretokens.span_hash(data, at, at + size))
+
+
+def test_held_texts():
+    texts = ["é" * 3, "", "abc", "x" * 50, "", "y"]
+    for most in (1, 6, 9, 1_000):
+        parts = list(held_texts(pa.array(["cut off", *texts])[1:], most))
+        assert [t for _, part in parts for t in part] == texts and all(texts[i] == part[0] for i, part in parts)
+        assert all(len(part) == 1 or sum(len(t.encode()) for t in part) <= most for _, part in parts)
+    assert list(held_texts(pa.array([], pa.string()), 5)) == []
+
+
 def test_pretokens_follow_the_pattern():
     from overgrid import _tokenizer_assets as P
     import regex
