@@ -18,11 +18,12 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 from overgrid import _tokenizer_assets
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import ship, shared_path, trim
-from .pretokens import Cache, encoded
+from .common import held_texts, shared_path, ship, trim
+from .pretokens import PASS_CHARS, PASSES, Cache, encoded
 
 #: Fixed values of the format: values a word and bits a value, for selectors 1 to 14; 15 is the escape.
 PER_WORD = (60, 30, 20, 15, 12, 10, 8, 7, 6, 5, 4, 3, 2, 1)
@@ -150,26 +151,26 @@ def write_tokens(df: DataFrame, path: str, vocabulary: str = "byte_bpe_50k.json"
     cuts = df.agg(F.percentile_approx(id_col, shares, 10_000)).first()[0] or []
     pattern = _tokenizer_assets.PATTERN
 
-    def encode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = library_cache(vocabulary)
         for batch in batches:
-            texts, ids_ = batch["text"].tolist(), batch["doc_id"].array
-            for begin, end, ids, ends in encoded(texts, cache, pattern):
-                n = end - begin
-                shift = np.repeat(np.arange(n), np.diff(ends, prepend=0))
-                full = np.full(len(ids) + n, end_id, np.uint64)
-                full[np.arange(len(ids)) + shift] = ids
-                full_ends = ends + np.arange(1, n + 1)
-                words, totals = pack(full, full_ends)
-                data, out, at = words.astype("<u8").tobytes(), [], 0
-                for stop in totals.tolist():
-                    out.append(data[at * 8 : stop * 8])
-                    at = stop
-                known = pd.Series(ids_[begin:end])
-                place = np.searchsorted(np.array(cuts), known.fillna(0).to_numpy(), side="right") if len(cuts) else np.zeros(n, np.int64)
-                place = np.where(known.isna().to_numpy(), 0, place)
-                yield pd.DataFrame({"part": place.astype(np.int32), "doc_id": known, "tie": batch["tie"].iloc[begin:end].array,
-                                    "n_tokens": np.diff(full_ends, prepend=0), "words": out})
+            for first, texts in held_texts(batch.column("text"), PASSES * PASS_CHARS):
+                for begin, end, ids, ends in encoded(texts, cache, pattern):
+                    n = end - begin
+                    shift = np.repeat(np.arange(n), np.diff(ends, prepend=0))
+                    full = np.full(len(ids) + n, end_id, np.uint64)
+                    full[np.arange(len(ids)) + shift] = ids
+                    full_ends = ends + np.arange(1, n + 1)
+                    words, totals = pack(full, full_ends)
+                    data, out, at = words.astype("<u8").tobytes(), [], 0
+                    for stop in totals.tolist():
+                        out.append(data[at * 8 : stop * 8])
+                        at = stop
+                    known = batch.column("doc_id").slice(first + begin, n)
+                    place = np.searchsorted(np.array(cuts), known.fill_null(0).to_numpy(), side="right") if len(cuts) else np.zeros(n, np.int64)
+                    place[known.is_null().to_numpy(zero_copy_only=False)] = 0
+                    yield pa.RecordBatch.from_pydict({"part": pa.array(place, pa.int32()), "doc_id": known, "tie": batch.column("tie").slice(first + begin, n),
+                                                      "n_tokens": pa.array(np.diff(full_ends, prepend=0), pa.int64()), "words": pa.array(out, pa.binary())})
             trim()
 
     def gather(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -201,7 +202,7 @@ def write_tokens(df: DataFrame, path: str, vocabulary: str = "byte_bpe_50k.json"
 
     docs = df.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     docs = docs.withColumn("tie", F.xxhash64("text"))
-    packed = docs.mapInPandas(encode, "part int, doc_id long, tie long, n_tokens long, words binary")
+    packed = docs.mapInArrow(encode, "part int, doc_id long, tie long, n_tokens long, words binary")
     ordered = packed.repartition(parts, "part").sortWithinPartitions("part", F.col("doc_id").asc_nulls_first(), "tie")
     blocks = ordered.mapInPandas(gather, "part int, block int, n_ids long, doc_ids array<long>, n_tokens array<long>, word_at array<int>, words binary")
     blocks.write.parquet(path)
