@@ -12,7 +12,7 @@ from ..functions.dominance import contains, every
 from ..operators import classes as K
 from ..plans.stages import checkpoint_dir, cut, ship, small
 from ..sources import generate as Gen
-from ..sources.tables import read, save, save_cube, table
+from ..sources.tables import read, save, save_buckets, save_cube, table
 from . import sqltext as Q
 from .core import flat, placed, w
 
@@ -448,3 +448,61 @@ def op_io_cube(spark, sf_dir):
     path = f"{checkpoint_dir(spark)}/cube-{uuid.uuid4().hex}"
     save_cube(cube, path, 3)
     return spark.read.parquet(path).where("d1 >= 4").select(*space.cols, "cell_id", "num", "dn")
+
+
+@query("SELECT o_orderpriority AS p, CAST(quantile_disc(o_totalprice, 0.25) AS DOUBLE) AS q1, CAST(quantile_disc(o_totalprice, 0.9) AS DOUBLE) AS q9 FROM orders GROUP BY 1")
+def op_quantile_summary(spark, sf_dir):
+    """Quantiles by group from mergeable summaries, asked for at full accuracy."""
+    rows = orders(spark, sf_dir).groupBy(F.col("o_orderpriority").alias("p"))
+    both = F.percentile_approx("o_totalprice", F.array(F.lit(0.25), F.lit(0.9)), F.lit(10_000_000))
+    return rows.agg(both.alias("b")).select("p", F.col("b")[0].cast("double").alias("q1"), F.col("b")[1].cast("double").alias("q9"))
+
+
+@query("SELECT CAST(l_linenumber AS INTEGER) AS line, l_returnflag AS flag, count(*) AS n FROM lineitem WHERE l_returnflag <> 'N' GROUP BY ALL")
+def op_sample_by(spark, sf_dir):
+    """A sample by strata: all returned or accepted lines, none of the others."""
+    kept = line(spark, sf_dir).sampleBy("l_returnflag", {"A": 1.0, "R": 1.0, "N": 0.0}, seed=5)
+    return kept.groupBy(F.col("l_linenumber").cast("int").alias("line"), F.col("l_returnflag").alias("flag")).agg(F.count("*").alias("n"))
+
+
+@query("SELECT CAST(least(4, floor((l_quantity - 1) / 10)) AS INTEGER) AS bin, CAST(1 + 10 * least(4, floor((l_quantity - 1) / 10)) AS DOUBLE) AS low, count(*) AS n FROM lineitem GROUP BY ALL")
+def op_histogram(spark, sf_dir):
+    """An equal-width histogram: bin, lower edge, rows."""
+    at = F.least(F.lit(4), F.floor((F.col("l_quantity") - 1) / 10)).cast("int")
+    return line(spark, sf_dir).groupBy(at.alias("bin")).agg(F.count("*").alias("n")).select("bin", (1 + 10 * F.col("bin")).cast("double").alias("low"), "n")
+
+
+@query("SELECT p_partkey, 'size' AS dim, CAST(p_size AS BIGINT) AS v FROM part UNION ALL SELECT p_partkey, 'price', CAST(round(p_retailprice) AS BIGINT) FROM part")
+def op_inline(spark, sf_dir):
+    """The dimensions of an object as rows, from an array of structs."""
+    pair = lambda name, v: F.struct(F.lit(name).alias("dim"), v.cast("long").alias("v"))
+    return part(spark, sf_dir).select("p_partkey", F.inline(F.array(pair("size", F.col("p_size")), pair("price", F.round("p_retailprice")))))
+
+
+@query("SELECT p_partkey, CAST(51 - p_size AS BIGINT) AS turned, p_size > 25 AS large FROM part")
+def op_map_values(spark, sf_dir):
+    """Values of a map turned round, keys changed, entries kept by a predicate."""
+    dims = F.create_map(F.lit("size"), F.col("p_size").cast("long"))
+    turned = F.transform_keys(F.transform_values(dims, lambda k, v: 51 - v), lambda k, v: F.concat(F.lit("d_"), k))
+    return part(spark, sf_dir).select("p_partkey", turned["d_size"].alias("turned"), (F.size(F.map_filter(dims, lambda k, v: v > 25)) == 1).alias("large"))
+
+
+@query("SELECT event_id, CAST(json_extract(props, '$.k') AS INTEGER) AS k FROM events")
+def op_variant(spark, sf_dir):
+    """A field of a semi-structured value without a declared schema."""
+    return t("events")(spark, sf_dir).select("event_id", F.variant_get(F.parse_json("props"), "$.k", "int").alias("k"))
+
+
+@query("SELECT l_linenumber AS line, percent_rank() OVER (ORDER BY n) AS pr, CAST(ntile(3) OVER (ORDER BY n, l_linenumber) AS INTEGER) AS third FROM (SELECT CAST(l_linenumber AS INTEGER) AS l_linenumber, count(*) AS n FROM lineitem GROUP BY 1)")
+def op_win_percent(spark, sf_dir):
+    counted = line(spark, sf_dir).groupBy(F.col("l_linenumber").cast("int").alias("line")).agg(F.count("*").alias("n"))
+    return counted.select("line", F.percent_rank().over(Window.orderBy("n")).alias("pr"), F.ntile(3).over(Window.orderBy("n", "line")).alias("third"))
+
+
+@query("WITH " + C3 + " SELECT a.cell_id, a.num * b.num AS both FROM c a JOIN c b USING (cell_id)")
+def op_io_bucketed(spark, sf_dir):
+    """A table in buckets of its cell number, joined with another of the same buckets without an exchange."""
+    cells = placed(spark, sf_dir)[2].select("cell_id", "num")
+    names = [save_buckets(cells, f"{checkpoint_dir(spark)}/buckets-{uuid.uuid4().hex}", "cell_id", 4) for _ in range(2)]
+    a, b = (spark.table(n) for n in names)
+    return a.join(b.withColumnRenamed("num", "other").hint("merge"), "cell_id").select("cell_id", (F.col("num") * F.col("other")).alias("both"))

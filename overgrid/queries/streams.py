@@ -84,7 +84,7 @@ def stream_dedup(spark, sf_dir):
     return drain(X.deduplicated(once.unionByName(source(spark, sf_dir)), "event_id", "ts", "30 days").select("event_id"), spark, "append").agg(F.count("*").alias("n"), F.sum("event_id").alias("s"))
 
 
-@query()
+@query(f"WITH {_E} SELECT * FROM (SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, d1, d2, count(*) AS num FROM e GROUP BY ALL) WHERE start + INTERVAL 1 HOUR <= (SELECT max(ts) - INTERVAL 10 MINUTE FROM events)")
 def stream_late(spark, sf_dir):
     """Windows that closed under a watermark; the last ones stay open."""
     return drain(X.cell_counts_by_window(source(spark, sf_dir), SPACE, "ts", "1 hour", watermark="10 minutes"), spark, "append")

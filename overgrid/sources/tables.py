@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -25,3 +27,11 @@ def save(df: DataFrame, path: str, fmt: str = "parquet", by: list[str] | None =
 def save_cube(cube: DataFrame, path: str, parts: int) -> None:
     """A cube in ranges of its cell number, sorted inside: filters on leading dimensions skip files."""
     cube.repartitionByRange(parts, "cell_id").sortWithinPartitions("cell_id").write.mode("overwrite").parquet(path)
+
+
+def save_buckets(df: DataFrame, path: str, key: str, buckets: int) -> str:
+    """An external table in sorted buckets of ``key``, by the name returned: joins of equal buckets need no exchange.
+    One task a bucket writes, so that the table has that many files."""
+    name = f"og_{uuid.uuid4().hex}"
+    df.repartition(buckets, key).write.bucketBy(buckets, key).sortBy(key).option("path", path).saveAsTable(name)
+    return name
