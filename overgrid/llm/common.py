@@ -63,13 +63,19 @@ class Scratch:
 
     def table(self, df: DataFrame, counted: str = "true", instead: DataFrame | None = None) -> tuple[DataFrame, int]:
         """``df`` as a table, and how many of its rows fulfil ``counted``; the table ``instead`` goes."""
-        path, seen = shared_path(self.spark, "scratch"), Observation()
-        df.observe(seen, F.count_if(F.expr(counted)).alias("n")).write.parquet(path)
-        made = self.spark.read.schema(df.schema).parquet(path)
-        self.paths[id(made)] = (made, path)
+        seen = Observation()
+        made = self.keep(df.observe(seen, F.count_if(F.expr(counted)).alias("n")))
         self.drop(instead)
         return made, seen.get["n"]
 
+    def keep(self, df: DataFrame) -> DataFrame:
+        """``df`` as a table."""
+        path = shared_path(self.spark, "scratch")
+        df.write.parquet(path)
+        made = self.spark.read.schema(df.schema).parquet(path)
+        self.paths[id(made)] = (made, path)
+        return made
+
     def drop(self, made: DataFrame | None) -> None:
         if made is not None:
             remove(self.spark, self.paths.pop(id(made))[1])

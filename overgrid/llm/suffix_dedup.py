@@ -25,7 +25,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, encoded_texts, pass_ranges, ship, small, text_key, trim
+from .common import Scratch, cut, encoded_texts, pass_ranges, ship, small, text_key, trim
 from .pretokens import piece_hashes, span_hashes
 from .sketch import mix, words_of
 
@@ -283,7 +283,16 @@ def _send_back(length: int, symbol: str):
 
 def repeated_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH, gram: int = GRAM, words: bool = False) -> DataFrame:
     """(ka, kb, spans) for each different text with repeated strings: its key and the maximal covered spans, as flat
-    first and end offsets, in bytes or ``words``. Null and short texts never have any."""
+    first and end offsets, in bytes or ``words``. Null and short texts never have any. Runs at once: what it writes on the way
+    is removed as soon as the next table stands."""
+    scratch = Scratch(df.sparkSession)
+    try:
+        return cut(_spans(df, text_col, length, gram, words, scratch))
+    finally:
+        scratch.clear()
+
+
+def _spans(df: DataFrame, text_col: str, length: int, gram: int, words: bool, scratch: Scratch) -> DataFrame:
     spark = df.sparkSession
     symbols, symbol = (as_words, "<u8") if words else (as_bytes, "<u1")
     ship(spark)
@@ -301,13 +310,16 @@ def repeated_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH,
                 yield pd.DataFrame({"ka": batch["ka"].iloc[a:b].array, "kb": batch["kb"].iloc[a:b].array, "n": [len(t) for t in raw], "hs": np.split(h, cuts)})
             trim()
 
-    seen = cut(keyed.mapInPandas(anchors, "ka long, kb long, n long, hs array<long>"))
-    seen = seen.where(f"n >= {length}")
-    texts = cut(seen.groupBy("ka", "kb").agg(F.count("*").alias("copies"), F.first("n").alias("n"), F.first("hs").alias("hs")))
+    seen = scratch.keep(keyed.mapInPandas(anchors, "ka long, kb long, n long, hs array<long>"))
+    texts = scratch.keep(seen.where(f"n >= {length}").groupBy("ka", "kb").agg(F.count("*").alias("copies"), F.first("n").alias("n"), F.first("hs").alias("hs")))
+    scratch.drop(seen)
     hashes = texts.select("ka", "kb", F.explode("hs").alias("h"))
     # tables of their own, so that the joins below deal both sides out anew and Spark can split a hot anchor
-    twice = cut(hashes.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h"))
-    likely = cut(hashes.join(twice, "h").groupBy("ka", "kb").agg(F.collect_set("h").alias("hs")))
+    twice = scratch.keep(hashes.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h"))
+    likely = scratch.keep(hashes.join(twice, "h").groupBy("ka", "kb").agg(F.collect_set("h").alias("hs")))
+    scratch.drop(twice)
+    copied = scratch.keep(texts.where("copies > 1").select("ka", "kb", F.lit(0).alias("a"), F.col("n").cast("int").alias("b")))
+    scratch.drop(texts)
 
     # the texts of likely documents, one row for each different text
     rows = keyed.join(small(likely.select("ka", "kb")), ["ka", "kb"], "left_semi").join(likely, ["ka", "kb"])
@@ -344,23 +356,25 @@ def repeated_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH,
                                     "starts": list(out.values()), "extra": [k[4] for k in keys], "segment": bodies})
             trim()
 
-    found = cut(rows.mapInPandas(segments, "ka long, kb long, h long, da long, db long, starts array<int>, extra int, segment binary"))
+    found = scratch.keep(rows.mapInPandas(segments, "ka long, kb long, h long, da long, db long, starts array<int>, extra int, segment binary"))
+    scratch.drop(likely)
     # a text that two tasks met counts once; bytes are moved only for segments that must be compared
-    mine = cut(found.groupBy("ka", "kb", "h", "da", "db").agg(F.max("starts").alias("starts"), F.max("extra").alias("extra")))
-    distinct = cut(mine.groupBy("h", "da", "db").agg(F.sum(F.size("starts")).alias("times"), F.max("extra").alias("extra")))
-    counts = cut(distinct.groupBy("h").agg(F.count("*").alias("c")).where("c > 1"))
+    mine = scratch.keep(found.groupBy("ka", "kb", "h", "da", "db").agg(F.max("starts").alias("starts"), F.max("extra").alias("extra")))
+    distinct = scratch.keep(mine.groupBy("h", "da", "db").agg(F.sum(F.size("starts")).alias("times"), F.max("extra").alias("extra")))
+    counts = scratch.keep(distinct.groupBy("h").agg(F.count("*").alias("c")).where("c > 1"))
     met = distinct.join(counts, "h").withColumn("shards", F.ceil(F.col("c") / SPLIT).cast("int"))
-    met = cut(met.select("h", "da", "db", "times", "shards", F.pmod(F.xxhash64("da"), F.col("shards")).cast("int").alias("salt"), "extra"))
+    met = scratch.keep(met.select("h", "da", "db", "times", "shards", F.pmod(F.xxhash64("da"), F.col("shards")).cast("int").alias("salt"), "extra"))
+    scratch.drop(counts)
     size = met.agg(F.sum(F.col("extra") + length)).first()[0] or 0
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), size * np.dtype(symbol).itemsize // (4 * PASS_BYTES))
     bodies = found.where("segment IS NOT NULL").groupBy("h", "da", "db").agg(F.first("segment").alias("segment"))
     work = met.drop("extra").join(bodies, ["h", "da", "db"])
     dealt = work.repartition(parts, "h", "salt").sortWithinPartitions("h", "salt")
-    shards = cut(dealt.mapInPandas(_shards(length, symbol), SHARD_OUT))
+    shards = scratch.keep(dealt.mapInPandas(_shards(length, symbol), SHARD_OUT))
     flags = shards.where("da IS NOT NULL").select("da", "db", "ranges")
     lists = shards.where("h IS NOT NULL")
     if not lists.isEmpty():
-        back = cut(lists.groupBy("h", "part").applyInPandas(_merge_lists, "h long, salt int, found binary"))
+        back = scratch.keep(lists.groupBy("h", "part").applyInPandas(_merge_lists, "h long, salt int, found binary"))
         more = work.where("shards > 1").groupBy("h", "salt").cogroup(back.groupBy("h", "salt")).applyInPandas(_send_back(length, symbol), "da long, db long, ranges array<int>")
         flags = flags.unionByName(more.select("da", "db", "ranges"))
     same = distinct.where("times > 1").select("da", "db", F.array(F.lit(0), F.col("extra")).alias("ranges"))
@@ -371,7 +385,6 @@ def repeated_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH,
     pairs = F.transform(F.expr("sequence(0L, size(ranges) div 2 - 1)"), lambda i: F.struct(
         F.element_at("ranges", (i * 2 + 1).cast("int")).alias("a"), F.element_at("ranges", (i * 2 + 2).cast("int")).alias("b")))
     stretch = stretch.select("ka", "kb", "s", F.explode(pairs).alias("p")).select("ka", "kb", (F.col("s") + F.col("p.a")).alias("a"), (F.col("s") + F.col("p.b") + length).alias("b"))
-    copied = texts.where("copies > 1").select("ka", "kb", F.lit(0).alias("a"), F.col("n").cast("int").alias("b"))
     each = stretch.unionByName(copied).groupBy("ka", "kb").agg(F.sort_array(F.collect_set(F.struct("a", "b"))).alias("all"))
     start = F.struct(F.array().cast("array<int>").alias("done"), F.lit(-1).alias("a"), F.lit(-1).alias("b"))
     merged = F.aggregate("all", start, lambda acc, x: F.when(x["a"] <= acc["b"], F.struct(acc["done"].alias("done"), acc["a"].alias("a"), F.greatest(acc["b"], x["b"]).alias("b")))
@@ -396,13 +409,13 @@ def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     another, so texts of at least ``length`` bytes that occur twice lose everything. An empty table gives an
     empty result.
     """
-    spans = cut(repeated_spans(df, text_col, length, gram))
+    spans = repeated_spans(df, text_col, length, gram)
     text = F.coalesce(F.col(text_col), F.lit(""))
     rows = df.select(F.col(id_col).alias("doc_id"), text.cast("binary").alias("raw"), text_key(text).alias("k"))
     rows = rows.select("doc_id", "raw", F.col("k.a").alias("ka"), F.col("k.b").alias("kb"))
     rows = rows.join(small(spans), ["ka", "kb"], "left")
     if words:
-        rows = rows.join(small(cut(repeated_words(df, text_col, words, min(WORD_GRAM, words)))), ["ka", "kb"], "left")
+        rows = rows.join(small(repeated_words(df, text_col, words, min(WORD_GRAM, words))), ["ka", "kb"], "left")
     passages = [F.coalesce("n_repeated_words", F.lit(0).cast("long")).alias("n_repeated_words")] if words else []
     n = F.octet_length("raw")
     at = lambda i: F.element_at("spans", i.cast("int"))
