@@ -115,15 +115,30 @@ def _gender(raw: Column) -> Column:
     return F.when(raw.rlike(f"^(?:{FEMALE_TITLES})\\b"), F.lit("f")).otherwise(F.lit("m"))
 
 
-def _surrogate(kind: Column, raw: Column, normal: Column, attempt: Column, key: str) -> Column:
+def _with_surrogate(df: DataFrame, attempt: Column, key: str) -> DataFrame:
+    """``df(kind, raw, normal, ...)`` with ``sur``. The streams are columns of a step of their own: written out where
+    they are read, they would make a plan of many thousand nodes, which fills the driver's memory."""
+    raw = F.col("raw")
+    of_entity, of_domain = _streams(F.col("kind"), raw, F.col("normal"), attempt, key)
+    df = df.withColumns({"__attempt": attempt, "__stream": of_entity, "__domain": of_domain})
+    sur = _surrogate(F.col("kind"), raw, F.col("normal"), F.col("__attempt"), key, (F.col("__stream"), F.col("__domain")))
+    return df.withColumn("sur", sur).drop("__attempt", "__stream", "__domain")
+
+
+def _streams(kind: Column, raw: Column, normal: Column, attempt: Column, key: str) -> tuple[Column, Column]:
+    """What an entity's surrogate is drawn from, and what a mail domain's is."""
+    return _stream(F.lit(key), kind, normal, attempt.cast("string")), _stream(F.lit(key), F.lit("domain"), F.lower(F.substring_index(raw, "@", -1)))
+
+
+def _surrogate(kind: Column, raw: Column, normal: Column, attempt: Column, key: str, streams: tuple[Column, Column] | None = None) -> Column:
     """The surrogate in the format of ``raw``; for one normal form and attempt, the same but for that format. Attempts
     beyond DRAWS add a letter, digit or syllable each; an address gets octets above 255, which no real one has."""
     more = F.greatest(attempt - DRAWS, F.lit(0))
-    stream = _stream(F.lit(key), kind, normal, attempt.cast("string"))
+    stream, domain_stream = streams or _streams(kind, raw, normal, attempt, key)
     local, domain = F.substring_index(raw, "@", 1), F.substring_index(raw, "@", -1)
     top = F.substring_index(domain, ".", -1)
     inner = F.substring(domain, F.lit(1), F.length(domain) - F.length(top) - 1)
-    of_domain = _redrawn(inner, _stream(F.lit(key), F.lit("domain"), F.lower(domain)))
+    of_domain = _redrawn(inner, domain_stream)
     safe = F.when(top == F.upper(top), F.lit("EXAMPLE")).otherwise(F.lit("example"))  # a top level that no real address has
     email = F.concat(_redrawn(F.concat(local, F.repeat(F.lit("a"), more)), stream), F.lit("@"), of_domain, F.lit("."), safe)
     zeros = F.repeat(F.lit("0"), more)
@@ -168,8 +183,9 @@ def redraws(entities: DataFrame, key: str) -> DataFrame:
     all_ = cut(entities.groupBy("kind", "normal").agg(F.min("raw").alias("raw")).withColumn("attempt", F.lit(0)).withColumn("kept", F.lit(None).cast("string")))
     real = all_.select(F.col("kind").alias("k"), F.col("normal").alias("n"))
     while True:
-        new = _normal_of(F.col("kind"), F.col("normal"), _surrogate(F.col("kind"), F.col("raw"), F.col("normal"), F.col("attempt"), key))
-        drawn = all_.withColumn("sur", F.when(F.col("kept").isNull(), new).otherwise(F.col("kept")))
+        new = _normal_of(F.col("kind"), F.col("normal"), F.col("sur"))
+        drawn = _with_surrogate(all_, F.col("attempt"), key)
+        drawn = drawn.withColumn("sur", F.when(F.col("kept").isNull(), new).otherwise(F.col("kept")))
         rank = F.row_number().over(Window.partitionBy("kind", "sur").orderBy("attempt", "normal"))
         drawn = drawn.withColumn("rank", rank).join(real, (F.col("kind") == F.col("k")) & (F.col("sur") == F.col("n")), "left")
         drawn = cut(drawn.select("kind", "normal", "raw", "attempt", "sur", ((F.col("rank") > 1) | F.col("n").isNotNull()).alias("again")))
@@ -202,7 +218,8 @@ def pseudonymise(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     rows = rows.select("doc_id", "row", "at", F.posexplode(parts).alias("of", "x")).select("doc_id", "row", "at", "of", "x.*")
     again = redraws(rows.where(F.col("raw").isNotNull()).select("kind", "normal", "raw"), key)
     rows = rows.join(small(cut(again)), ["kind", "normal"], "left")
-    sur = _surrogate(F.col("kind"), F.col("raw"), F.col("normal"), F.coalesce(F.col("attempt"), F.lit(0)), key)
+    rows = _with_surrogate(rows, F.coalesce(F.col("attempt"), F.lit(0)), key)
+    sur = F.col("sur")
     rows = rows.select("doc_id", "row", "kind", F.struct("at", "of", F.concat("before", F.coalesce(sur, F.lit(""))).alias("piece")).alias("piece"))
     counts = [F.count_if(F.col("kind") == k).alias(f"n_{k}") for k in KINDS]
     done = rows.groupBy("row").agg(F.first("doc_id").alias("doc_id"), F.sort_array(F.collect_list("piece")).alias("pieces"), F.count_if(F.col("kind") != "given").alias("n_entities"), *counts)

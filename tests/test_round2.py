@@ -3,6 +3,7 @@
 import duckdb
 import numpy as np
 import pandas as pd
+import pytest
 from conftest import duck_rows, rows_of
 from pyspark.sql import functions as F
 
@@ -17,7 +18,7 @@ def compared(spark, folder, name, **tables):
     for table, df in tables.items():
         df.write.parquet(f"{folder}/{table}.parquet")
         con.sql(f"CREATE VIEW {table} AS SELECT * FROM '{folder}/{table}.parquet/*.parquet'")
-    return rows_of(registry.queries()[name](spark, str(folder))), duck_rows(con, registry.oracle_sql()[name])
+    return sorted(rows_of(registry.queries()[name](spark, str(folder))), key=lambda r: tuple(map(str, r))), duck_rows(con, registry.oracle_sql()[name])
 
 
 def test_lateral_keeps_its_order_over_partitions(spark, tmp_path):
@@ -56,3 +57,26 @@ def test_scans_count_like_brute_force_without_a_nested_loop(spark, monkeypatch):
     for df in (got, plane.naive(planes, objects, space)):
         plan = df._jdf.queryExecution().executedPlan().toString()
         assert "NestedLoop" not in plan and "Cartesian" not in plan
+
+
+def test_complete_streams_leave_nothing_in_the_driver(spark, sf):
+    got = registry.queries()["stream_session"](spark, sf)
+    plan = got._jdf.queryExecution().analyzed().toString()
+    assert "parquet" in plan and "MemoryPlan" not in plan
+
+
+@pytest.mark.parametrize("name", "enumeration_tree op_recursive op_udtf op_udtf_subspaces plane_enumerate workload_notebooks workload_synthetic".split())
+def test_reads_the_table(spark, tmp_path, name):
+    lines = spark.range(0, 700, 1, 2).select(
+        (F.col("id") % 150).alias("l_orderkey"), (F.col("id") * 37 % 91).alias("l_partkey"), (F.col("id") % 13).alias("l_suppkey"), (F.col("id") % 3 + 1).cast("int").alias("l_linenumber"),
+        (F.col("id") * 11 % 17 + 4).cast("double").alias("l_quantity"), (F.col("id") % 5 / 100).alias("l_discount"), (F.col("id") * 7 % 4 / 100).alias("l_tax"),
+        (F.col("id") * 53 % 997 + 900.5).alias("l_extendedprice"), F.expr("substr('ANR', id % 3 + 1, 1)").alias("l_returnflag"), F.expr("substr('FO', id % 2 + 1, 1)").alias("l_linestatus"))
+    mine, theirs = compared(spark, tmp_path, name, lineitem=lines, part=lines.limit(1), orders=lines.limit(1))
+    assert mine and mine == theirs
+    assert "lineitem" in str(registry.oracle_sql()[name])
+
+
+def test_plan_of_surrogates_is_small(spark, tmp_path):
+    surrogates = pytest.importorskip("overgrid.llm.surrogates")
+    docs = spark.createDataFrame([(1, "Mr. John Smith, j.smith@mail.org, +1 202 555 0101")], "doc_id long, text string")
+    assert surrogates.pseudonymise(docs)._jdf.queryExecution().optimizedPlan().toString().count("sha2(") < 60
