@@ -37,6 +37,11 @@ def source(spark, sf_dir, delay: str | None = None):
     return cells(files)
 
 
+def _exists(spark, path: str) -> bool:
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(p)
+
+
 def _folder(spark, path: str) -> bool:
     p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
     return p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(p).isDirectory()
@@ -48,13 +53,17 @@ def cells(rows):
 
 
 def drain(stream, spark, mode: str):
-    """Run to the end into files (append) or a memory table (complete, update) and return what is there."""
+    """Run to the end into files (append, complete) or a memory table (update) and return what is there. In complete
+    mode each batch holds the whole answer and replaces the one before, so nothing passes through the driver."""
     name = f"og_{uuid.uuid4().hex}"
     base = f"{checkpoint_dir(spark)}/{name}"
     writer = stream.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{base}/state").outputMode(mode)
     if mode == "append":
         writer.format("parquet").option("path", f"{base}/out").start().awaitTermination()
         return spark.read.parquet(f"{base}/out")
+    if mode == "complete":
+        writer.foreachBatch(lambda batch, _: batch.write.mode("overwrite").parquet(f"{base}/out")).start().awaitTermination()
+        return spark.read.schema(stream.schema).parquet(f"{base}/out") if _exists(spark, f"{base}/out") else spark.createDataFrame([], stream.schema)
     writer.format("memory").queryName(name).start().awaitTermination()
     return spark.table(name)
 
